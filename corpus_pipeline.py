@@ -1,3 +1,63 @@
-STAGES = []
+"""A corpus pipeline over documents: quality rules, near-duplicates, secrets, mixing, tokens.
+
+Each stage takes all that its predecessor kept.  Nulls, empty texts, repeated rows and empty tables are handled as the
+operators' docstrings say; columns beside text come through unchanged, n_chars follows the text.
+"""
+
+from __future__ import annotations
+
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from duograph.llm import mixing, quality, secrets, simhash, spm
+from duograph.llm.common import shared_folder
+
+
+def _measured(docs: DataFrame) -> DataFrame:
+    """n_chars as the text now has it, in the column's own type."""
+    kinds = dict(docs.dtypes)
+    return docs.withColumn("n_chars", F.length("text").cast(kinds["n_chars"])) if "n_chars" in kinds else docs
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return quality.keep(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return simhash.deduplicate(docs, k=5, bound=0.8)
+
+
+def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return _measured(secrets.redact(docs))
+
+
+def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return _measured(mixing.mix(docs))
+
+
+def sentencepiece(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return spm.encode_report(docs)
+
+
+STAGES = [
+    ("quality rules", quality_rules),
+    ("near duplicates", near_duplicates),
+    ("secrets", secret_scan),
+    ("source mix", source_mix),
+    ("sentencepiece", sentencepiece),
+]
+
+#: Hash-driven rounding and library tokens are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
-run = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents; each result is a Parquet table in the shared folder."""
+    folder = f"{shared_folder(spark)}/corpus-{uuid.uuid4().hex}"
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for n, (_, stage) in enumerate(STAGES):
+        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{n}")
+        docs = spark.read.parquet(f"{folder}/{n}")
+    return docs

@@ -36,15 +36,21 @@ def n_words_of(text: Column) -> Column:
     ).cast("long")
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """Cuts the lineage by a checkpoint in the folder all executors share.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder all executors share: the context's checkpoint folder.
 
-    The folder is the session's spark.checkpoint.dir; a folder of our own is set only where neither the setting nor
-    the context names one, as in tests on one machine.
+    A folder of our own is set only where neither the context nor spark.checkpoint.dir names one, as in tests on one
+    machine.
     """
-    sc = df.sparkSession.sparkContext
+    sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="duograph-"))
+        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="duograph-"))
+    return sc.getCheckpointDir()
+
+
+def durable(df: DataFrame) -> DataFrame:
+    """Cuts the lineage by a checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
