@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from duograph.llm import mixing, quality, secrets, simhash, spm, tokenfile, topk
+from duograph.llm import chat, linededup, mixing, quality, secrets, simhash, spm, tokenfile, topk
 from duograph.llm.common import table
 
 
@@ -15,6 +15,10 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents"))
 
 
+def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.digest(chat.with_probe(table(spark, sf_dir, "conversations"))).drop("n_tokens", "loss_tokens")
+
+
 def op3_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.fingerprint_components(table(spark, sf_dir, "documents"))
 
@@ -35,6 +39,11 @@ def op7_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.report(table(spark, sf_dir, "documents"))
 
 
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return linededup.deduplicate(docs)
+
+
 def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spm.encode_report(table(spark, sf_dir, "documents"))
 
@@ -44,4 +53,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_exact_top_k": topk.ORACLE, "op7_quality_cascade": quality.ORACLE}
+    return {"op2_chat_format": chat.ORACLE, "op8_line_dedup": linededup.ORACLE, "op6_exact_top_k": topk.ORACLE, "op7_quality_cascade": quality.ORACLE}
