@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from duograph.llm import chat, linededup, mixing, quality, secrets, simhash, spm, tokenfile, topk
+from duograph.llm import chat, linededup, mixing, quality, secrets, simhash, spm, template, tokenfile, topk
 from duograph.llm.common import table
 
 
@@ -48,6 +48,10 @@ def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spm.encode_report(table(spark, sf_dir, "documents"))
 
 
+def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return template.main_text(table(spark, sf_dir, "pages"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: f for k, f in globals().items() if k.startswith("op")}
 
