@@ -1,15 +1,622 @@
-"""Registered queries of the matching engine."""
+"""Registered queries of the matching engine, each beside the SQL it is held against."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
+from duograph import oracles as O
+from duograph.functions import labels as L
+from duograph.functions import masks as M
+from duograph.model import GraphSnapshot
+from duograph.operators import graphutil as U
+from duograph.operators import metrics
+from duograph.operators import simulate as S
+from duograph.operators.ball import ball
+from duograph.operators.baseline import SequentialNeighbourhoodMatcher, recompute
+from duograph.operators.delta import DeltaMatcher
+from duograph.operators.joinmatch import match_join, names, pruned_matches, to_subgraphs
+from duograph.operators.localmatch import match_in_balls
+from duograph.operators.maintain import maintain, safe_deletions, safe_insertions
+from duograph.operators.prune import pruned_graph
+from duograph.operators.udtf import register as register_udtfs
+from duograph.operators.updates import apply_updates, net_updates, partition_updates, with_labels
+from duograph.plans.loop import cut
+from duograph.plans.query import SHAPES, QueryGraph, triangle
+from duograph.sources import graphs as G
+from duograph.sources.plant import planted_edges, update_batch
+from duograph.streaming.run import sessions, sliding_rate, tumbling_rate
 
-def queries():
-    return {}
+N, COPIES = 24, 3
+_QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+_SQL: dict[str, str] = {}
 
 
-def oracle_sql():
-    return {}
+def case(name: str, sql: str | None = None):
+    def add(f):
+        _QUERIES[name] = f
+        if sql:
+            _SQL[name] = sql
+        return f
+
+    return add
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return dict(_QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_SQL)
+
+
+def planted(spark: SparkSession, d: str, name: str, q: QueryGraph) -> GraphSnapshot:
+    """The graph with planted copies of a query."""
+    base = cut(G.BUILDERS[name](spark, d))
+    vertices = G.labelled(name, base, N).vertices
+    e = base.unionByName(planted_edges(vertices, q, COPIES).select("src", "dst")).distinct()
+    return G.labelled(name, cut(e), N)
+
+
+def held_out(spark: SparkSession, d: str, name: str, q: QueryGraph) -> tuple[GraphSnapshot, DataFrame]:
+    """The planted graph less one edge of each copy, and those edges."""
+    base = cut(G.BUILDERS[name](spark, d))
+    pl = cut(planted_edges(G.labelled(name, base, N).vertices, q, COPIES))
+    held = cut(pl.where("k = 0").select("src", "dst").distinct().join(pl.where("k <> 0"), ["src", "dst"], "left_anti"))
+    e = base.unionByName(pl.select("src", "dst")).distinct().join(held, ["src", "dst"], "left_anti")
+    return G.labelled(name, cut(e), N), held
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """Dual relation of a labelled three-cycle on the trade graph."""
+    return S.simulate(G.build(spark, d, "trade", 8), triangle())
+
+
+case("flagship_dual_triangle", f"with {O.graph('trade', 8)}, {O.relation(triangle())} select qid, vid from r_rel")(flagship)
+
+# -- graphs, labels, utilities ----------------------------------------------------------------------------------------
+
+for _g in G.BUILDERS:
+    case(f"graph_{_g}", G.SQL[_g])(lambda s, d, g=_g: G.BUILDERS[g](s, d))
+
+
+@case("labels_hash", f"with {O.graph('trade', N)} select vid, label from vx")
+def labels_hash(s, d):
+    return G.build(s, d, "trade", N).vertices
+
+
+@case("label_dictionary", "select v label_value, (row_number() over (order by v) - 1)::int as label from (select distinct c_mktsegment v from customer)")
+def label_dictionary(s, d):
+    return L.label_dictionary(G.table(s, d, "customer"), "c_mktsegment")
+
+
+@case("edges_labelled", f"with {O.graph('handoff', N)} select * from ed")
+def edges_labelled(s, d):
+    return G.build(s, d, "handoff", N).edges
+
+
+@case("compatible_edges", f"with {O.graph('trade', N)} select src, dst from ed where (src_label, dst_label) in ((0, 1), (1, 2), (2, 0))")
+def compatible_edges(s, d):
+    return S.compatible_edges(G.build(s, d, "trade", N).edges, triangle()).select("src", "dst")
+
+
+@case("symmetrise", f"with e as ({G.SQL['handoff']}) select src, dst from e union select dst, src from e")
+def symmetrise(s, d):
+    return U.symmetrise(G.handoff(s, d))
+
+
+_DEG = f"with e as ({G.SQL['trade']}), dg as (select vid, sum(o)::bigint out_degree, sum(i)::bigint in_degree from (select src vid, 1 o, 0 i from e union all select dst, 0, 1 from e) group by vid)"
+
+
+@case("degree_profile", _DEG + " select out_degree + in_degree as degree, count(*)::bigint n from dg group by 1")
+def degree_profile(s, d):
+    return U.degrees(G.trade(s, d)).groupBy((F.col("out_degree") + F.col("in_degree")).alias("degree")).agg(F.count("*").alias("n"))
+
+
+@case("degree_percentiles", _DEG + " select count(*)::bigint vertices, (sum(out_degree + in_degree) // 2)::bigint edges, quantile_disc(out_degree + in_degree, 0.5)::bigint p50, max(out_degree + in_degree)::bigint max_degree from dg")
+def degree_percentiles(s, d):
+    return U.profile(G.trade(s, d))
+
+
+@case("top_hubs", f"with e as ({G.SQL['bigram']}) select src vid, count(*)::bigint out_degree from e group by src order by 2 desc, 1 limit 20")
+def top_hubs(s, d):
+    return U.degrees(G.bigram(s, d)).orderBy(F.col("out_degree").desc(), "vid").limit(20).select("vid", "out_degree")
+
+
+@case("two_cycles", f"with e as ({G.SQL['trade']}) select x.src a, x.dst b from e x join e y on x.src = y.dst and x.dst = y.src where x.src < x.dst")
+def two_cycles(s, d):
+    return U.two_cycles(G.trade(s, d))
+
+
+@case("three_cycles", f"with e as ({G.SQL['handoff']}) select count(*)::bigint n from e x join e y on x.dst = y.src join e z on y.dst = z.src and z.dst = x.src")
+def three_cycles(s, d):
+    e = G.handoff(s, d)
+    x, y, z = e.toDF("a", "b"), e.toDF("b", "c"), e.toDF("c", "a")
+    return x.join(y, "b").join(z, ["c", "a"]).agg(F.count("*").alias("n"))
+
+
+@case("triangle_count", f"with e as (select distinct least(src, dst) a, greatest(src, dst) b from ({G.SQL['handoff']})) select count(*)::bigint n from e x join e y on x.a = y.a and x.b < y.b join e z on z.a = x.b and z.b = y.b")
+def triangle_count(s, d):
+    return U.triangles(G.handoff(s, d)).agg(F.count("*").alias("n"))
+
+
+_HOPS = (
+    f"with recursive e as materialized ({G.SQL['succession']}), u as materialized (select src a, dst b from e union select dst, src from e), "
+    "w(root, vid, depth) as (select vid, vid, 0 from (select src vid from e union select dst from e) where vid % 1000 = 7 "
+    "union select w.root, u.b, w.depth + 1 from w join u on u.a = w.vid where w.depth < 3) select root, vid, min(depth)::int as depth from w group by 1, 2"
+)
+
+
+@case("k_hop_3", _HOPS)
+def k_hop_3(s, d):
+    e = cut(G.succession(s, d))
+    return U.k_hop(e, G.vertices_of(e).where("vid % 1000 = 7"), 3)
+
+
+@case("bfs_levels", f"with recursive e as materialized ({G.SQL['handoff']}), f as (select min(src) v from e), w(vid, depth) as (select v, 0 from f union select e.dst, w.depth + 1 from w join e on e.src = w.vid where w.depth < 8) select vid, min(depth)::int as depth from w group by vid")
+def bfs_levels(s, d):
+    e = cut(G.handoff(s, d))
+    return U.bfs_levels(e, e.agg(F.min("src")).first()[0])
+
+
+@case("weak_components", f"with recursive e as materialized (select distinct src, dst from ({G.SQL['trade']})), u as materialized (select src a, dst b from e union select dst, src from e), w(vid, c) as (select a, a from u union select u.b, w.c from w join u on u.a = w.vid where w.c < u.b) select vid, min(c) component from (select * from w) group by vid")
+def weak_components(s, d):
+    return U.weak_components(cut(G.trade(s, d)))
+
+
+# -- relations --------------------------------------------------------------------------------------------------------
+
+_C5 = SHAPES["clique5"](N)
+
+
+@case("candidate_masks", f"with {O.graph('trade', N)}, m(label, b) as (values {', '.join(f'({x}, {1 << q})' for q, x in enumerate(_C5.labels))}) select vid, label, sum(b)::bigint cand_mask from vx join m using (label) group by 1, 2")
+def candidate_masks(s, d):
+    return S.candidate_masks(G.build(s, d, "trade", N), _C5)
+
+
+@case("support_superstep_1", f"with {O.graph('trade', N)}, m(label, b) as (values {', '.join(f'({x}, {1 << q})' for q, x in enumerate(_C5.labels))}), p(a, c) as (values {', '.join(str(p) for p in _C5.label_pairs)}), x as (select src vid, b cm, 0 pm from ed join p on (src_label, dst_label) = (a, c) join m on m.label = dst_label union all select dst, 0, b from ed join p on (src_label, dst_label) = (a, c) join m on m.label = src_label) select vid, bit_or(cm)::bigint child_mask, bit_or(pm)::bigint parent_mask from x group by vid")
+def support_superstep_1(s, d):
+    g = G.build(s, d, "trade", N)
+    held = S.candidate_masks(g, _C5).withColumnRenamed("cand_mask", "match_mask")
+    return S.support_masks(S.half_edges(g.edges, _C5), held)
+
+
+def _relation(name: str, shape: str, graph: str, dual: bool = True, **how):
+    q = SHAPES[shape](N)
+    sql = f"with {O.graph(graph, N, q, COPIES)}, {O.relation(q, dual=dual)} select qid::int qid, vid from r_rel"
+    case(name, sql)(lambda s, d: S.simulate(planted(s, d, graph, q), q, "dual" if dual else "simulation", **how))
+
+
+for _g, _shape in (("succession", "clique5"), ("succession", "twin_wheel17"), ("handoff", "wheel12"), ("trade", "clique5"), ("trade", "wheel12"), ("bigram", "clique5")):
+    _relation(f"dual_relation_{_g}_{_shape}", _shape, _g)
+_relation("sim_relation_trade", "clique5", "trade", dual=False)
+_relation("dual_relation_strategy_mask", "clique5", "handoff", strategy="mask")
+_relation("dual_relation_strategy_pairs", "clique5", "handoff", strategy="pairs")
+
+
+def _reduction_sql() -> str:
+    out = []
+    for g in ("succession", "handoff", "trade"):
+        inner = f"with {O.graph(g, N, _C5, COPIES)}, {O.relation(_C5)} select count(distinct vid)::bigint kept from r_raw"
+        total = f"select count(*)::bigint vertices from (select src vid from ({G.SQL[g]}) union select dst from ({G.SQL[g]}))"
+        out.append(f"select '{g}' as graph, 'clique5' as query, 1::bigint d, vertices, kept, round(100 * (1 - kept / vertices::double), 4) reduction_pct from ({total}), ({inner})")
+    return " union all ".join(out)
+
+
+@case("reduction_pct", _reduction_sql())
+def reduction_pct(s, d):
+    return metrics.reduction_report([(g, "clique5", planted(s, d, g, _C5), _C5) for g in ("succession", "handoff", "trade")])
+
+
+_PRUNED = f"with {O.graph('trade', N, _C5, COPIES)}, {O.relation(_C5)}"
+
+
+@case("pruned_vertices", _PRUNED + " select distinct vid from r_rel")
+def pruned_vertices(s, d):
+    g = planted(s, d, "trade", _C5)
+    return pruned_graph(g, S.bootstrap(g, _C5), _C5).vertices.select("vid")
+
+
+@case("pruned_edges_query_edge", _PRUNED + " select distinct ed.src, ed.dst from ed join r_rel a on a.vid = src join r_rel b on b.vid = dst join r_qe on qsrc = a.qid and qdst = b.qid")
+def pruned_edges_query_edge(s, d):
+    g = planted(s, d, "trade", _C5)
+    return pruned_graph(g, S.bootstrap(g, _C5), _C5).edges.select("src", "dst")
+
+
+@case("pruned_edges_induced", _PRUNED + " select src, dst from ed where src in (select vid from r_rel) and dst in (select vid from r_rel)")
+def pruned_edges_induced(s, d):
+    g = planted(s, d, "trade", _C5)
+    return pruned_graph(g, S.bootstrap(g, _C5), _C5, "induced").edges.select("src", "dst")
+
+
+# -- isomorphism ------------------------------------------------------------------------------------------------------
+
+
+def _iso(graph: str, shape: str):
+    q = SHAPES[shape](N)
+    case(f"iso_{shape}_{graph}", f"with {O.graph(graph, N, q, COPIES)} {O.embeddings(q)}")(lambda s, d: pruned_matches(planted(s, d, graph, q), q))
+
+
+for _g, _shape in (("succession", "clique5"), ("handoff", "clique5"), ("trade", "clique5"), ("bigram", "clique5"), ("succession", "wheel12"), ("handoff", "wheel12"), ("succession", "twin_wheel17"), ("trade", "twin_wheel17")):
+    _iso(_g, _shape)
+
+
+@case("iso_unpruned_triangle", f"with {O.graph('handoff', 8)} {O.embeddings(triangle())}")
+def iso_unpruned_triangle(s, d):
+    return match_join(G.build(s, d, "handoff", 8), triangle())
+
+
+@case("iso_induced_triangle", f"with {O.graph('handoff', 8)} {O.embeddings(triangle(), induced=True)}")
+def iso_induced_triangle(s, d):
+    return match_join(G.build(s, d, "handoff", 8), triangle(), induced=True)
+
+
+_ANY3 = triangle((0, 0, 0))
+
+
+@case("iso_automorphism_check", f"with {O.graph('handoff', 1)}, m as ({O.embeddings(_ANY3)}) select count(*)::bigint embeddings, count(distinct least(m_0, m_1, m_2) || ',' || case least(m_0, m_1, m_2) when m_0 then m_1 || ',' || m_2 when m_1 then m_2 || ',' || m_0 else m_0 || ',' || m_1 end)::bigint subgraphs from m")
+def iso_automorphism_check(s, d):
+    m = cut(match_join(G.build(s, d, "handoff", 1), _ANY3))
+    return m.agg(F.count("*").alias("embeddings")).crossJoin(to_subgraphs(m, _ANY3).agg(F.count("*").alias("subgraphs")))
+
+
+_TYPED = QueryGraph((0, 1, 2, 3), ((0, 1), (1, 2), (2, 3), (3, 0)))
+
+
+@case(
+    "typed_cycle_supply",
+    "select distinct 4 * o.o_custkey m_0, 4 * o.o_orderkey + 1 m_1, 4 * x.l_partkey + 2 m_2, 4 * y.l_suppkey + 3 m_3 from orders o "
+    "join customer c on c.c_custkey = o.o_custkey and c_mktsegment = 'BUILDING' join lineitem x on x.l_orderkey = o.o_orderkey and starts_with(o_orderpriority, '1') "
+    "join part p on p.p_partkey = x.l_partkey and starts_with(p_type, 'PROMO') join lineitem y on y.l_partkey = x.l_partkey "
+    "join (select distinct l_suppkey, o_custkey from lineitem join orders on l_orderkey = o_orderkey where l_returnflag = 'R') r on r.l_suppkey = y.l_suppkey and r.o_custkey = o.o_custkey",
+)
+def typed_cycle_supply(s, d):
+    t = lambda n: G.table(s, d, n)
+    c = t("customer").where("c_mktsegment = 'BUILDING'").select((4 * F.col("c_custkey")).alias("vid"), F.lit(0).alias("label"))
+    o = t("orders").where("o_orderpriority like '1%'").select((4 * F.col("o_orderkey") + 1).alias("vid"), F.lit(1).alias("label"))
+    p = t("part").where("p_type like 'PROMO%'").select((4 * F.col("p_partkey") + 2).alias("vid"), F.lit(2).alias("label"))
+    x = t("supplier").select((4 * F.col("s_suppkey") + 3).alias("vid"), F.lit(3).alias("label"))
+    v = c.unionByName(o).unionByName(p).unionByName(x)
+    return pruned_matches(GraphSnapshot.of(v, G.supply(s, d)), _TYPED)
+
+
+_SQUARE = QueryGraph((0, 1, 0, 1), tuple((a, b) for i in range(4) for a, b in ((i, (i + 1) % 4), ((i + 1) % 4, i))))
+
+
+@case(
+    "mutual_square_trade",
+    f"with e as materialized ({G.SQL['trade']}), c as (select 2 * c_custkey v from customer where c_mktsegment = 'BUILDING'), p as (select 2 * s_suppkey + 1 v from supplier where s_nationkey < 5), "
+    "m as materialized (select x.src c, x.dst s from e x join e y on x.src = y.dst and x.dst = y.src where x.src in (select v from c) and x.dst in (select v from p)) "
+    "select count(*)::bigint embeddings from m a join m b on a.s = b.s and a.c <> b.c join m k on k.c = b.c and k.s <> a.s join m l on l.c = a.c and l.s = k.s",
+)
+def mutual_square_trade(s, d):
+    c = G.table(s, d, "customer").where("c_mktsegment = 'BUILDING'").select((2 * F.col("c_custkey")).alias("vid"), F.lit(0).alias("label"))
+    p = G.table(s, d, "supplier").where("s_nationkey < 5").select((2 * F.col("s_suppkey") + 1).alias("vid"), F.lit(1).alias("label"))
+    return pruned_matches(GraphSnapshot.of(c.unionByName(p), G.trade(s, d)), _SQUARE).agg(F.count("*").alias("embeddings"))
+
+
+@case(
+    "containment_report",
+    f"with {O.graph('handoff', N, _C5, COPIES)}, {O.relation(_C5)}, {O.relation(_C5, dual=False, tag='w')}, m as ({O.embeddings(_C5)}), "
+    "i as (select m_0 vid from m union select m_1 from m union select m_2 from m union select m_3 from m union select m_4 from m) "
+    "select 'isomorphism' criterion, count(*)::bigint n_vertices from i union all select 'dual', count(distinct vid)::bigint from r_rel union all select 'simulation', count(distinct vid)::bigint from w_rel "
+    "union all select 'isomorphism outside dual', count(*)::bigint from i where vid not in (select vid from r_rel) union all select 'dual outside simulation', count(distinct vid)::bigint from r_rel where vid not in (select vid from w_rel)",
+)
+def containment_report(s, d):
+    g = planted(s, d, "handoff", _C5)
+    return metrics.containment_report(g, _C5, cut(match_join(g, _C5)))
+
+
+# -- updates and maintenance ------------------------------------------------------------------------------------------
+
+
+def _prepared(s, d, name, q, kind="mixed"):
+    g, held = held_out(s, d, name, q)
+    u = cut(update_batch(g.edges, held, kind))
+    net = cut(with_labels(net_updates(u, g), g))
+    return g, u, net
+
+
+_UP = {g: f"with {O.graph(g, N, _C5, COPIES, hold=True)}, {O.updated(g, N)}" for g in ("handoff", "trade", "succession")}
+_RAW_UPDATES = "select seq, op, src, dst from (select row_number() over (order by src, dst) seq, '-' op, src, dst from e1 where (src * 31 + dst) % 5 = 0 union all select 1000000 + row_number() over (order by src, dst), case when dst % 2 = 0 then '+' else '-' end, src, dst from e1 where (src * 31 + dst) % 10 = 0)"
+
+
+def _raw_updates(g: GraphSnapshot) -> DataFrame:
+    w = Window.orderBy("src", "dst")
+    e = g.edges.select("src", "dst")
+    one = e.where("(src * 31 + dst) % 5 = 0").select(F.row_number().over(w).cast("long").alias("seq"), F.lit("-").alias("op"), "src", "dst")
+    two = e.where("(src * 31 + dst) % 10 = 0").select((1000000 + F.row_number().over(w)).cast("long").alias("seq"), F.when(F.col("dst") % 2 == 0, "+").otherwise("-").alias("op"), "src", "dst")
+    return one.unionByName(two)
+
+
+@case("net_updates_cancel", f"with {O.graph('handoff', N)}, u as ({_RAW_UPDATES}), n as (select src, dst, sum(case op when '+' then 1 else -1 end) x from u group by 1, 2) select case when x > 0 then '+' else '-' end op, src, dst from n where x <> 0 and (x > 0) <> ((src, dst) in (select src, dst from e1))")
+def net_updates_cancel(s, d):
+    g = G.build(s, d, "handoff", N)
+    return net_updates(_raw_updates(g), g)
+
+
+@case("net_updates_last_wins", f"with {O.graph('handoff', N)}, u as ({_RAW_UPDATES}), n as (select *, row_number() over (partition by src, dst order by seq desc) rn from u) select op, src, dst from n where rn = 1 and (op = '+') <> ((src, dst) in (select src, dst from e1))")
+def net_updates_last_wins(s, d):
+    g = G.build(s, d, "handoff", N)
+    return net_updates(_raw_updates(g), g, "last_wins")
+
+
+@case("apply_updates", _UP["trade"] + " select * from e2l")
+def apply_updates_query(s, d):
+    g, _, net = _prepared(s, d, "trade", _C5)
+    return apply_updates(g, net).edges
+
+
+@case("partition_updates", _UP["trade"] + " select op, count(*)::bigint n from (select '+' op, src from fresh union all select '-', src from gone) group by 1")
+def partition_updates_query(s, d):
+    _, _, net = _prepared(s, d, "trade", _C5)
+    return partition_updates(net, 8).groupBy("op", "worker").agg(F.count("*").alias("c")).groupBy("op").agg(F.sum("c").alias("n"))
+
+
+_SAFE_DEL = {
+    "unmatched": "src not in (select vid from r_rel) or dst not in (select vid from r_rel)",
+    "no_query_edge": "(src_label, dst_label) not in (values {p})",
+    "either": "src not in (select vid from r_rel) or dst not in (select vid from r_rel) or (src_label, dst_label) not in (values {p})",
+    "mask_pair": "not exists (select 1 from r_rel a join r_qe on qsrc = a.qid join r_rel b on b.qid = qdst where a.vid = x.src and b.vid = x.dst)",
+}
+_P = ", ".join(map(str, _C5.label_pairs))
+for _rule, _cond in _SAFE_DEL.items():
+    case(
+        f"safe_deletions_{_rule}",
+        _UP["trade"] + f", {O.relation(_C5)}, x as (select gone.* , {O.label('trade', 'src', N)} src_label, {O.label('trade', 'dst', N)} dst_label from gone) select src, dst from x where {_cond.format(p=_P)}",
+    )(lambda s, d, rule=_rule: (lambda t: safe_deletions(t[2], S.bootstrap(t[0], _C5), _C5, rule).where("safe").select("src", "dst"))(_prepared(s, d, "trade", _C5)))
+_SAFE_INS = {"both_foreign": "src_label > 4 and dst_label > 4", "any_foreign": "src_label > 4 or dst_label > 4", "no_query_edge": f"(src_label, dst_label) not in (values {_P})"}
+for _rule, _cond in _SAFE_INS.items():
+    case(
+        f"safe_insertions_{_rule}",
+        _UP["trade"] + f", x as (select fresh.*, {O.label('trade', 'src', N)} src_label, {O.label('trade', 'dst', N)} dst_label from fresh) select src, dst from x where {_cond}",
+    )(lambda s, d, rule=_rule: safe_insertions(_prepared(s, d, "trade", _C5)[2], _C5, rule).where("safe").select("src", "dst"))
+
+
+def _maintained(name: str, graph: str, kind: str, **how):
+    sql = f"with {O.graph(graph, N, _C5, COPIES, hold=True)}, {O.updated(graph, N, kind=kind)}, {O.relation(_C5, edges='e2l')} select qid::int qid, vid from r_rel"
+
+    def run(s, d):
+        g, _, net = _prepared(s, d, graph, _C5, kind)
+        return S.to_relation(maintain(S.bootstrap(g, _C5), apply_updates(g, net), net, _C5, **how), _C5)
+
+    case(name, sql)(run)
+
+
+_maintained("maintain_mixed", "handoff", "mixed")
+_maintained("maintain_mixed_succession", "succession", "mixed")
+_maintained("maintain_deletions", "trade", "delete_only")
+_maintained("maintain_insertions", "trade", "insert_only")
+_maintained("maintain_one_phase", "handoff", "mixed", phases="one")
+_maintained("maintain_no_safe_filter", "handoff", "mixed", deletion_rule="none", insertion_rule="none")
+_maintained("maintain_rebuild", "trade", "mixed", strategy="rebuild")
+
+# -- balls ------------------------------------------------------------------------------------------------------------
+
+_BALL = (
+    f"with recursive {O.graph('succession', N, _C5, COPIES, hold=True)}, {O.updated('succession', N)}, u as materialized (select src a, dst b from e2 union select dst, src from e2), "
+    "rt as (select row_number() over (order by src, dst) root, src, dst from (select src, dst from fresh order by src, dst limit 20)), "
+    "w(root, side, vid, depth) as (select root, 0, src, 0 from rt union select root, 1, dst, 0 from rt union select w.root, w.side, u.b, w.depth + 1 from w join u on u.a = w.vid where w.depth < 2), "
+    "bs as (select root, vid, min(depth)::int as depth, count(distinct side) sides from w group by 1, 2)"
+)
+
+
+def _roots(s, d):
+    g, _, net = _prepared(s, d, "succession", _C5)
+    g2 = apply_updates(g, net)
+    top = net.where("op = '+'").select("src", "dst").orderBy("src", "dst").limit(20)
+    return GraphSnapshot(g2.vertices, cut(g2.edges)), cut(top.withColumn("root", F.row_number().over(Window.orderBy("src", "dst")).cast("long")))
+
+
+for _scope, _having in (("union", ""), ("intersection", " where sides = 2")):
+    case(f"ball_{_scope}", _BALL + f" select root, vid, depth from bs{_having}")(lambda s, d, scope=_scope: ball(*_roots(s, d), 2, scope)[0])
+
+
+@case("ball_sizes", _BALL + " select bs.root, count(distinct bs.vid)::bigint ball_vertices, count(distinct case when k.vid is not null then (e2.src, e2.dst) end)::bigint ball_edges from bs left join e2 on e2.src = bs.vid left join bs k on k.root = bs.root and k.vid = e2.dst group by 1")
+def ball_sizes(s, d):
+    return metrics.ball_sizes(*_roots(s, d), 2)
+
+
+_PATTERN = "(a:0)->(b:1)->(c:2)"
+_PATH3 = QueryGraph.parse(_PATTERN)
+_LOCAL = _BALL + ", be as (select distinct x.root, e2l.* from bs x join e2l on e2l.src = x.vid join bs y on y.root = x.root and y.vid = e2l.dst) select p.root, p.src || ',' || p.dst || ',' || n.dst binding from be p join be n on n.root = p.root and n.src = p.dst where p.src_label = 0 and p.dst_label = 1 and n.dst_label = 2"
+
+
+@case("local_matcher_grouped", _LOCAL)
+def local_matcher_grouped(s, d):
+    return match_in_balls(ball(*_roots(s, d), 2)[1], _PATH3).select("root", F.array_join("binding", ",").alias("binding"))
+
+
+@case("local_matcher_udtf", _LOCAL)
+def local_matcher_udtf(s, d):
+    register_udtfs(s)
+    ball(*_roots(s, d), 2)[1].createOrReplaceTempView("duograph_ball_edges")
+    return s.sql(f"select root, binding from match_subgraphs(table(duograph_ball_edges) partition by root, '{_PATTERN}')")
+
+
+# -- delta matching ---------------------------------------------------------------------------------------------------
+
+
+def _delta_sql(graph: str) -> str:
+    cols = ", ".join(names(_C5.n))
+    return _UP[graph] + f", a as ({O.embeddings(_C5)}), b as ({O.embeddings(_C5, 'e2l')}) select '+' as change, {cols} from (select * from b except select * from a) union all select '-', {cols} from (select * from a except select * from b)"
+
+
+def _flat(delta: DataFrame) -> DataFrame:
+    return delta.select("change", *[F.get("binding", i).alias(c) for i, c in enumerate(names(_C5.n))])
+
+
+def _delta(name: str, graph: str, *how, **more):
+    def run(s, d):
+        g, u, _ = _prepared(s, d, graph, _C5)
+        m = DeltaMatcher(_C5, *how, **more)
+        return _flat(m.step(m.initialise(g), u).delta)
+
+    case(name, _delta_sql(graph))(run)
+
+
+_delta("delta_anchored_pruned", "succession", "anchored", "dual")
+_delta("delta_anchored_pruned_trade", "trade", "anchored", "dual")
+_delta("delta_anchored_unpruned", "handoff", "anchored", False)
+_delta("delta_ball_pruned", "handoff", "ball", "dual")
+_delta("delta_ball_unpruned", "succession", "ball", False, "intersection")
+_delta("delta_simulation_pruned", "handoff", "anchored", "simulation")
+_delta("delta_label_pruned", "handoff", "anchored", "label")
+
+
+@case("baseline_recompute", _delta_sql("succession"))
+def baseline_recompute(s, d):
+    g, u, _ = _prepared(s, d, "succession", _C5)
+    return recompute(g, u, _C5)
+
+
+@case("baseline_sequential", _delta_sql("succession"))
+def baseline_sequential(s, d):
+    g, u, _ = _prepared(s, d, "succession", _C5)
+    return SequentialNeighbourhoodMatcher(_C5).delta(g, u)
+
+
+@case("delta_merge", _UP["succession"] + f" {O.embeddings(_C5, 'e2l')}")
+def delta_merge(s, d):
+    g, u, _ = _prepared(s, d, "succession", _C5)
+    m = DeltaMatcher(_C5)
+    return _flat(m.step(m.initialise(g), u).state.matches.withColumn("change", F.lit(""))).drop("change")
+
+
+@case("replay_versions", f"with {O.graph('handoff', N, _C5, COPIES, hold=True)}, {O.updated('handoff', N)}, a as ({O.embeddings(_C5)}), b as ({O.embeddings(_C5, 'e2l')}) select '+' as change, count(*)::bigint n from (select * from b except select * from a) union all select '-', count(*)::bigint from (select * from a except select * from b)")
+def replay_versions(s, d):
+    """Three batches; a match that appears and goes, or goes and comes back, within the run is netted."""
+    g, u, net = _prepared(s, d, "handoff", _C5)
+    batches = net.select(F.xxhash64("op", "src", "dst").alias("seq"), "op", "src", "dst", F.pmod(F.col("src"), F.lit(3)).alias("batch"))
+    out = DeltaMatcher(_C5).replay(g, batches, 3)
+    net_change = out.groupBy("binding").agg(F.sum(F.when(F.col("change") == "+", 1).otherwise(-1)).alias("x"))
+    both = s.createDataFrame([("+", 1), ("-", -1)], "change string, x long")
+    return both.join(net_change, "x", "left").groupBy("change").agg(F.count("binding").alias("n"))
+
+
+_TAILED = QueryGraph((0, 1, 2, 3), ((0, 1), (1, 2), (2, 0), (2, 3)))
+
+
+@case("appear_dissolve", "select * from (values (3::bigint, '+', '1,2,3,5'), (4::bigint, '-', '1,2,3,5')) t(version, change, binding)")
+def appear_dissolve(s, d):
+    v = s.createDataFrame([(1, 0), (2, 1), (3, 2), (4, 1), (5, 3)], "vid long, label int")
+    g = GraphSnapshot.of(v, s.createDataFrame([(1, 2), (3, 5)], "src long, dst long"))
+    u = s.createDataFrame([(0, "+", 2, 3, 0), (1, "+", 4, 3, 1), (2, "+", 3, 1, 2), (3, "-", 2, 3, 3)], "seq long, op string, src long, dst long, batch long")
+    return DeltaMatcher(_TAILED).replay(g, u, 4).withColumn("binding", F.array_join("binding", ","))
+
+
+_PAIR = QueryGraph((1, 2), ((0, 1), (1, 0)))
+
+
+@case("walkthrough_states", "select * from (values ('initial', 1::bigint, 0::bigint), ('initial', 2, 2), ('initial', 3, 1), ('initial', 5, 0), ('insert', 1, 1), ('insert', 2, 2), ('insert', 3, 1), ('insert', 5, 2), ('delete', 1, 0), ('delete', 2, 2), ('delete', 3, 1), ('delete', 5, 0)) t(moment, vid, match_mask)")
+def walkthrough_states(s, d):
+    v = s.createDataFrame([(1, 1), (2, 2), (3, 1), (4, 9), (5, 2)], "vid long, label int")
+    g = GraphSnapshot.of(v, s.createDataFrame([(1, 2), (2, 3), (3, 2), (3, 5), (3, 4), (4, 5)], "src long, dst long"))
+    state, out = S.bootstrap(g, _PAIR), []
+    out.append(("initial", state))
+    for moment, op, a, b in (("insert", "+", 5, 1), ("delete", "-", 3, 5)):
+        net = with_labels(net_updates(s.createDataFrame([(0, op, a, b)], "seq long, op string, src long, dst long"), g), g)
+        g = apply_updates(g, net)
+        state = maintain(state, g, net, _PAIR)
+        out.append((moment, state))
+    rows = [x.vertices.select(F.lit(m).alias("moment"), "vid", "match_mask") for m, x in out]
+    return rows[0].unionByName(rows[1]).unionByName(rows[2])
+
+
+# -- standard operators round the methods -----------------------------------------------------------------------------
+
+
+@case("update_rate_tumbling", "select time_bucket(interval '1 hour', ts) as start, count(*)::bigint n_updates from events group by 1")
+def update_rate_tumbling(s, d):
+    return tumbling_rate(G.table(s, d, "events"))
+
+
+@case("update_rate_sliding", "select start, count(*)::bigint n_updates from (select unnest([time_bucket(interval '1 hour', ts), time_bucket(interval '1 hour', ts) - interval '1 hour']) as start from events) group by 1")
+def update_rate_sliding(s, d):
+    return sliding_rate(G.table(s, d, "events"))
+
+
+@case("user_sessions", "with g as (select user_id, ts, case when lag(ts) over w is null or ts - lag(ts) over w >= interval '30 minutes' then 1 else 0 end n from events window w as (partition by user_id order by ts, event_id)), k as (select *, sum(n) over (partition by user_id order by ts rows unbounded preceding) sess from g) select user_id, min(ts) as start, count(*)::bigint n_events from k group by user_id, sess")
+def user_sessions(s, d):
+    return sessions(G.table(s, d, "events"))
+
+
+_PAIRS = f"with {O.graph('trade', 4)}"
+
+
+def _label_pairs(s, d):
+    return G.build(s, d, "trade", 4).edges.select("src_label", "dst_label")
+
+
+@case("label_pair_rollup", _PAIRS + " select src_label, dst_label, count(*)::bigint n from ed group by rollup (src_label, dst_label)")
+def label_pair_rollup(s, d):
+    return _label_pairs(s, d).rollup("src_label", "dst_label").agg(F.count("*").alias("n"))
+
+
+@case("label_pair_cube", _PAIRS + " select src_label, dst_label, count(*)::bigint n from ed group by cube (src_label, dst_label)")
+def label_pair_cube(s, d):
+    return _label_pairs(s, d).cube("src_label", "dst_label").agg(F.count("*").alias("n"))
+
+
+@case("label_pair_grouping_sets", _PAIRS + " select src_label, dst_label, count(*)::bigint n from ed group by grouping sets ((src_label), (dst_label))")
+def label_pair_grouping_sets(s, d):
+    return _label_pairs(s, d).groupingSets([["src_label"], ["dst_label"]], "src_label", "dst_label").agg(F.count("*").alias("n"))
+
+
+@case("match_participation_topk", f"with {O.graph('handoff', 8)}, m as ({O.embeddings(triangle())}) select vid, count(*)::bigint n from (select unnest([m_0, m_1, m_2]) vid from m) group by vid order by 2 desc, 1 limit 10")
+def match_participation_topk(s, d):
+    m = match_join(G.build(s, d, "handoff", 8), triangle())
+    return m.select(F.explode(F.array("m_0", "m_1", "m_2")).alias("vid")).groupBy("vid").agg(F.count("*").alias("n")).orderBy(F.col("n").desc(), "vid").limit(10)
+
+
+@case("snapshot_intersect", _UP["trade"] + " select src, dst from e1 intersect select src, dst from e2")
+def snapshot_intersect(s, d):
+    g, _, net = _prepared(s, d, "trade", _C5)
+    return g.edges.select("src", "dst").intersect(apply_updates(g, net).edges.select("src", "dst"))
+
+
+@case("snapshot_except", _UP["trade"] + " select src, dst from e1 except select src, dst from e2")
+def snapshot_except(s, d):
+    g, _, net = _prepared(s, d, "trade", _C5)
+    return g.edges.select("src", "dst").exceptAll(apply_updates(g, net).edges.select("src", "dst"))
+
+
+@case("props_label_json", "select event_id vid, (json_extract(props, '$.k')::int % 24)::int as label from events")
+def props_label_json(s, d):
+    return G.table(s, d, "events").select(F.col("event_id").alias("vid"), (F.from_json("props", "k int")["k"] % 24).alias("label"))
+
+
+@case("handoff_interval_valid", "with x as (select event_id, ts, user_id, lead(ts) over (partition by user_id order by ts, event_id) until from events) select a.event_id, count(b.event_id)::bigint n_live from events a left join x b on b.ts <= a.ts and (b.until is null or a.ts < b.until) where a.event_id % 500 = 0 group by 1")
+def handoff_interval_valid(s, d):
+    """For every five-hundredth event, the users' states that are valid at its time: an interval join."""
+    e = G.table(s, d, "events").select("event_id", "ts", "user_id")
+    live = e.select(F.col("event_id").alias("other"), F.col("ts").alias("since"), F.lead("ts").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("until"))
+    probe = e.where("event_id % 500 = 0").select("event_id", "ts")
+    met = probe.join(live, (F.col("since") <= F.col("ts")) & (F.col("until").isNull() | (F.col("ts") < F.col("until"))), "left")
+    return met.groupBy("event_id").agg(F.count("other").alias("n_live"))
+
+
+@case("handoff_asof_version", "with v as (select event_id version, ts from events where event_id % 97 = 0) select e.event_id, (select max(version) from v where (v.ts, v.version) <= (e.ts, e.event_id)) as version from events e")
+def handoff_asof_version(s, d):
+    """Every event with the last snapshot version at or before it: union, and a running maximum within days, carried over
+    days by a second one."""
+    e = G.table(s, d, "events").select("event_id", "ts", F.to_date("ts").alias("day"))
+    v = F.when(F.col("event_id") % 97 == 0, F.struct("ts", "event_id"))
+    own = e.withColumn("own", F.max(v).over(Window.partitionBy("day").orderBy("ts", "event_id")))
+    days = e.groupBy("day").agg(F.max(v).alias("last")).withColumn("before", F.max("last").over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1)))
+    return own.join(days.select("day", "before"), "day").select("event_id", F.coalesce("own", "before")["event_id"].alias("version"))
+
+
+@case("handoff_window_live_edges", "select event_id, count(*) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row)::bigint n_so_far from events")
+def handoff_window_live_edges(s, d):
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
+    return G.table(s, d, "events").select("event_id", F.count("*").over(w).alias("n_so_far"))
+
+
+@case("mask_bits", f"with {O.graph('trade', N)} select label, (1 << label)::bigint mask, 1::bigint bits from vx where label < 5 group by label")
+def mask_bits(s, d):
+    v = G.build(s, d, "trade", N).vertices.select("label").distinct().where("label < 5")
+    m = M.label_mask(F.col("label"), _C5)
+    return v.select("label", m.alias("mask"), F.bit_count(m).cast("long").alias("bits"))
