@@ -225,12 +225,15 @@ def regions(pages: DataFrame) -> DataFrame:
 def main_text(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars for every row."""
 
-    def run(cols: Iterator[tuple[pa.Array, pa.Array]]) -> Iterator[pa.Array]:
-        for html, region in cols:
-            yield pa.array([extract(h, r) for h, r in zip(html.to_pylist(), region.to_pylist())], pa.string())
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(0, b.num_rows, 128):
+                part = b.slice(i, 128)
+                texts = [extract(h, r) for h, r in zip(part.column(2).to_pylist(), part.column(3).to_pylist())]
+                yield pa.record_batch([part.column(0), part.column(1), pa.array(texts, pa.string())], ["page_id", "url", "text"])
 
     own = pages.select("page_id", "url", F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"), host_of().alias("host"))
-    met = own.join(regions(pages), "host", "left")
-    return met.withColumn("text", F.arrow_udf(run, "string")("html", "region")).select(
-        "page_id", "url", "text", F.length("text").cast("long").alias("n_chars")
-    )
+    met = own.join(regions(pages), "host", "left").select("page_id", "url", "html", "region")
+    kinds = dict(met.dtypes)
+    out = met.mapInArrow(run, f"page_id {kinds['page_id']}, url {kinds['url']}, text string")
+    return out.withColumn("n_chars", F.length("text").cast("long"))
