@@ -189,7 +189,7 @@ def _relation(name: str, shape: str, graph: str, dual: bool = True, **how):
     case(name, sql)(lambda s, d: S.simulate(planted(s, d, graph, q), q, "dual" if dual else "simulation", **how))
 
 
-for _g, _shape in (("succession", "clique5"), ("succession", "twin_wheel17"), ("handoff", "wheel12"), ("trade", "clique5"), ("trade", "wheel12"), ("bigram", "clique5")):
+for _g, _shape in (("succession", "clique5"), ("succession", "twin_wheel17"), ("handoff", "wheel12"), ("trade", "clique5"), ("succession", "wheel12"), ("bigram", "clique5")):
     _relation(f"dual_relation_{_g}_{_shape}", _shape, _g)
 _relation("sim_relation_trade", "clique5", "trade", dual=False)
 _relation("dual_relation_strategy_mask", "clique5", "handoff", strategy="mask")

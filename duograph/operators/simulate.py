@@ -6,8 +6,6 @@ A vertex's relation is a bit mask.  ``mask`` recomputes supports over all compat
 
 from __future__ import annotations
 
-from dataclasses import replace
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -75,10 +73,12 @@ def bumped(state: DataFrame, delta: DataFrame) -> DataFrame:
 
 def evaluated(state: DataFrame, q: QueryGraph, dual: bool, only: Column | None = None) -> DataFrame:
     """Applies the evaluation rule; lost_mask are the bits that fall."""
-    keep = M.surviving(F.col("match_mask"), M.supported(F.col("child_support"), q.n), M.supported(F.col("parent_support"), q.n), q, dual)
-    lost = F.col("match_mask").bitwiseAND(F.bitwise_not(keep))
-    lost = F.when(only, lost).otherwise(F.lit(0).cast("long")) if only is not None else lost
-    return state.withColumn("lost_mask", lost).withColumn("match_mask", F.col("match_mask").bitwiseAND(F.bitwise_not(F.col("lost_mask")))).select(*STATE_COLUMNS, "lost_mask")
+    heard = state.withColumns({"c_ok": M.supported(F.col("child_support"), q.n), "p_ok": M.supported(F.col("parent_support"), q.n)})
+    keep = M.surviving(F.col("match_mask"), F.col("c_ok"), F.col("p_ok"), q, dual)
+    keep = F.when(only, keep).otherwise(F.col("match_mask")) if only is not None else keep
+    kept = heard.withColumn("keep", keep)
+    names = [F.col("keep").alias("match_mask") if c == "match_mask" else F.col(c) for c in STATE_COLUMNS]
+    return kept.select(*names, F.col("match_mask").bitwiseXOR(F.col("keep")).alias("lost_mask"))
 
 
 def propagate(state: DataFrame, half: DataFrame, q: QueryGraph, dual: bool) -> tuple[DataFrame, int]:
@@ -169,7 +169,3 @@ def label_state(g: GraphSnapshot, q: QueryGraph) -> PrunerState:
     zero = F.array_repeat(F.lit(0), q.n)
     start = candidate_masks(g, q).withColumn("match_mask", F.col("cand_mask")).withColumn("child_support", zero).withColumn("parent_support", zero)
     return PrunerState(cut(start.select(*STATE_COLUMNS)))
-
-
-def with_steps(state: PrunerState, steps: int) -> PrunerState:
-    return replace(state, supersteps=steps)
