@@ -127,6 +127,8 @@ def fingerprint_components(docs: DataFrame, k: int = 3) -> DataFrame:
 POSITIONS = 56
 GROUP = 4
 HUBS = 4
+PASSES = 2
+SALTS = 8
 #: Standard errors by which a pair's tally may stay under its expectation, and bits by which fingerprints may differ.
 SLACK = 4.0
 MOST_BITS = 22
@@ -187,51 +189,58 @@ def tally(a: Column, b: Column) -> Column:
 def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) -> DataFrame:
     """(a, b): nodes whose shingle sets have a Jaccard similarity of ``bound`` or more.
 
-    Short lists are paired wholly.  In a long list every member meets up to HUBS hubs, and members that no hub is
-    similar to form shorter lists for another pass, until all lists are short.
+    Short lists are paired wholly.  In a long list every member meets up to HUBS hubs; members that resemble none go on
+    in shorter lists with other hubs for PASSES passes.  A member that is still alone meets all members of its long
+    lists, and the SALTS candidates with the highest tallies are verified.  Every accepted link is verified on whole sets.
     """
     least = int(POSITIONS * bound - SLACK * (POSITIONS * bound * (1 - bound)) ** 0.5)
     nodes = durable(
         sketched.where("sketch is not null").groupBy("node")
         .agg(F.min(F.struct("doc_id", "row_key")).alias("head"), F.min("fp").alias("fp"), F.min("sketch").alias("sketch"))
     )
-    keys = F.array(
-        *[F.struct(F.lit(i).alias("i"), F.substring("sketch", GROUP * i + 1, GROUP).alias("bytes")) for i in range(POSITIONS // GROUP)]
-    )
-    members = nodes.select("node", "fp", "sketch", F.explode(keys).alias("key"))
-    found = None
-    while True:
-        sized = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-        met = durable(members.join(sized, "key"))
-        hub = (
-            met.groupBy("key", F.when(F.col("n") > 2 * HUBS, F.pmod(F.xxhash64("node"), F.lit(HUBS)).cast("string")).otherwise(F.hex("node")).alias("salt"))
-            .agg(F.min(F.struct("node", "fp", "sketch")).alias("hub"))
-        )
-        pairs = (
-            met.join(hub.select("key", "hub.*").toDF("key", "hub", "hub_fp", "hub_sketch"), "key")
-            .where((F.col("n") > 2 * HUBS) | (F.col("node") < F.col("hub"))).where("node <> hub")
-            .where(F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= MOST_BITS)
-            .where(tally(F.col("sketch"), F.col("hub_sketch")) >= least)
-            .select("key", "n", F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"), "node", "hub")
-        )
-        pairs = durable(pairs)
-        asked = pairs.select("a", "b").distinct()
-        ends = asked.select(F.col("a").alias("node")).unionByName(asked.select(F.col("b").alias("node"))).distinct()
-        wanted = ends.join(nodes, "node").select("node", "head.*")
+    keys = F.array(*[F.struct(F.lit(i).alias("i"), F.substring("sketch", GROUP * i + 1, GROUP).alias("bytes")) for i in range(POSITIONS // GROUP)])
+    near = lambda fp, sk: (F.bit_count(F.col("fp").bitwiseXOR(F.col(fp))) <= MOST_BITS) & (tally(F.col("sketch"), F.col(sk)) >= least)
+    ends = [F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")]
+
+    def verified(asked: DataFrame) -> DataFrame:
+        """Those of the pairs (a, b) that whole shingle sets confirm; only texts that take part are read into sets."""
+        who = asked.select(F.col("a").alias("node")).unionByName(asked.select(F.col("b").alias("node"))).distinct()
+        wanted = who.join(nodes, "node").select("node", "head.*")
         texts = keyed(docs).select(F.col("doc_id").cast("long").alias("d"), F.col("row_key").alias("r"), "text").join(
             wanted, F.col("d").eqNullSafe(F.col("doc_id")) & (F.col("r") == F.col("row_key"))
         )
         sets = durable(shingle_sets(texts.select("node", "text"), k).dropDuplicates(["node"]))
         both = asked.join(sets.toDF("a", "of_a"), "a").join(sets.toDF("b", "of_b"), "b")
         common = F.size(F.array_intersect("of_a", "of_b"))
-        link = durable(both.where(common >= F.lit(bound) * (F.size("of_a") + F.size("of_b") - common) - 1e-9).select("a", "b"))
+        return durable(both.where(common >= F.lit(bound) * (F.size("of_a") + F.size("of_b") - common) - 1e-9).select("a", "b"))
+
+    members, crowd, found = nodes.select("node", "fp", "sketch", F.explode(keys).alias("key")), None, None
+    for _ in range(PASSES):
+        sized = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+        met = durable(members.join(sized, "key"))
+        dense = F.col("n") > 2 * HUBS
+        crowd = met.where(dense) if crowd is None else crowd
+        salt = F.when(dense, F.pmod(F.xxhash64("node"), F.lit(HUBS)).cast("string")).otherwise(F.hex("node"))
+        hub = met.groupBy("key", salt.alias("salt")).agg(F.min(F.struct("node", "fp", "sketch")).alias("hub"))
+        pairs = durable(
+            met.join(hub.select("key", "hub.*").toDF("key", "hub", "hub_fp", "hub_sketch"), "key")
+            .where((dense | (F.col("node") < F.col("hub"))) & (F.col("node") != F.col("hub")) & near("hub_fp", "hub_sketch"))
+            .select("key", dense.alias("dense"), *ends, "node")
+        )
+        link = verified(pairs.select("a", "b").distinct())
         found = link if found is None else found.unionByName(link)
-        dense = met.where(F.col("n") > 2 * HUBS)
-        tied = pairs.where(F.col("n") > 2 * HUBS).join(link, ["a", "b"]).select("key", "node").unionByName(hub.select("key", F.col("hub.node").alias("node"))).distinct()
-        rest = durable(dense.join(tied, ["key", "node"], "left_anti").select("node", "fp", "sketch", "key"))
-        if rest.isEmpty():
-            return found.distinct()
-        members = rest
+        tied = pairs.where("dense").join(link, ["a", "b"]).select("key", "node").unionByName(hub.select("key", F.col("hub.node").alias("node"))).distinct()
+        members = durable(met.where(dense).join(tied, ["key", "node"], "left_anti").select("node", "fp", "sketch", "key"))
+    linked = found.select(F.col("a").alias("node")).unionByName(found.select(F.col("b").alias("node"))).distinct()
+    alone = members.join(linked, "node", "left_anti")
+    best = (
+        alone.join(crowd.select("key", F.col("node").alias("hub"), F.col("fp").alias("hub_fp"), F.col("sketch").alias("hub_sketch")), "key")
+        .where((F.col("node") != F.col("hub")) & near("hub_fp", "hub_sketch"))
+        .groupBy("node", F.pmod(F.xxhash64("hub"), F.lit(SALTS)).alias("salt"))
+        .agg(F.max(F.struct(tally(F.col("sketch"), F.col("hub_sketch")).alias("n"), F.col("hub"))).alias("best"))
+        .select("node", "best.hub").select(*ends).distinct()
+    )
+    return found.unionByName(verified(durable(best))).distinct()
 
 
 def near_groups(docs: DataFrame, k: int = 5, bound: float = 0.8) -> tuple[DataFrame, DataFrame]:
