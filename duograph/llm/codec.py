@@ -1,7 +1,7 @@
 """Context-mixing range coder for token ids.
 
 A group of ids is cut into blocks that are coded from a reset state and carry a checksum each; the group's header lists
-the ids that occur.  Every id is predicted by three orders.  Order 2 and order 1 remember, for their context, the id that
+the ids that occur and, to a power of two, how often.  Every id is predicted by three orders.  Order 2 and order 1 remember, for their context, the id that
 followed last and how often in a row it was right; order 0 counts.  The predictions are mixed into one distribution: the
 order-2 candidate gets the mass that its confidence has earned in this block, the order-1 candidate its earned part of
 the rest, and order 0 the remainder; the mixed interval drives a carry-less range coder with 64-bit state and 16-bit
@@ -18,8 +18,8 @@ import zlib
 
 import numpy as np
 
-BLOCK = 8192
-GROUP = 512
+BLOCK = 4096
+GROUP = 1024
 #: Format marks; a reader refuses anything else.
 MAGIC = b"TKC1"
 _HEAD = struct.Struct("<4sIIII")
@@ -27,59 +27,61 @@ _U64 = np.uint64
 _TOP, _LOW32, _S16, _S48 = _U64(1 << 48), _U64((1 << 32) - 1), _U64(16), _U64(48)
 HASHED = 4096
 CONF = 8
-REFRESH = 512
-TOTAL0 = 15
+REFRESH = 1024
+#: Bits of order 0's total, of the mixture's, and of both.
+TOTAL0, TOTAL, BOTH = 15, 16, 31
+#: What an earned mass moves to after a hit and after a miss.
+HIT, MISS = 61440, 64
+#: Weight of the group's counts in order 0, where an id seen in the block weighs 24.
+PRIOR = 30_000
 
 
 class _Model:
-    """State of all blocks of a group, one row each."""
-
-    def __init__(self, rows: int, symbols: int):
-        self.n, self.v = rows, symbols
-        self.at = np.arange(rows)
-        self.one = np.zeros((rows, symbols + 1), np.int32)
-        self.two = np.zeros((rows, HASHED), np.int32)
-        self.one_conf = np.zeros((rows, symbols + 1), np.int64)
-        self.two_conf = np.zeros((rows, HASHED), np.int64)
-        # earned masses, 16 bits, by confidence and, for order 2, by whether order 1 agrees
-        self.earn2 = np.tile(np.linspace(2000, 50000, CONF).astype(np.int64)[:, None], (rows, 1, 2)).reshape(rows, -1)
-        self.earn1 = np.tile(np.linspace(1500, 40000, CONF).astype(np.int64), (rows, 1))
-        self.counts = np.ones((rows, symbols), np.int32)
+    """State of all blocks of a group.  Tables are flat, one stretch for each block; a slot is candidate << 3 | confidence."""
+
+    def __init__(self, rows: int, levels: np.ndarray):
+        self.n, self.v = rows, len(levels)
+        symbols = self.v
+        at = np.arange(rows, dtype=np.int64)
+        self.one, self.one_at = np.zeros(rows * (symbols + 1), np.int32), at * (symbols + 1)
+        self.two, self.two_at = np.zeros(rows * HASHED, np.int32), at * HASHED
+        # earned masses by confidence and, for order 2, by whether order 1 agrees
+        self.earn2, self.earn2_at = np.tile(np.repeat(np.linspace(2000, 50000, CONF).astype(np.int64), 2), rows), at * 2 * CONF
+        self.earn1, self.earn1_at = np.tile(np.linspace(1500, 40000, CONF).astype(np.int64), rows), at * CONF
+        # order 0 starts from the group's counts, known to a power of two
+        share = np.left_shift(1, levels.astype(np.int64))
+        prior = 1 + share * PRIOR // share.sum()
+        self.counts, self.counts_at = np.tile(prior.astype(np.int32), rows), at * symbols
+        self.cum, self.cum_at = np.zeros(rows * (symbols + 1), np.int32), at * (symbols + 1)
         self.prev = np.full(rows, symbols, np.int64)
         self.prev2 = np.full(rows, symbols, np.int64)
         self.refresh()
 
     def refresh(self) -> None:
         """Order-0 intervals, scaled to a fixed total; at least one for each symbol."""
-        c = np.cumsum(self.counts, axis=1, dtype=np.int64)
-        spare = (1 << TOTAL0) - self.v
-        self.cum = np.zeros((self.n, self.v + 1), np.int64)
-        self.cum[:, 1:] = c * spare // c[:, -1:] + np.arange(1, self.v + 1)
+        counts, cum = self.counts.reshape(self.n, -1), self.cum.reshape(self.n, -1)
+        spare, least = (1 << TOTAL0) - self.v, np.arange(1, self.v + 1)
+        for i in range(0, self.n, 64):
+            c = np.cumsum(counts[i : i + 64], axis=1, dtype=np.int64)
+            cum[i : i + 64, 1:] = c * spare // c[:, -1:] + least
 
     def predict(self) -> None:
-        self.slot = (self.prev * 2654435761 + self.prev2 * 40503 & 0xFFFFFFFF) >> 20
-        at, prev, slot = self.at, self.prev, self.slot
-        self.c2, self.c1 = self.two[at, slot], self.one[at, prev]
-        self.f2, self.f1 = self.two_conf[at, slot], self.one_conf[at, prev]
-        self.k2 = self.f2 * 2 + (self.c1 == self.c2)
-        self.m2 = np.clip(self.earn2[at, self.k2], 64, 65536 - 4096)
-        rest = 65536 - self.m2
-        self.m1 = np.clip(rest * self.earn1[at, self.f1] >> 16, 32, rest - 1024)
-
-    def learn(self, s: np.ndarray, kind: np.ndarray) -> None:
-        at, prev, slot = self.at, self.prev, self.slot
-        hit2 = s == self.c2
-        e = self.earn2[at, self.k2]
-        self.earn2[at, self.k2] = e + np.where(hit2, 65536 - e, -e) // 24
-        hit1 = s == self.c1
-        e = self.earn1[at, self.f1]
-        self.earn1[at, self.f1] = np.where(kind == 2, e, e + np.where(hit1, 65536 - e, -e) // 24)
-        self.two_conf[at, slot] = np.where(hit2, np.minimum(self.f2 + 1, CONF - 1), self.f2 >> 1)
-        self.two[at, slot] = np.where(hit2 | (self.f2 > 1), self.c2, s)
-        self.one_conf[at, prev] = np.where(hit1, np.minimum(self.f1 + 1, CONF - 1), self.f1 >> 1)
-        self.one[at, prev] = np.where(hit1 | (self.f1 > 1), self.c1, s)
-        self.counts[at, s] += 24
-        self.prev2, self.prev = prev, s
+        self.i2 = self.two_at + ((self.prev * 2654435761 + self.prev2 * 40503 & 0xFFFFFFFF) >> 20)
+        self.i1 = self.one_at + self.prev
+        two, one = self.two.take(self.i2), self.one.take(self.i1)
+        self.c2, self.f2, self.c1, self.f1 = two >> 3, two & 7, one >> 3, one & 7
+        self.k2 = self.earn2_at + (self.f2 * 2 + (self.c1 == self.c2))
+        self.k1 = self.earn1_at + self.f1
+        self.m2, self.e1 = self.earn2.take(self.k2), self.earn1.take(self.k1)
+        self.m1 = (65536 - self.m2) * self.e1 >> 16
+
+    def learn(self, s: np.ndarray, hit2: np.ndarray, hit1: np.ndarray) -> None:
+        self.earn2[self.k2] = self.m2 + (np.where(hit2, HIT, MISS) - self.m2 >> 5)
+        self.earn1[self.k1] = np.where(hit2, self.e1, self.e1 + (np.where(hit1, HIT, MISS) - self.e1 >> 5))
+        for table, i, c, f, hit in ((self.two, self.i2, self.c2, self.f2, hit2), (self.one, self.i1, self.c1, self.f1, hit1)):
+            table[i] = np.where(hit | (f > 1), c, s) << 3 | np.where(hit, np.minimum(f + 1, CONF - 1), f >> 1)
+        self.counts[self.counts_at + s] += 24
+        self.prev2, self.prev = self.prev, s
 
 
 class _Coder:
@@ -88,33 +90,35 @@ class _Coder:
         self.range = np.full(rows, (1 << 64) - 1, _U64)
         self.pos = np.zeros(rows, np.int64)
 
-    def narrow(self, who, start: np.ndarray, freq: np.ndarray, bits: int) -> np.ndarray:
+    def narrow(self, start: np.ndarray, freq: np.ndarray) -> np.ndarray:
         """Takes the interval; returns the rows whose leading word is settled."""
-        r = self.range[who] >> _U64(bits)
-        self.low[who] += r * start.astype(_U64)
-        self.range[who] = r * freq.astype(_U64)
-        return self.due(who)
-
-    def due(self, who) -> np.ndarray:
+        r = self.range >> _U64(BOTH)
+        self.low += r * start.astype(_U64)
+        self.range = r * freq.astype(_U64)
+        same = (self.low ^ (self.low + self.range)) < _TOP
+        return self._short(np.flatnonzero(same | (self.range <= _LOW32)))
+
+    def _short(self, who: np.ndarray) -> np.ndarray:
+        """A small range across a carry is cut down to the carry, so the leading word settles."""
         low, rng = self.low[who], self.range[who]
-        same = (low ^ (low + rng)) < _TOP
-        short = ~same & (rng <= _LOW32)
-        if short.any():
-            w = who[short]
-            self.range[w] = (~low[short] + _U64(1)) & _LOW32
-        return who[same | short]
-
-    def shift(self, who: np.ndarray) -> None:
-        self.low[who] <<= _S16
-        self.range[who] <<= _S16
+        cut = ((low ^ (low + rng)) >= _TOP) & (rng <= _LOW32)
+        if cut.any():
+            self.range[who[cut]] = (~low[cut] + _U64(1)) & _LOW32
+        return who
+
+    def shift(self, who: np.ndarray) -> np.ndarray:
+        """Drops the leading word; returns the rows with another one settled."""
+        low, rng = self.low[who] << _S16, self.range[who] << _S16
+        self.low[who], self.range[who] = low, rng
         self.pos[who] += 1
+        return self._short(who[((low ^ (low + rng)) < _TOP) | (rng <= _LOW32)])
 
 
 def encode_group(ids: np.ndarray) -> bytes:
     """Bytes of up to GROUP * BLOCK ids (unsigned 32-bit)."""
     if not len(ids):
         return _HEAD.pack(MAGIC, 0, 0, 0, BLOCK)
-    alphabet, sym = np.unique(ids, return_inverse=True)
+    alphabet, sym, times = np.unique(ids, return_inverse=True, return_counts=True)
     sym = sym.reshape(-1).astype(np.int64)
     rows = -(-len(ids) // BLOCK)
     sizes = np.full(rows, BLOCK)
@@ -126,33 +130,31 @@ def encode_group(ids: np.ndarray) -> bytes:
     grid = np.zeros((rows, BLOCK), np.int64)
     grid.reshape(-1)[: len(sym)] = sym
     words = np.zeros((rows, 2 * BLOCK + 16), np.uint16)
-    m, c = _Model(rows, len(alphabet)), _Coder(rows)
+    levels = np.frombuffer(bytes(int(x).bit_length() - 1 for x in times), np.uint8)
+    m, c = _Model(rows, levels), _Coder(rows)
     every = np.arange(rows)
-
-    def emit(who: np.ndarray) -> None:
-        while len(who):
-            words[who, c.pos[who]] = (c.low[who] >> _S48).astype(np.uint16)
-            c.shift(who)
-            who = c.due(who)
-
     for t in range(int(sizes.max())):
         if t and t % REFRESH == 0:
             m.refresh()
         s = grid[:, t]
         m.predict()
-        kind = np.where(s == m.c2, 2, np.where(s == m.c1, 1, 0))
-        start = np.where(kind == 2, 0, np.where(kind == 1, m.m2, m.m2 + m.m1))
-        freq = np.where(kind == 2, m.m2, np.where(kind == 1, m.m1, 65536 - m.m2 - m.m1))
-        emit(c.narrow(every, start, freq, 16))
-        rest = np.flatnonzero(kind == 0)
-        if len(rest):
-            lo = m.cum[rest, s[rest]]
-            emit(c.narrow(rest, lo, m.cum[rest, s[rest] + 1] - lo, TOTAL0))
-        m.learn(s, kind)
+        hit2, hit1 = s == m.c2, s == m.c1
+        first = m.m2 + m.m1
+        rest = 65536 - first
+        at = m.cum_at + s
+        lo = m.cum.take(at).astype(np.int64)
+        start = np.where(hit2, 0, np.where(hit1, m.m2 << TOTAL0, (first << TOTAL0) + lo * rest))
+        freq = np.where(hit2, m.m2 << TOTAL0, np.where(hit1, m.m1 << TOTAL0, (m.cum.take(at + 1) - lo) * rest))
+        who = c.narrow(start, freq)
+        while len(who):
+            words[who, c.pos[who]] = (c.low[who] >> _S48).astype(np.uint16)
+            who = c.shift(who)
+        m.learn(s, hit2, hit1)
     for _ in range(4):
         words[every, c.pos] = (c.low >> _S48).astype(np.uint16)
-        c.shift(every)
-    out = [_HEAD.pack(MAGIC, len(ids), rows, len(alphabet), BLOCK), alphabet.astype("<u4").tobytes()]
+        c.low <<= _S16
+        c.pos += 1
+    out = [_HEAD.pack(MAGIC, len(ids), rows, len(alphabet), BLOCK), alphabet.astype("<u4").tobytes(), levels.tobytes()]
     raw = ids.astype("<u4")
     for r in range(rows):
         body = words[r, : c.pos[r]].astype("<u2").tobytes()
@@ -175,7 +177,8 @@ def _decode_group(data: bytes, at: int) -> tuple[np.ndarray, int]:
         raise ValueError("no token group")
     at += _HEAD.size
     alphabet = np.frombuffer(data, "<u4", symbols, at).astype(np.uint32)
-    at += 4 * symbols
+    levels = np.frombuffer(data, np.uint8, symbols, at + 4 * symbols)
+    at += 5 * symbols
     bodies, sums = [], []
     for _ in range(rows):
         size, crc = struct.unpack_from("<II", data, at)
@@ -187,45 +190,38 @@ def _decode_group(data: bytes, at: int) -> tuple[np.ndarray, int]:
     words = np.zeros((rows, max(map(len, bodies)) + 8), np.uint16)
     for r, b in enumerate(bodies):
         words[r, : len(b)] = b
-    m, c = _Model(rows, symbols), _Coder(rows)
-    every = np.arange(rows)
+    m, c = _Model(rows, levels), _Coder(rows)
     code = np.zeros(rows, _U64)
     for i in range(4):
         code = code << _S16 | words[:, i].astype(_U64)
-    read = np.full(rows, 4, np.int64)
     grid = np.zeros((rows, block), np.int64)
     last = words.shape[1] - 1
-
-    def refill(who: np.ndarray) -> None:
-        while len(who):
-            code[who] = code[who] << _S16 | words[who, np.minimum(read[who], last)].astype(_U64)
-            read[who] += 1
-            c.shift(who)
-            who = c.due(who)
-
     for t in range(min(n, block)):
         if t and t % REFRESH == 0:
             m.refresh()
         m.predict()
-        v = ((code - c.low) // (c.range >> _S16)).astype(np.int64)
-        kind = np.where(v < m.m2, 2, np.where(v < m.m2 + m.m1, 1, 0))
-        start = np.where(kind == 2, 0, np.where(kind == 1, m.m2, m.m2 + m.m1))
-        freq = np.where(kind == 2, m.m2, np.where(kind == 1, m.m1, 65536 - m.m2 - m.m1))
-        refill(c.narrow(every, start, freq, 16))
-        s = np.where(kind == 2, m.c2, m.c1).astype(np.int64)
-        rest = np.flatnonzero(kind == 0)
-        if len(rest):
-            v = ((code[rest] - c.low[rest]) // (c.range[rest] >> _U64(TOTAL0))).astype(np.int64)
-            lo, hi = np.zeros(len(rest), np.int64), np.full(len(rest), m.v, np.int64)
-            for _ in range(m.v.bit_length()):
-                mid = lo + hi >> 1
-                up = m.cum[rest, mid] <= v
-                lo, hi = np.where(up, mid, lo), np.where(up, hi, mid)
-            s[rest] = lo
-            a = m.cum[rest, lo]
-            refill(c.narrow(rest, a, m.cum[rest, lo + 1] - a, TOTAL0))
+        first = m.m2 + m.m1
+        rest = 65536 - first
+        v = ((code - c.low) // (c.range >> _U64(BOTH))).astype(np.int64)
+        hit2 = v < m.m2 << TOTAL0
+        own1 = ~hit2 & (v < first << TOTAL0)
+        x = np.maximum(v - (first << TOTAL0), 0) // rest
+        lo, hi = np.zeros(rows, np.int64), np.full(rows, m.v, np.int64)
+        for _ in range(m.v.bit_length()):
+            mid = lo + hi >> 1
+            up = m.cum.take(m.cum_at + mid) <= x
+            lo, hi = np.where(up, mid, lo), np.where(up, hi, mid)
+        s = np.where(hit2, m.c2, np.where(own1, m.c1, lo)).astype(np.int64)
+        spot = m.cum_at + s
+        low = m.cum.take(spot).astype(np.int64)
+        start = np.where(hit2, 0, np.where(own1, m.m2 << TOTAL0, (first << TOTAL0) + low * rest))
+        freq = np.where(hit2, m.m2 << TOTAL0, np.where(own1, m.m1 << TOTAL0, (m.cum.take(spot + 1) - low) * rest))
+        who = c.narrow(start, freq)
+        while len(who):
+            code[who] = code[who] << _S16 | words[who, np.minimum(c.pos[who] + 4, last)].astype(_U64)
+            who = c.shift(who)
         grid[:, t] = s
-        m.learn(s, kind)
+        m.learn(s, hit2, s == m.c1)
     flat = alphabet[np.minimum(grid.reshape(-1)[: n], symbols - 1)]
     raw = flat.astype("<u4")
     for r in range(rows):
