@@ -433,7 +433,7 @@ def local_matcher_grouped(s, d):
 def local_matcher_udtf(s, d):
     register_udtfs(s)
     ball(*_roots(s, d), 2)[1].createOrReplaceTempView("duograph_ball_edges")
-    return s.sql(f"select root, binding from match_subgraphs(table(duograph_ball_edges) partition by root, '{_PATTERN}')")
+    return s.sql(f"select root, binding from match_subgraphs(table(duograph_ball_edges) partition by (root), '{_PATTERN}')")
 
 
 # -- delta matching ---------------------------------------------------------------------------------------------------

@@ -11,7 +11,7 @@ from duograph.plans.query import QueryGraph
 
 @udtf(returnType="root long, binding string")
 class MatchSubgraphs:
-    """match_subgraphs(TABLE(ball_edges) PARTITION BY root, pattern)."""
+    """match_subgraphs(TABLE(ball_edges) PARTITION BY (root), pattern)."""
 
     def __init__(self):
         self.rows, self.root, self.pattern = [], None, ""
