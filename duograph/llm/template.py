@@ -20,7 +20,6 @@ from collections.abc import Iterator
 from html import unescape
 
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -49,6 +48,8 @@ PIECE = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^
 MARK = re.compile(r"\b(class|id|role|hidden)\s*=?\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]*))", re.I)
 WHITE = re.compile(r"\s+")
 SHARE = 0.5
+#: Hosts up to which the regions (some 100 bytes each) are sent to all executors.
+BROADCAST_HOSTS = 200_000
 
 
 def marks(attributes: str) -> str:
@@ -135,7 +136,7 @@ def blocks(html: str):
 
 
 def tokens(html: str) -> list[tuple[str, int, int, int, bool]]:
-    """(path, times, characters inside, order hash, main element) of a page's open containers that are no skipped ones."""
+    """(path, times, characters inside, place of the first, main element) of a page's open containers that are no skipped ones."""
     times: dict[str, int] = {}
     inside: dict[str, int] = {}
     for path, skip, text, opened, _ in blocks(html):
@@ -150,11 +151,7 @@ def tokens(html: str) -> list[tuple[str, int, int, int, bool]]:
                 p = ">".join(parts[:k])
                 if p in inside:
                     inside[p] += len(text)
-    rising = {}
-    for p in times:
-        rising.setdefault(times[p], []).append(p)
-    order = {n: xxhash.xxh64_intdigest("\n".join(ps)) >> 1 for n, ps in rising.items()}
-    return [(p, times[p], inside[p], order[times[p]], p.rsplit(">", 1)[-1].split(".")[0] in MAIN) for p in times]
+    return [(p, times[p], inside[p], place, p.rsplit(">", 1)[-1].split(".")[0] in MAIN) for place, p in enumerate(times)]
 
 
 def extract(html: str, region: str) -> str:
@@ -181,7 +178,7 @@ def host_of() -> Column:
 
 
 def page_tokens(pages: DataFrame) -> DataFrame:
-    """host, page key, path, times, chars, ord, main: one row for each page and distinct token."""
+    """host, page key, path, times, chars, place, main: one row for each page and distinct token."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -190,29 +187,32 @@ def page_tokens(pages: DataFrame) -> DataFrame:
                 rows = [(h, k, *t) for h, k, x in zip(*(part.column(c).to_pylist() for c in range(3))) for t in tokens(x)]
                 if rows:
                     kinds = [pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.bool_()]
-                    yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], ["host", "page", "path", "times", "chars", "ord", "main"])
+                    yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], ["host", "page", "path", "times", "chars", "place", "main"])
 
     keyed = pages.select(host_of().alias("host"), F.xxhash64("page_id", "url").alias("page"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    return keyed.mapInArrow(run, "host string, page long, path string, times long, chars long, ord long, main boolean")
+    return keyed.mapInArrow(run, "host string, page long, path string, times long, chars long, place long, main boolean")
 
 
 def classes(found: DataFrame) -> DataFrame:
     """Every token with its class: host, path, vector (hash of the occurrence vector), pages, most (largest entry),
     chars, main, valid."""
     vector = F.sum((F.col("page") % F.lit(1 << 40)) * F.col("times")).alias("vector")
-    by_token = found.groupBy("host", "path").agg(
-        vector, F.count("*").alias("pages"), F.max("times").alias("most"), F.sum("chars").alias("chars"), F.max("main").alias("main"),
-        F.min("ord").alias("ord_low"), F.max("ord").alias("ord_high"),
-    )
-    by_class = by_token.groupBy("host", "vector").agg(
-        F.count("*").alias("members"), F.min(F.col("ord_low") == F.col("ord_high")).alias("ordered")
+    by_token = durable(
+        found.groupBy("host", "path").agg(
+            vector, F.count("*").alias("pages"), F.max("times").alias("most"), F.sum("chars").alias("chars"), F.max("main").alias("main")
+        )
     )
-    return by_token.join(by_class, ["host", "vector"]).withColumn("valid", F.col("ordered") | (F.col("members") == 1))
+    # a class has one order if its tokens' sequence is the same on every page
+    seen = found.select("host", "page", "path", "place").join(by_token.select("host", "path", "vector"), ["host", "path"])
+    order = F.xxhash64(F.transform(F.array_sort(F.collect_list(F.struct("place", "path"))), lambda x: x["path"])).alias("order")
+    per_page = seen.groupBy("page", "host", "vector").agg(order)
+    by_class = per_page.groupBy("host", "vector").agg((F.min("order") == F.max("order")).alias("valid"))
+    return by_token.join(by_class, ["host", "vector"])
 
 
 def regions(pages: DataFrame) -> DataFrame:
     """host, region: the template's region with the main text."""
-    found = durable(classes(page_tokens(pages)))
+    found = durable(classes(durable(page_tokens(pages))))
     whole = found.groupBy("host").agg(F.max("chars").alias("total"), F.max("pages").alias("n"))
     depth = F.size(F.split("path", ">"))
     fit = found.join(whole, "host").where((F.col("most") == 1) & (2 * F.col("pages") >= F.col("n"))).where(
@@ -233,7 +233,10 @@ def main_text(pages: DataFrame) -> DataFrame:
                 yield pa.record_batch([part.column(0), part.column(1), pa.array(texts, pa.string())], ["page_id", "url", "text"])
 
     own = pages.select("page_id", "url", F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"), host_of().alias("host"))
-    met = own.join(regions(pages), "host", "left").select("page_id", "url", "html", "region")
+    known = durable(regions(pages))
+    # one row for each host: broadcast while few hosts are counted, else joined by shuffles that can be split
+    known = F.broadcast(known) if known.count() <= BROADCAST_HOSTS else known
+    met = own.join(known, "host", "left").select("page_id", "url", "html", "region")
     kinds = dict(met.dtypes)
     out = met.mapInArrow(run, f"page_id {kinds['page_id']}, url {kinds['url']}, text string")
     return out.withColumn("n_chars", F.length("text").cast("long"))

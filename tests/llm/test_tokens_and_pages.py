@@ -43,9 +43,13 @@ def test_codec_round_trip(ids):
     a = np.array(ids, np.uint32)
     data = codec.encode_group(a)
     assert (codec.decode_groups(data + codec.encode_group(a)) == np.concatenate((a, a))).all()
-    if len(a) > 100:
+    if len(data) > 50_000:  # well inside a block
+        hurt = bytearray(data)
+        hurt[-20_000] ^= 255
         with pytest.raises(ValueError):
-            codec.decode_groups(data[:-3] + bytes([data[-3] ^ 255, data[-2] ^ 255]) + data[-1:] if len(set(ids)) > 2 else b"XXXX" + data[4:])
+            codec.decode_groups(bytes(hurt))
+    with pytest.raises(ValueError):
+        codec.decode_groups(b"XXXX" + data[4:])
 
 
 def test_codec_beats_plain_numbers_on_text():
