@@ -15,6 +15,7 @@ Null texts count as empty and have no ids; repeated rows and null ids are encode
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -88,7 +89,7 @@ class Model:
         self.words_stand = not any(SPACE in p.lstrip(SPACE) for p in self.id)
         self.name = {v: k for k, v in self.id.items()}
         self.unknown_score = min(self.score.values(), default=0.0) - 10.0
-        self.fits = lru_cache(1 << 18)(self._fits)
+        self.fits = lru_cache(1 << 16)(self._fits)
 
     def merge(self, text: str) -> list[str]:
         """Plain merging of a short text, best score first, leftmost among equals."""
@@ -320,22 +321,39 @@ def encode_giants(docs: DataFrame, path: str, size: int = CHUNK) -> DataFrame:
     )
 
 
-def encode(docs: DataFrame, path: str | None = None, giant: int = GIANT, size: int = CHUNK) -> DataFrame:
-    """doc_id, ids for every row."""
-    path = path or default_model()
+SLICE = 64
+
+
+def _encoder(path: str, decoded: bool):
+    """Batches (doc_id, text or ids) to (doc_id, ids) and, if asked for, what decoding the ids gives back; small batches
+    go out as they are ready, so a worker never holds the ids of a whole input batch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model(path)
         for b in batches:
-            for i in range(0, b.num_rows, 256):
-                part = b.slice(i, 256)
-                ids = m.sp.encode(part.column(1).to_pylist(), num_threads=1)
-                yield pa.record_batch([part.column(0), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
+            for i in range(0, b.num_rows, SLICE):
+                part = b.slice(i, SLICE)
+                have = part.column(1).to_pylist()
+                ids = have if pa.types.is_list(part.column(1).type) else m.sp.encode(have, num_threads=1)
+                columns = [part.column(0), pa.array(ids, pa.list_(pa.int32()))]
+                if decoded:
+                    back = [m.sp.decode(x) if x else "" for x in ids]
+                    columns += [pa.array(list(map(len, back)), pa.int64()), pa.array([hashlib.md5(x.encode("utf-8", "surrogatepass")).hexdigest() for x in back])]
+                yield pa.record_batch(columns, ["doc_id", "ids", "decoded_chars", "decoded_md5"][: len(columns)])
+
+    return run, "doc_id long, ids array<int>" + (", decoded_chars long, decoded_md5 string" if decoded else "")
+
 
+def _encoded(docs: DataFrame, path: str, giant: int, size: int, decoded: bool) -> DataFrame:
     whole = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text"))
-    small = whole.where(F.length("text") <= giant).mapInArrow(run, "doc_id long, ids array<int>")
-    large = encode_giants(whole.where(F.length("text") > giant), path, size)
-    return small.unionByName(large.select("doc_id", "ids"))
+    small = whole.where(F.length("text") <= giant).mapInArrow(*_encoder(path, decoded))
+    large = encode_giants(whole.where(F.length("text") > giant), path, size).select("doc_id", "ids")
+    return small.unionByName(large.mapInArrow(*_encoder(path, True)) if decoded else large)
+
+
+def encode(docs: DataFrame, path: str | None = None, giant: int = GIANT, size: int = CHUNK) -> DataFrame:
+    """doc_id, ids for every row."""
+    return _encoded(docs, path or default_model(), giant, size, False)
 
 
 def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -355,17 +373,5 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
 
 def encode_report(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids, decoded_chars, decoded_md5: the ids and what decoding them gives back."""
-    path = path or default_model()
-
-    def back(cols: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        m = model(path)
-        for col in cols:
-            out = []
-            for i in range(0, len(col), 256):
-                out += [m.sp.decode(x) if x else "" for x in col.slice(i, 256).to_pylist()]
-            yield pa.array(out, pa.string())
-
-    encoded = encode(docs, path).withColumn("decoded", F.arrow_udf(back, "string")("ids"))
-    return encoded.select(
-        "doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", F.length("decoded").cast("long").alias("decoded_chars"), F.md5("decoded").alias("decoded_md5")
-    )
+    encoded = _encoded(docs, path or default_model(), GIANT, CHUNK, True)
+    return encoded.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", "decoded_chars", "decoded_md5")
