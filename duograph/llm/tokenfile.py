@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from duograph.llm import codec
-from duograph.llm.common import shared_folder, text_of
+from duograph.llm.common import durable, shared_folder, text_of
 from duograph.llm.tokens import default_tokenizer, encoder
 
 END = 0
@@ -116,7 +116,8 @@ def index(spark: SparkSession, folder: str) -> DataFrame:
                 )
 
     found = spark.read.parquet(folder).mapInArrow(run, "doc_id long, shard int, seq int, at long, n_tokens long, ids_crc32 long")
-    return found.join(segment_starts(spark, folder), ["shard", "seq"]).select(
+    # a few numbers for each document are kept, so that no later stage decodes again
+    return durable(found).join(segment_starts(spark, folder), ["shard", "seq"]).select(
         "doc_id", (F.col("base") + F.col("at")).alias("start"), "n_tokens", "ids_crc32"
     )
 
