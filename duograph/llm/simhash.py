@@ -129,9 +129,8 @@ GROUP = 4
 HUBS = 4
 PASSES = 2
 SALTS = 8
-#: Standard errors by which a pair's tally may stay under its expectation, and bits by which fingerprints may differ.
+#: Standard errors by which a pair's tally may stay under its expectation.
 SLACK = 4.0
-MOST_BITS = 22
 _MIX = np.random.default_rng(SEED).integers(1, 1 << 32, (2, POSITIONS), dtype=np.uint64).astype(np.uint32)
 
 
@@ -199,7 +198,7 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         .agg(F.min(F.struct("doc_id", "row_key")).alias("head"), F.min("fp").alias("fp"), F.min("sketch").alias("sketch"))
     )
     keys = F.array(*[F.struct(F.lit(i).alias("i"), F.substring("sketch", GROUP * i + 1, GROUP).alias("bytes")) for i in range(POSITIONS // GROUP)])
-    near = lambda fp, sk: (F.bit_count(F.col("fp").bitwiseXOR(F.col(fp))) <= MOST_BITS) & (tally(F.col("sketch"), F.col(sk)) >= least)
+    near = lambda sk: tally(F.col("sketch"), F.col(sk)) >= least
     ends = [F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")]
 
     def verified(asked: DataFrame) -> DataFrame:
@@ -224,7 +223,7 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         hub = met.groupBy("key", salt.alias("salt")).agg(F.min(F.struct("node", "fp", "sketch")).alias("hub"))
         pairs = durable(
             met.join(hub.select("key", "hub.*").toDF("key", "hub", "hub_fp", "hub_sketch"), "key")
-            .where((dense | (F.col("node") < F.col("hub"))) & (F.col("node") != F.col("hub")) & near("hub_fp", "hub_sketch"))
+            .where((dense | (F.col("node") < F.col("hub"))) & (F.col("node") != F.col("hub")) & near("hub_sketch"))
             .select("key", dense.alias("dense"), *ends, "node")
         )
         link = verified(pairs.select("a", "b").distinct())
@@ -235,7 +234,7 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
     alone = members.join(linked, "node", "left_anti")
     best = (
         alone.join(crowd.select("key", F.col("node").alias("hub"), F.col("fp").alias("hub_fp"), F.col("sketch").alias("hub_sketch")), "key")
-        .where((F.col("node") != F.col("hub")) & near("hub_fp", "hub_sketch"))
+        .where((F.col("node") != F.col("hub")) & near("hub_sketch"))
         .groupBy("node", F.pmod(F.xxhash64("hub"), F.lit(SALTS)).alias("salt"))
         .agg(F.max(F.struct(tally(F.col("sketch"), F.col("hub_sketch")).alias("n"), F.col("hub"))).alias("best"))
         .select("node", "best.hub").select(*ends).distinct()

@@ -223,3 +223,21 @@ def test_pivot_keeps_sums_and_expectations():
     assert abs(total - sum(s * p for _, s, p in items)) < 1e-6
     share = sum(mixing.pivot([((t, i), s, p) for i, s, p in items])[0][5] for t in range(400)) / 400
     assert 0.2 < share < 0.4
+
+
+def near_kept(spark, rows):
+    return sorted(r["doc_id"] for r in simhash.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+
+
+def near_wanted(rows):
+    sets = {i: {tuple(t.split()[j : j + 5]) for j in range(len(t.split()) - 4)} for i, t in rows}
+    root = roots(list(sets), lambda a, b: len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]))
+    return sorted({min(i for i in root if root[i] == r) for r in root.values()})
+
+
+def test_a_repeated_phrase_does_not_hide_a_near_copy(spark):
+    rows = []
+    for n in range(6):
+        words = [f"n{n}w{i}" for i in range(200)]
+        rows += [(2 * n, " ".join(words)), (2 * n + 1, " ".join([*words[:100], *words[50:55] * 25, *words[100:]]))]
+    assert near_kept(spark, rows) == near_wanted(rows) == [0, 2, 4, 6, 8, 10]
