@@ -11,7 +11,7 @@ of everything else, so a star to the smallest member loses no connection and gro
 differ in 14 bits, where no byte is sure to be shared, so the index there works on a sketch of 56 positional bytes,
 each from a minimum over the shingles' hashes: two texts share a byte with the probability of their similarity.
 Lists are kept for groups of four bytes, pairs are tallied over all positions, and what passes is verified on the whole
-shingle sets.
+shingle sets.  Hubs connect most of a long list; members they leave in different components meet one by one.
 
 Nulls and empty texts have fingerprint zero.  A null id is kept and never becomes a component's smallest id unless
 nothing else is in it.  Repeated rows come back as often as they came in.  Extra columns are ignored by ``fingerprints``
@@ -128,7 +128,8 @@ POSITIONS = 56
 GROUP = 4
 HUBS = 4
 PASSES = 2
-SALTS = 8
+#: Members, and shingles, on either side of a cell in which the members of a long list meet.
+BLOCK, ITEMS = 256, 1_000_000
 #: Standard errors by which a pair's tally may stay under its expectation.
 SLACK = 4.0
 _MIX = np.random.default_rng(SEED).integers(1, 1 << 32, (2, POSITIONS), dtype=np.uint64).astype(np.uint32)
@@ -150,23 +151,23 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 
 def sketches(docs: DataFrame, k: int) -> DataFrame:
-    """doc_id, row_key, node (digest of the shingle set), fp, sketch for every row."""
+    """doc_id, row_key, node (digest of the shingle set), words (the sketch), size (of the set) for every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            nodes, fps, rows = [], [], []
+            nodes, rows, sizes = [], [], []
             for t in b.column(2):
-                h = shingle_hashes(t.as_py(), k)
-                fps.append(signed(fingerprint(h)))
-                nodes.append(xxhash.xxh3_128_digest(np.unique(h).tobytes()))
-                rows.append(sketch(h) if len(h) else None)
+                h = np.unique(shingle_hashes(t.as_py(), k))
+                nodes.append(xxhash.xxh3_128_digest(h.tobytes()))
+                rows.append(np.frombuffer(sketch(h), np.int64) if len(h) else None)
+                sizes.append(len(h))
             yield pa.record_batch(
-                [b.column(0), b.column(1), pa.array(nodes, pa.binary()), pa.array(fps, pa.int64()), pa.array(rows, pa.binary())],
-                ["doc_id", "row_key", "node", "fp", "sketch"],
+                [b.column(0), b.column(1), pa.array(nodes, pa.binary()), pa.array(rows, pa.list_(pa.int64())), pa.array(sizes, pa.int64())],
+                ["doc_id", "row_key", "node", "words", "size"],
             )
 
     columns = keyed(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "row_key", text_of().alias("text"))
-    return columns.mapInArrow(run, "doc_id long, row_key long, node binary, fp long, sketch binary")
+    return columns.mapInArrow(run, "doc_id long, row_key long, node binary, words array<long>, size long")
 
 
 def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
@@ -181,65 +182,129 @@ def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
 
 
 def tally(a: Column, b: Column) -> Column:
-    """Positions at which two sketches have the same byte."""
-    return reduce(lambda s, i: s + (F.substring(a, i, 1) == F.substring(b, i, 1)).cast("int"), range(1, POSITIONS + 1), F.lit(0))
+    """Positions at which two sketches, as words of eight bytes, have the same byte."""
+
+    def unlike(i: int) -> Column:
+        x = F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))
+        for step, low in ((4, 0x0F), (2, 0x03), (1, 0x01)):
+            x = x.bitwiseOR(F.shiftrightunsigned(x, step)).bitwiseAND(F.lit(int.from_bytes(bytes([low]) * 8, "big")))
+        return F.bit_count(x)
+
+    return reduce(lambda s, i: s - unlike(i), range(POSITIONS // 8), F.lit(POSITIONS))
+
+
+def least_tally(bound: float) -> int:
+    return int(POSITIONS * bound - SLACK * (POSITIONS * bound * (1 - bound)) ** 0.5)
+
+
+def crossing_links(crowd: DataFrame, roots: DataFrame, sets_of, bound: float) -> DataFrame:
+    """(a, b): links between members (key, node, words, size) of a list that lie in different components.
+
+    Members of a list's largest component needn't meet each other.  All others meet the whole list, block by block: the
+    lists are dealt out in cells of up to BLOCK members, or ITEMS shingles, on either side.
+    """
+    placed = durable(crowd.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")))
+    total = F.struct(F.count("*").alias("n"), F.sum("size").alias("items"))
+    mixed = (
+        placed.groupBy("key", "root").agg(total.alias("t"))
+        .groupBy("key").agg(F.max(F.struct("t.n", "root", "t.items")).alias("top"), F.sum("t.n").alias("n"), F.sum("t.items").alias("items"))
+        .where("n > top.n")
+    )
+    parts = lambda n, items: F.ceil(F.greatest(n / BLOCK, items / ITEMS))
+    dealt = placed.join(
+        mixed.select("key", F.col("top.root").alias("top"), parts(F.col("n") - F.col("top.n"), F.col("items") - F.col("top.items")).alias("rows"), parts(F.col("n"), F.col("items")).alias("columns")),
+        "key",
+    )
+    dealt = durable(dealt.withColumn("h", F.xxhash64("node")).withColumn("first", F.col("root") != F.col("top")))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    one = dealt.where("first").select("key", F.pmod("h", "rows").alias("i"), every("columns").alias("j"), F.lit(True).alias("asks"), "first", "node", "root", "words")
+    other = dealt.select("key", every("rows").alias("i"), F.pmod("h", "columns").alias("j"), F.lit(False).alias("asks"), "first", "node", "root", "words")
+    cells = one.unionByName(other).join(sets_of(dealt.select("node").distinct()), "node")
+
+    def run(cell: pa.Table) -> pa.Table:
+        node, root = cell["node"].to_pylist(), cell["root"].to_pylist()
+        asks, first = np.array(cell["asks"].to_pylist()), np.array(cell["first"].to_pylist())
+        words = np.array(cell["words"].to_pylist(), np.int64).reshape(len(node), -1).view(np.uint8)
+        items = cell["items"].combine_chunks()
+        ends = np.cumsum([0, *(len(x) for x in items)])
+        known, ids = np.unique(items.flatten().to_numpy(zero_copy_only=False), return_inverse=True)
+        flag, a, b = np.zeros(len(known), bool), [], []
+        met = np.flatnonzero(~asks)
+        for x in np.flatnonzero(asks):
+            # two members that both ask meet once
+            ask = [y for y in met if root[y] != root[x] and (not first[y] or node[x] < node[y])]
+            ask = [y for y, n in zip(ask, (words[ask] == words[x]).sum(1)) if n >= least_tally(bound)]
+            mine = ids[ends[x] : ends[x + 1]]
+            flag[mine] = True
+            for y in ask:
+                common = int(flag[ids[ends[y] : ends[y + 1]]].sum())
+                if common >= bound * (len(mine) + ends[y + 1] - ends[y] - common) - 1e-9:
+                    a.append(min(node[x], node[y]))
+                    b.append(max(node[x], node[y]))
+            flag[mine] = False
+        return pa.table([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
+
+    return durable(cells.select("key", "i", "j", "asks", "first", "node", "root", "words", "items").groupBy("key", "i", "j").applyInArrow(run, "a binary, b binary"))
 
 
 def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) -> DataFrame:
-    """(a, b): nodes whose shingle sets have a Jaccard similarity of ``bound`` or more.
+    """(a, b): links that connect exactly those nodes which chains of pairs connect that share a list, have the tally
+    and have a Jaccard similarity of ``bound`` or more.
 
-    Short lists are paired wholly.  In a long list every member meets up to HUBS hubs; members that resemble none go on
-    in shorter lists with other hubs for PASSES passes.  A member that is still alone meets all members of its long
-    lists, and the SALTS candidates with the highest tallies are verified.  Every accepted link is verified on whole sets.
+    Short lists are paired wholly.  In a long list every member first meets up to HUBS hubs, those whose lists are
+    longest, as an original's are among its copies, and tries the likeliest; members without a link go on in shorter
+    lists with other hubs for PASSES passes.  That only saves work: afterwards all members of a long list meet that are not connected yet.
+    Every accepted link is verified on whole sets.
     """
-    least = int(POSITIONS * bound - SLACK * (POSITIONS * bound * (1 - bound)) ** 0.5)
     nodes = durable(
-        sketched.where("sketch is not null").groupBy("node")
-        .agg(F.min(F.struct("doc_id", "row_key")).alias("head"), F.min("fp").alias("fp"), F.min("sketch").alias("sketch"))
+        sketched.where("words is not null").groupBy("node")
+        .agg(F.min(F.struct("doc_id", "row_key")).alias("head"), F.min("words").alias("words"), F.min("size").alias("size"))
     )
-    keys = F.array(*[F.struct(F.lit(i).alias("i"), F.substring("sketch", GROUP * i + 1, GROUP).alias("bytes")) for i in range(POSITIONS // GROUP)])
-    near = lambda sk: tally(F.col("sketch"), F.col(sk)) >= least
+    half = lambda i: F.shiftrightunsigned(F.get("words", F.lit(i // 2)), 32 * (i % 2)).bitwiseAND(F.lit(0xFFFFFFFF))
+    keys = F.array(*[F.struct(F.lit(i).alias("i"), half(i).alias("bytes")) for i in range(POSITIONS // GROUP)])
+    alike = F.least("size", "hub_size") >= F.lit(bound) * F.greatest("size", "hub_size") - 1e-9
+    near = alike & (tally(F.col("words"), F.col("hub_words")) >= least_tally(bound))
     ends = [F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")]
 
-    def verified(asked: DataFrame) -> DataFrame:
-        """Those of the pairs (a, b) that whole shingle sets confirm; only texts that take part are read into sets."""
-        who = asked.select(F.col("a").alias("node")).unionByName(asked.select(F.col("b").alias("node"))).distinct()
+    def sets_of(who: DataFrame) -> DataFrame:
+        """The shingle sets of distinct nodes; only their texts are read into sets."""
         wanted = who.join(nodes, "node").select("node", "head.*")
         texts = keyed(docs).select(F.col("doc_id").cast("long").alias("d"), F.col("row_key").alias("r"), "text").join(
             wanted, F.col("d").eqNullSafe(F.col("doc_id")) & (F.col("r") == F.col("row_key"))
         )
-        sets = durable(shingle_sets(texts.select("node", "text"), k).dropDuplicates(["node"]))
+        return durable(shingle_sets(texts.select("node", "text"), k).dropDuplicates(["node"]))
+
+    def verified(asked: DataFrame) -> DataFrame:
+        """Those of the pairs (a, b) that whole shingle sets confirm."""
+        sets = sets_of(asked.select(F.col("a").alias("node")).unionByName(asked.select(F.col("b").alias("node"))).distinct())
         both = asked.join(sets.toDF("a", "of_a"), "a").join(sets.toDF("b", "of_b"), "b")
         common = F.size(F.array_intersect("of_a", "of_b"))
         return durable(both.where(common >= F.lit(bound) * (F.size("of_a") + F.size("of_b") - common) - 1e-9).select("a", "b"))
 
-    members, crowd, found = nodes.select("node", "fp", "sketch", F.explode(keys).alias("key")), None, None
+    members, crowd, found = nodes.select("node", "words", "size", F.explode(keys).alias("key")), None, None
     for _ in range(PASSES):
         sized = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
         met = durable(members.join(sized, "key"))
-        dense = F.col("n") > 2 * HUBS
-        crowd = met.where(dense) if crowd is None else crowd
-        salt = F.when(dense, F.pmod(F.xxhash64("node"), F.lit(HUBS)).cast("string")).otherwise(F.hex("node"))
-        hub = met.groupBy("key", salt.alias("salt")).agg(F.min(F.struct("node", "fp", "sketch")).alias("hub"))
-        pairs = durable(
-            met.join(hub.select("key", "hub.*").toDF("key", "hub", "hub_fp", "hub_sketch"), "key")
-            .where((dense | (F.col("node") < F.col("hub"))) & (F.col("node") != F.col("hub")) & near("hub_sketch"))
-            .select("key", dense.alias("dense"), *ends, "node")
+        light, dense = met.where(F.col("n") <= 2 * HUBS), met.where(F.col("n") > 2 * HUBS)
+        crowd = dense.drop("n") if crowd is None else crowd
+        dense = durable(dense.join(dense.groupBy("node").agg(F.sum("n").alias("score")), "node"))
+        hub = (
+            dense.groupBy("key", F.pmod(F.xxhash64("node"), F.lit(HUBS)).alias("salt")).agg(F.max(F.struct("score", "node", "words", "size")).alias("hub"))
+            .select("key", F.col("hub.score").alias("fame"), F.col("hub.node").alias("hub"), F.col("hub.words").alias("hub_words"), F.col("hub.size").alias("hub_size"))
+        )
+        rest = light.select("key", F.col("node").alias("hub"), F.col("words").alias("hub_words"), F.col("size").alias("hub_size"))
+        few = light.join(rest, "key").where((F.col("node") < F.col("hub")) & near).select(*ends)
+        # of its hubs a member tries one in a pass: sets are large
+        shared = tally(F.col("words"), F.col("hub_words"))
+        tried = (
+            dense.join(hub, "key").where((F.col("node") != F.col("hub")) & near)
+            .groupBy("node").agg(F.max(F.struct(shared >= F.lit(POSITIONS * bound), "fame", shared, "hub")).getField("hub").alias("hub")).select(*ends)
         )
-        link = verified(pairs.select("a", "b").distinct())
+        link = verified(durable(few.unionByName(tried).distinct()))
         found = link if found is None else found.unionByName(link)
-        tied = pairs.where("dense").join(link, ["a", "b"]).select("key", "node").unionByName(hub.select("key", F.col("hub.node").alias("node"))).distinct()
-        members = durable(met.where(dense).join(tied, ["key", "node"], "left_anti").select("node", "fp", "sketch", "key"))
-    linked = found.select(F.col("a").alias("node")).unionByName(found.select(F.col("b").alias("node"))).distinct()
-    alone = members.join(linked, "node", "left_anti")
-    best = (
-        alone.join(crowd.select("key", F.col("node").alias("hub"), F.col("fp").alias("hub_fp"), F.col("sketch").alias("hub_sketch")), "key")
-        .where((F.col("node") != F.col("hub")) & near("hub_sketch"))
-        .groupBy("node", F.pmod(F.xxhash64("hub"), F.lit(SALTS)).alias("salt"))
-        .agg(F.max(F.struct(tally(F.col("sketch"), F.col("hub_sketch")).alias("n"), F.col("hub"))).alias("best"))
-        .select("node", "best.hub").select(*ends).distinct()
-    )
-    return found.unionByName(verified(durable(best))).distinct()
+        linked = link.select(F.col("a").alias("node")).unionByName(link.select(F.col("b").alias("node"))).distinct()
+        members = durable(dense.join(linked, "node", "left_anti").select("node", "words", "size", "key"))
+    return found.unionByName(crossing_links(crowd, components(found), sets_of, bound)).distinct()
 
 
 def near_groups(docs: DataFrame, k: int = 5, bound: float = 0.8) -> tuple[DataFrame, DataFrame]:

@@ -235,6 +235,13 @@ def near_wanted(rows):
     return sorted({min(i for i in root if root[i] == r) for r in root.values()})
 
 
+def test_members_that_no_hub_resembles_meet(spark, monkeypatch):
+    """Chains in one long list: neighbours are near, the rest are not, so hubs can't hold the group together."""
+    monkeypatch.setattr(simhash, "BLOCK", 16)
+    rows = [(i, " ".join([*(f"s{j}" for j in range(200)), *(f"m{j}" for j in range(8 * i, 8 * i + 100))])) for i in range(90)]
+    assert near_kept(spark, rows) == near_wanted(rows)
+
+
 def test_a_repeated_phrase_does_not_hide_a_near_copy(spark):
     rows = []
     for n in range(6):
