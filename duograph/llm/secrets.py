@@ -1,6 +1,8 @@
 """Secret scans: fixed patterns, and a randomness battery under false-discovery control.
 
-The battery takes every run of 20 or more characters of the base-64 alphabets, infers its encoding, and asks two things.
+The battery takes every run of 20 or more characters of the base-64 alphabets, cuts it at inner equals signs into the
+longest pieces that each encoding's alphabet holds, and asks two things of every piece of 20 or more characters.  Pieces
+of digits only are left out: account, order and phone numbers pass every such test.
 
 * Is it uniform?  Chi-squared over the encoding's alphabet, Wald-Wolfowitz runs about the alphabet's middle, and lag-one
   serial correlation each give a probability under uniform draws; their Fisher combination must not be extreme.
@@ -38,14 +40,15 @@ HINTS = ("passw", "secret", "token", "apikey", "api_key")
 RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 FDR = 0.01
 EXTREME = 0.001
-#: Alphabets from the narrowest; a run belongs to the first that holds all of its characters.
+#: Alphabets from the narrowest; a piece belongs to the first that holds all of its characters.
 ALPHABETS = (
     ("decimal", "0123456789"), ("hex", "0123456789abcdef"), ("hex_upper", "0123456789ABCDEF"),
     ("base32", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"), ("base36", "0123456789abcdefghijklmnopqrstuvwxyz"),
+    ("base36_upper", "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"), ("base62", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"),
     ("base64", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"),
     ("base64url", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_"),
 )
-_PLACES = [(n, {c: i for i, c in enumerate(a)}) for n, a in ALPHABETS]
+_PLACES = [(n, {c: i for i, c in enumerate(a)}, re.compile(f"[{re.escape(a)}]{{20,}}")) for n, a in ALPHABETS]
 #: Bins of -log10 of the bound, and strata of length by powers of two from 16 on.
 BINS, STRATA = 40, 8
 
@@ -123,17 +126,22 @@ def candidates(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, i
         run = m[0]
         for x in HEX.finditer(run):
             hexes.append((s + x.start(), s + x.end(), 2))
-        bare = run.rstrip("=")
-        places = next(((n, p) for n, p in _PLACES if all(c in p for c in bare)), None)
-        if places is None or places[0] == "decimal" or len(bare) < 20:
-            continue
-        name, place = places
-        if letters is None:
-            letters = Counter(text)
-            total = len(text)
-        seen = min(float(BINS), max(0.0, surprise(bare, len(place), letters, total)))
-        fine = battery([place[c] for c in bare], len(place)) >= EXTREME
-        runs.append((s, e, min(STRATA - 1, len(bare).bit_length() - 5), int(seen) if fine else 0))
+        bare, had = len(run.rstrip("=")), set()
+        for name, place, piece in _PLACES:
+            for x in piece.finditer(run):
+                if x.span() in had:
+                    continue
+                had.add(x.span())
+                if name == "decimal":
+                    continue
+                if letters is None:
+                    letters = Counter(text)
+                    total = len(text)
+                seen = min(float(BINS), max(0.0, surprise(x[0], len(place), letters, total)))
+                fine = battery([place[c] for c in x[0]], len(place)) >= EXTREME
+                # padding belongs to the last piece
+                end = e if x.end() == bare else s + x.end()
+                runs.append((s + x.start(), end, min(STRATA - 1, len(x[0]).bit_length() - 5), int(seen) if fine else 0))
     return hexes, runs
 
 
@@ -180,13 +188,14 @@ def thresholds(found: DataFrame, level: float = FDR) -> list[int]:
 
 
 def spans(base: Column, runs: Column, least: list[int]) -> Column:
-    """Base spans, and the discoveries that overlap none of them, by start, then kind."""
+    """Base spans, and the discoveries that overlap none of them and lie in no longer discovery, by start, then kind."""
     bar = F.array(*[F.lit(x) for x in least])
     fresh = F.filter(
         runs,
         lambda r: (r["bin"] >= F.element_at(bar, r["stratum"] + 1)) & ~F.exists(base, lambda x: (x["s"] < r["e"]) & (r["s"] < x["e"])),
     )
-    more = F.transform(fresh, lambda r: F.struct(r["s"].alias("s"), r["e"].alias("e"), F.lit(3).alias("k")))
+    whole = F.filter(fresh, lambda r: ~F.exists(fresh, lambda x: (x["s"] <= r["s"]) & (r["e"] <= x["e"]) & (x["e"] - x["s"] > r["e"] - r["s"])))
+    more = F.transform(whole, lambda r: F.struct(r["s"].alias("s"), r["e"].alias("e"), F.lit(3).alias("k")))
     return F.transform(
         F.array_sort(F.transform(F.concat(base, more), lambda x: F.struct(x["s"].alias("s"), x["k"].alias("k"), x["e"].alias("e")))),
         lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["k"].alias("k")),

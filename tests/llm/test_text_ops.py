@@ -98,6 +98,24 @@ def test_random_runs_are_found_and_words_are_not(spark):
     assert all(i % 3 == 0 for i in hits) and len(hits) >= 18
 
 
+def test_random_runs_behind_a_name_or_in_mixed_alphabets_are_found(spark):
+    import random
+    import string
+
+    rng = random.Random(5)
+    draw = lambda letters, n: "".join(rng.choice(letters) for _ in range(n))
+    words = "thing ration other under where nation heron lantern statement".split()
+    wide, upper = string.ascii_letters + string.digits, string.ascii_uppercase + string.digits
+    form = ("aws_key={}", "sig={}&x=1", "path/to-the_file/{}", "id {} here", "plain {}")
+    rows, hidden = [], {}
+    for i in range(100):
+        hidden[i] = draw(upper if i % 5 == 3 else wide, 40)
+        rows.append((i, " ".join(rng.choice(words) for _ in range(80)) + " " + form[i % 5].format(hidden[i]) + " end"))
+    clean = {r["doc_id"]: r["text"] for r in secrets.redact(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for kind in range(5):
+        assert sum(hidden[i] not in clean[i] for i in range(kind, 100, 5)) >= 18
+
+
 def plain_fp(text, k=3):
     w = (text or "").encode().lower().split()
     sh = [b" ".join(w[i : i + k]) for i in range(max(1, len(w) - k + 1))] if w else []
