@@ -5,7 +5,7 @@ an occurrence vector: how often each page has it.  Tokens with equal vectors for
 summed up as linear hashes over page keys, so a class is found by grouped sums, whatever the number of pages.  A class
 is valid if its tokens come in one order on every page (the orders' hashes agree).  Classes nest by their tokens' paths,
 and the template's regions are the places between their tokens.  The region for a host is that of a main-content element
-of a valid class occurring once, if there is one, else the innermost valid region that holds most of the host's text.
+of a valid class occurring once, if there is one, else the innermost valid region that holds all text that varies by page.
 What remains inside the region, outside elements that are no article text, is extracted per page in blocks.
 
 Null html and empty pages give an empty text; a null URL makes a host of its own; repeated rows are extracted row by
@@ -20,6 +20,7 @@ from collections.abc import Iterator
 from html import unescape
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -47,7 +48,6 @@ HINT = re.compile(
 PIECE = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 MARK = re.compile(r"\b(class|id|role|hidden)\s*=?\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]*))", re.I)
 WHITE = re.compile(r"\s+")
-SHARE = 0.5
 #: Hosts up to which the regions (some 100 bytes each) are sent to all executors.
 BROADCAST_HOSTS = 200_000
 
@@ -135,10 +135,12 @@ def blocks(html: str):
         yield stack[-1].path, stack[-1].skip, text, "", heading
 
 
-def tokens(html: str) -> list[tuple[str, int, int, int, bool]]:
-    """(path, times, characters inside, place of the first, main element) of a page's open containers that are no skipped ones."""
+def tokens(html: str) -> list[tuple[str, int, int, int, bool, int, int]]:
+    """(path, times, characters inside, place of the first, main element, characters of its own, their digest) of a page's
+    open containers that are no skipped ones; path is empty for text outside all of them."""
     times: dict[str, int] = {}
     inside: dict[str, int] = {}
+    own: dict[str, list[str]] = {}
     for path, skip, text, opened, _ in blocks(html):
         if skip:
             continue
@@ -146,12 +148,19 @@ def tokens(html: str) -> list[tuple[str, int, int, int, bool]]:
             times[opened] = times.get(opened, 0) + 1
             inside.setdefault(opened, 0)
         else:
+            own.setdefault(path, []).append(text)
             parts = path.split(">")
             for k in range(2, len(parts) + 1):
                 p = ">".join(parts[:k])
                 if p in inside:
                     inside[p] += len(text)
-    return [(p, times[p], inside[p], place, p.rsplit(">", 1)[-1].split(".")[0] in MAIN) for place, p in enumerate(times)]
+    if "" in own:
+        times[""], inside[""] = 1, sum(len(t) for x in own.values() for t in x)
+    digest = lambda p: xxhash.xxh3_64_intdigest("\n".join(own.get(p, ())).encode("utf-8", "surrogatepass")) >> 1
+    return [
+        (p, times[p], inside[p], place, p.rsplit(">", 1)[-1].split(".")[0] in MAIN, sum(map(len, own.get(p, ()))), digest(p))
+        for place, p in enumerate(times)
+    ]
 
 
 def extract(html: str, region: str) -> str:
@@ -168,8 +177,8 @@ def extract(html: str, region: str) -> str:
 def own_region(html: str) -> str:
     """The region by a single page's tokens."""
     have = tokens(html)
-    total = max((c for _, _, c, _, _ in have), default=0)
-    good = [(is_main, -p.count(">") if is_main else p.count(">"), c, p) for p, n, c, _, is_main in have if n == 1 and (is_main and c or total and c >= SHARE * total)]
+    total = sum(o for *_, o, _ in have)
+    good = [(is_main, -p.count(">") if is_main else p.count(">"), c, p) for p, n, c, _, is_main, _, _ in have if n == 1 and (is_main and c or total and c == total)]
     return max(good)[3] if good else ""
 
 
@@ -178,7 +187,7 @@ def host_of() -> Column:
 
 
 def page_tokens(pages: DataFrame) -> DataFrame:
-    """host, page key, path, times, chars, place, main: one row for each page and distinct token."""
+    """host, page key, path, times, chars, place, main, own, digest: one row for each page and distinct token."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -186,20 +195,21 @@ def page_tokens(pages: DataFrame) -> DataFrame:
                 part = b.slice(i, 256)
                 rows = [(h, k, *t) for h, k, x in zip(*(part.column(c).to_pylist() for c in range(3))) for t in tokens(x)]
                 if rows:
-                    kinds = [pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.bool_()]
-                    yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], ["host", "page", "path", "times", "chars", "place", "main"])
+                    kinds = [pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()]
+                    yield pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], ["host", "page", "path", "times", "chars", "place", "main", "own", "digest"])
 
     keyed = pages.select(host_of().alias("host"), F.xxhash64("page_id", "url").alias("page"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    return keyed.mapInArrow(run, "host string, page long, path string, times long, chars long, place long, main boolean")
+    return keyed.mapInArrow(run, "host string, page long, path string, times long, chars long, place long, main boolean, own long, digest long")
 
 
 def classes(found: DataFrame) -> DataFrame:
     """Every token with its class: host, path, vector (hash of the occurrence vector), pages, most (largest entry),
-    chars, main, valid."""
+    chars, main, own, low, high (digests of its own text), valid."""
     vector = F.sum((F.col("page") % F.lit(1 << 40)) * F.col("times")).alias("vector")
     by_token = durable(
         found.groupBy("host", "path").agg(
-            vector, F.count("*").alias("pages"), F.max("times").alias("most"), F.sum("chars").alias("chars"), F.max("main").alias("main")
+            vector, F.count("*").alias("pages"), F.max("times").alias("most"), F.sum("chars").alias("chars"), F.max("main").alias("main"), F.sum("own").alias("own"),
+            F.min("digest").alias("low"), F.max("digest").alias("high"),
         )
     )
     # a class has one order if its tokens' sequence is the same on every page
@@ -212,11 +222,21 @@ def classes(found: DataFrame) -> DataFrame:
 
 def regions(pages: DataFrame) -> DataFrame:
     """host, region: the template's region with the main text."""
-    found = durable(classes(durable(page_tokens(pages))))
-    whole = found.groupBy("host").agg(F.max("chars").alias("total"), F.max("pages").alias("n"))
+    found = classes(durable(page_tokens(pages)))
+    # text varies by page if its place has several, or if one place of one page alone has it
+    lone = found.where("pages = 1 and own > 0").groupBy("host", "low").agg(F.max("path").alias("path"), F.count("*").alias("places"))
+    found = found.join(lone.where("places = 1").select("host", "path", F.lit(True).alias("lone")), ["host", "path"], "left")
+    found = durable(found.withColumn("varied", F.when((F.col("low") < F.col("high")) | F.col("lone"), F.col("own")).otherwise(0)))
+    whole = found.groupBy("host").agg(F.sum("own").alias("all_own"), F.sum("varied").alias("all_varied"), F.max("pages").alias("n"))
+    around = F.transform(F.sequence(F.lit(1), F.size(F.split("path", ">"))), lambda k: F.array_join(F.slice(F.split("path", ">"), 1, k), ">"))
+    held = found.where("own > 0").select("host", F.explode(around).alias("path"), "own", "varied").groupBy("host", "path").agg(
+        F.sum("own").alias("held_own"), F.sum("varied").alias("held_varied")
+    )
+    # where all pages are alike, nothing tells the article from the frame, and all text counts
+    holds_all = F.when(F.col("all_varied") > 0, F.col("held_varied") == F.col("all_varied")).otherwise(F.col("held_own") == F.col("all_own"))
     depth = F.size(F.split("path", ">"))
-    fit = found.join(whole, "host").where((F.col("most") == 1) & (2 * F.col("pages") >= F.col("n"))).where(
-        F.when(F.col("main"), F.col("chars") > 0).otherwise(F.col("valid") & (F.col("chars") >= SHARE * F.col("total")))
+    fit = found.join(whole, "host").join(held, ["host", "path"]).where((F.col("most") == 1) & (2 * F.col("pages") >= F.col("n"))).where(
+        F.when(F.col("main"), F.col("chars") > 0).otherwise(F.col("valid") & holds_all)
     )
     rank = F.struct("main", "valid", F.when(F.col("main"), -depth).otherwise(depth), "chars", "path")
     return fit.groupBy("host").agg(F.max_by("path", rank).alias("region"))

@@ -130,6 +130,15 @@ def test_region_without_main_element(spark):
     assert all(r["text"].startswith("text") and "short" not in r["text"] for r in template.main_text(d).collect())
 
 
+def test_region_holds_all_sibling_containers_that_vary(spark):
+    page = "<html><body><div class='top'>same</div><div class='content'><div class='lead'>{0}</div><div class='body'>{1}</div></div><div class='end'>same too</div></body></html>"
+    d = spark.createDataFrame([(i, f"http://h{max(i - 4, 0)}/{i}", page.format(f"lead {i} " * 8, f"rest {i} " * 12)) for i in range(6)], "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in template.main_text(d).collect()}
+    assert all(f"lead {i}" in got[i] and f"rest {i}" in got[i] for i in range(6)) and all("same" not in got[i] for i in range(4))
+    alone = template.extract(page.format("lead " * 8, "rest " * 12), None)
+    assert "lead" in alone and "rest" in alone
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as P
     from duograph.llm import mixing, quality, secrets, simhash
