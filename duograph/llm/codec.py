@@ -1,14 +1,16 @@
 """Context-mixing range coder for token ids.
 
 A group of ids is cut into blocks that are coded from a reset state and carry a checksum each; the group's header lists
-the ids that occur and, to a power of two, how often.  Every id is predicted by three orders.  Order 2 and order 1 remember, for their context, the id that
-followed last and how often in a row it was right; order 0 counts.  The predictions are mixed into one distribution: the
-order-2 candidate gets the mass that its confidence has earned in this block, the order-1 candidate its earned part of
-the rest, and order 0 the remainder; the mixed interval drives a carry-less range coder with 64-bit state and 16-bit
-output.  All arithmetic is on integers, so any machine decodes the same.
+the ids that occur, from the most frequent, and, to a power of two, how often.  Every id is predicted by three orders.
+Order 2 and order 1 remember, for their context, the id that followed last and how often in a row it was right.  Order 0
+deals the ids into classes of like mass by their rank, counts the block's classes, and knows the shares within a class
+from the header.  The predictions are mixed into one distribution: the order-2 candidate gets the mass that its
+confidence has earned in this block, the order-1 candidate its earned part of the rest, and order 0 the remainder.  The
+mixed interval drives a range coder with 64-bit state and 32-bit output; an id of order 0 takes a second
+interval, inside its class.  All arithmetic is on integers, so any machine decodes the same.
 
 Blocks are independent, which is also what makes the coder fast in numpy: a group's blocks advance in step, one id of
-each block at a time.
+each block at a time, and what a block keeps is small enough for the caches.
 """
 
 from __future__ import annotations
@@ -18,150 +20,214 @@ import zlib
 
 import numpy as np
 
-BLOCK = 4096
-GROUP = 1024
+BLOCK = 2048
+GROUP = 2048
 #: Format marks; a reader refuses anything else.
-MAGIC = b"TKC1"
+MAGIC = b"TKC2"
 _HEAD = struct.Struct("<4sIIII")
 _U64 = np.uint64
-_TOP, _LOW32, _S16, _S48 = _U64(1 << 48), _U64((1 << 32) - 1), _U64(16), _U64(48)
-HASHED = 4096
+_LOW32, _S32 = _U64((1 << 32) - 1), _U64(32)
 CONF = 8
-REFRESH = 1024
-#: Bits of order 0's total, of the mixture's, and of both.
-TOTAL0, TOTAL, BOTH = 15, 16, 31
+#: Slots for contexts of either order, as a power of two.
+SLOTS = 11
+#: Steps between updates of the classes' intervals.
+REFRESH = 32
+CLASSES = 32
+#: Bits of the classes' total, of the mixture's, of both, and of the shares within classes.
+TOTAL0, TOTAL, BOTH, SHARES = 12, 15, 27, 17
+WHOLE, _BOTH = 1 << TOTAL, _U64(BOTH)
+#: Ids a group may have; a group with more is halved.
+MOST_IDS = 1 << (SHARES - 1)
 #: What an earned mass moves to after a hit and after a miss.
-HIT, MISS = 61440, 64
-#: Weight of the group's counts in order 0, where an id seen in the block weighs 24.
-PRIOR = 30_000
+HIT, MISS = 30720, 32
+#: Weight of an id in its class's count, and of the group's counts in it.
+SEEN, PRIOR = 24, 2048
+#: What is added to a slot, by its confidence and whether it was right; a wrong candidate of confidence 0 or 1 goes.
+STEP = np.array([-(1 << 31) + 8, 1, -(1 << 31) + 8, 1, -1, 1, -2, 1, -2, 1, -3, 1, -3, 1, -4, 0], np.int32)
+
+
+class _Order0:
+    """What the header says: shares of the ids, and their classes."""
+
+    def __init__(self, levels: np.ndarray):
+        weight = np.left_shift(np.int64(1), levels.astype(np.int64))
+        mass = np.concatenate(([0], np.cumsum(weight)))
+        scaled = mass * ((1 << SHARES) - len(levels)) // mass[-1] + np.arange(len(levels) + 1)
+        _, self.kind = np.unique(scaled[:-1] * CLASSES >> SHARES, return_inverse=True)
+        first = np.flatnonzero(np.diff(self.kind, prepend=-1))
+        self.low, self.classes = scaled[first], len(first)
+        self.size = np.diff(scaled[np.append(first, len(levels))]).astype(_U64)
+        # of every id its place inside its class, and its width; of every place its id
+        self.inside, self.width = (scaled[:-1] - self.low[self.kind]).astype(_U64), np.diff(scaled).astype(_U64)
+        self.at = np.repeat(np.arange(len(levels), dtype=np.int32), np.diff(scaled))
+        share = np.add.reduceat(weight, first)
+        self.prior = 1 + share * PRIOR // share.sum()
 
 
 class _Model:
     """State of all blocks of a group.  Tables are flat, one stretch for each block; a slot is candidate << 3 | confidence."""
 
-    def __init__(self, rows: int, levels: np.ndarray):
-        self.n, self.v = rows, len(levels)
-        symbols = self.v
+    def __init__(self, rows: int, zero: _Order0):
+        self.n, self.zero = rows, zero
         at = np.arange(rows, dtype=np.int64)
-        self.one, self.one_at = np.zeros(rows * (symbols + 1), np.int32), at * (symbols + 1)
-        self.two, self.two_at = np.zeros(rows * HASHED, np.int32), at * HASHED
+        self.one, self.two, self.slot_at = np.zeros(rows << SLOTS, np.int32), np.zeros(rows << SLOTS, np.int32), at << SLOTS
         # earned masses by confidence and, for order 2, by whether order 1 agrees
-        self.earn2, self.earn2_at = np.tile(np.repeat(np.linspace(2000, 50000, CONF).astype(np.int64), 2), rows), at * 2 * CONF
-        self.earn1, self.earn1_at = np.tile(np.linspace(1500, 40000, CONF).astype(np.int64), rows), at * CONF
-        # order 0 starts from the group's counts, known to a power of two
-        share = np.left_shift(1, levels.astype(np.int64))
-        prior = 1 + share * PRIOR // share.sum()
-        self.counts, self.counts_at = np.tile(prior.astype(np.int32), rows), at * symbols
-        self.cum, self.cum_at = np.zeros(rows * (symbols + 1), np.int32), at * (symbols + 1)
-        self.prev = np.full(rows, symbols, np.int64)
-        self.prev2 = np.full(rows, symbols, np.int64)
+        self.earn2, self.earn2_at = np.tile(np.repeat(np.linspace(1000, 25000, CONF).astype(np.int32), 2), rows), at * 2 * CONF
+        self.earn1, self.earn1_at = np.tile(np.linspace(750, 20000, CONF).astype(np.int32), rows), at * CONF
+        # one row for each class, one column for each block
+        self.counts = np.repeat(zero.prior.astype(np.int32), rows)
+        self.cum = np.zeros((zero.classes + 1) * rows, np.int16)
+        ids = np.arange(len(zero.width) + 1, dtype=np.int64)
+        self.hash = (ids * 2654435761 & 0xFFFFFFFF) >> (32 - SLOTS)
+        self.now = np.full(rows, self.hash[-1])
+        self.before = self.now
         self.refresh()
 
     def refresh(self) -> None:
-        """Order-0 intervals, scaled to a fixed total; at least one for each symbol."""
-        counts, cum = self.counts.reshape(self.n, -1), self.cum.reshape(self.n, -1)
-        spare, least = (1 << TOTAL0) - self.v, np.arange(1, self.v + 1)
-        for i in range(0, self.n, 64):
-            c = np.cumsum(counts[i : i + 64], axis=1, dtype=np.int64)
-            cum[i : i + 64, 1:] = c * spare // c[:, -1:] + least
+        """The classes' intervals, scaled to a fixed total; at least one for each."""
+        c = np.cumsum(self.counts.reshape(-1, self.n), axis=0, dtype=np.int32)
+        self.cum.reshape(-1, self.n)[1:] = c * np.int32((1 << TOTAL0) - self.zero.classes) // c[-1] + np.arange(1, self.zero.classes + 1, dtype=np.int32)[:, None]
 
     def predict(self) -> None:
-        self.i2 = self.two_at + ((self.prev * 2654435761 + self.prev2 * 40503 & 0xFFFFFFFF) >> 20)
-        self.i1 = self.one_at + self.prev
-        two, one = self.two.take(self.i2), self.one.take(self.i1)
-        self.c2, self.f2, self.c1, self.f1 = two >> 3, two & 7, one >> 3, one & 7
+        self.i1 = self.slot_at + self.now
+        self.i2 = self.slot_at + (self.now * 5 + self.before * 3 + 1 & (1 << SLOTS) - 1)
+        self.t2, self.t1 = self.two.take(self.i2), self.one.take(self.i1)
+        self.c2, self.f2, self.c1, self.f1 = self.t2 >> 3, self.t2 & 7, self.t1 >> 3, self.t1 & 7
         self.k2 = self.earn2_at + (self.f2 * 2 + (self.c1 == self.c2))
         self.k1 = self.earn1_at + self.f1
         self.m2, self.e1 = self.earn2.take(self.k2), self.earn1.take(self.k1)
-        self.m1 = (65536 - self.m2) * self.e1 >> 16
+        self.m1 = (WHOLE - self.m2) * self.e1 >> TOTAL
+
+    def candidates(self, hit2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Intervals of the rows that order 2 (1 in hit2) or order 1 foretells."""
+        return (self.m2 & hit2 - 1) << TOTAL0, (self.m1 ^ (self.m1 ^ self.m2) & -hit2) << TOTAL0
 
-    def learn(self, s: np.ndarray, hit2: np.ndarray, hit1: np.ndarray) -> None:
-        self.earn2[self.k2] = self.m2 + (np.where(hit2, HIT, MISS) - self.m2 >> 5)
-        self.earn1[self.k1] = np.where(hit2, self.e1, self.e1 + (np.where(hit1, HIT, MISS) - self.e1 >> 5))
-        for table, i, c, f, hit in ((self.two, self.i2, self.c2, self.f2, hit2), (self.one, self.i1, self.c1, self.f1, hit1)):
-            table[i] = np.where(hit | (f > 1), c, s) << 3 | np.where(hit, np.minimum(f + 1, CONF - 1), f >> 1)
-        self.counts[self.counts_at + s] += 24
-        self.prev2, self.prev = self.prev, s
+    def learn(self, s: np.ndarray, hit2: np.ndarray, hit1: np.ndarray, spot: np.ndarray) -> None:
+        """``hit2`` and ``hit1`` are 1 where a candidate was right; ``spot`` are the places in ``counts`` of order 0's ids."""
+        self.earn2[self.k2] = self.m2 + (hit2 * (HIT - MISS) + (MISS - self.m2) >> 5)
+        self.earn1[self.k1] = self.e1 + ((hit1 * (HIT - MISS) + (MISS - self.e1) >> 5) & hit2 - 1)
+        own = s << 3
+        for table, i, t, f, hit in ((self.two, self.i2, self.t2, self.f2, hit2), (self.one, self.i1, self.t1, self.f1, hit1)):
+            moved = t + STEP.take(f * 2 + hit)
+            gone = moved >> 31
+            table[i] = moved & ~gone | own & gone
+        self.counts[spot] = self.counts.take(spot) + SEEN
+        self.before, self.now = self.now, self.hash.take(s)
 
 
 class _Coder:
-    def __init__(self, rows: int):
-        self.low = np.zeros(rows, _U64)
-        self.range = np.full(rows, (1 << 64) - 1, _U64)
-        self.pos = np.zeros(rows, np.int64)
-
-    def narrow(self, start: np.ndarray, freq: np.ndarray) -> np.ndarray:
-        """Takes the interval; returns the rows whose leading word is settled."""
-        r = self.range >> _U64(BOTH)
-        self.low += r * start.astype(_U64)
-        self.range = r * freq.astype(_U64)
-        same = (self.low ^ (self.low + self.range)) < _TOP
-        return self._short(np.flatnonzero(same | (self.range <= _LOW32)))
-
-    def _short(self, who: np.ndarray) -> np.ndarray:
-        """A small range across a carry is cut down to the carry, so the leading word settles."""
-        low, rng = self.low[who], self.range[who]
-        cut = ((low ^ (low + rng)) >= _TOP) & (rng <= _LOW32)
-        if cut.any():
-            self.range[who[cut]] = (~low[cut] + _U64(1)) & _LOW32
-        return who
-
-    def shift(self, who: np.ndarray) -> np.ndarray:
-        """Drops the leading word; returns the rows with another one settled."""
-        low, rng = self.low[who] << _S16, self.range[who] << _S16
+    """Low ends, ranges and places in the flat words of all blocks; a reader keeps its code less the low end in ``low``.
+
+    A range stays above 2**32 between steps, so a step shifts one word at most."""
+
+    def __init__(self, rows: int, stride: int, words: np.ndarray):
+        self.words = words
+        self.low, self.range = np.zeros(rows, _U64), np.full(rows, (1 << 64) - 1, _U64)
+        self.pos = np.arange(rows, dtype=np.int64) * stride
+
+    def put(self, r: np.ndarray, start: np.ndarray, freq: np.ndarray, who: np.ndarray | None = None) -> None:
+        """Takes the interval in units of ``r`` for some or all rows; a carry runs back over the words that are full."""
+        old = self.low if who is None else self.low.take(who)
+        low, rng = old + r * start, r * freq
+        over = low < old
+        if over.any():
+            for row in (np.flatnonzero(over) if who is None else who[over]).tolist():
+                at = self.pos[row] - 1
+                while self.words[at] == 0xFFFFFFFF:
+                    self.words[at] = 0
+                    at -= 1
+                self.words[at] += np.uint32(1)
+        small = self._keep(low, rng, who)
+        if len(small):
+            at, low = self.pos.take(small), self.low.take(small)
+            self.words[at] = low >> _S32
+            self._shift(small, at, low << _S32)
+
+    def get(self, r: np.ndarray, start: np.ndarray, freq: np.ndarray, who: np.ndarray | None = None) -> None:
+        old = self.low if who is None else self.low.take(who)
+        small = self._keep(old - r * start, r * freq, who)
+        if len(small):
+            at = self.pos.take(small)
+            # a damaged block may ask for more than there is; its checksum tells
+            self._shift(small, at, self.low.take(small) << _S32 | self.words.take(at, mode="clip"))
+
+    def _keep(self, low: np.ndarray, rng: np.ndarray, who: np.ndarray | None) -> np.ndarray:
+        """Stores both; the rows with a small range."""
+        if who is None:
+            self.low, self.range = low, rng
+            return np.flatnonzero(rng <= _LOW32)
         self.low[who], self.range[who] = low, rng
-        self.pos[who] += 1
-        return self._short(who[((low ^ (low + rng)) < _TOP) | (rng <= _LOW32)])
+        return who[rng <= _LOW32]
+
+    def _shift(self, who: np.ndarray, at: np.ndarray, low: np.ndarray) -> None:
+        self.low[who], self.range[who], self.pos[who] = low, self.range.take(who) << _S32, at + 1
 
 
 def encode_group(ids: np.ndarray) -> bytes:
     """Bytes of up to GROUP * BLOCK ids (unsigned 32-bit)."""
     if not len(ids):
         return _HEAD.pack(MAGIC, 0, 0, 0, BLOCK)
-    alphabet, sym, times = np.unique(ids, return_inverse=True, return_counts=True)
-    sym = sym.reshape(-1).astype(np.int64)
+    alphabet, sym, times = np.unique(ids, return_inverse=True, return_counts=True) if ids.max() >= 1 << 22 else _counted(ids)
     rows = -(-len(ids) // BLOCK)
+    if len(alphabet) > MOST_IDS:  # a single block has fewer
+        half = rows // 2 * BLOCK
+        return encode_group(ids[:half]) + encode_group(ids[half:])
+    levels = np.frexp(times.astype(np.float64))[1] - 1
+    order = np.argsort(-levels, kind="stable")
+    alphabet, levels = alphabet[order], levels[order].astype(np.uint8)
+    rank = np.empty(len(order), np.int32)
+    rank[order] = np.arange(len(order), dtype=np.int32)
     sizes = np.full(rows, BLOCK)
     sizes[-1] = len(ids) - BLOCK * (rows - 1)
-    if len(alphabet) >= 1 << (TOTAL0 - 1):  # too many symbols for order 0's total: half the group at a time
-        half = (rows // 2 or 1) * BLOCK
-        if rows > 1:
-            return encode_group(ids[:half]) + encode_group(ids[half:])
-    grid = np.zeros((rows, BLOCK), np.int64)
-    grid.reshape(-1)[: len(sym)] = sym
-    words = np.zeros((rows, 2 * BLOCK + 16), np.uint16)
-    levels = np.frombuffer(bytes(int(x).bit_length() - 1 for x in times), np.uint8)
-    m, c = _Model(rows, levels), _Coder(rows)
-    every = np.arange(rows)
+    grid = np.zeros((BLOCK, rows), np.int32)
+    full = len(ids) // BLOCK
+    grid[:, :full] = rank[sym[: full * BLOCK]].reshape(full, BLOCK).T
+    if full < rows:
+        grid[: sizes[-1], -1] = rank[sym[full * BLOCK :]]
+    stride = 2 * BLOCK + 4  # an id takes up to 44 bits
+    words = np.zeros(rows * stride, np.uint32)
+    zero = _Order0(levels)
+    m, c = _Model(rows, zero), _Coder(rows, stride, words)
+
     for t in range(int(sizes.max())):
         if t and t % REFRESH == 0:
             m.refresh()
-        s = grid[:, t]
+        s = grid[t]
         m.predict()
-        hit2, hit1 = s == m.c2, s == m.c1
-        first = m.m2 + m.m1
-        rest = 65536 - first
-        at = m.cum_at + s
-        lo = m.cum.take(at).astype(np.int64)
-        start = np.where(hit2, 0, np.where(hit1, m.m2 << TOTAL0, (first << TOTAL0) + lo * rest))
-        freq = np.where(hit2, m.m2 << TOTAL0, np.where(hit1, m.m1 << TOTAL0, (m.cum.take(at + 1) - lo) * rest))
-        who = c.narrow(start, freq)
-        while len(who):
-            words[who, c.pos[who]] = (c.low[who] >> _S48).astype(np.uint16)
-            who = c.shift(who)
-        m.learn(s, hit2, hit1)
-    for _ in range(4):
-        words[every, c.pos] = (c.low >> _S48).astype(np.uint16)
-        c.low <<= _S16
+        hit2, hit1 = (s == m.c2).view(np.int8).astype(np.int32), (s == m.c1).view(np.int8).astype(np.int32)
+        missed = np.flatnonzero((hit2 | hit1) == 0)
+        own = s.take(missed)
+        kind = zero.kind.take(own)
+        spot = kind * rows + missed
+        start, freq = m.candidates(hit2)
+        first = (m.m2 + m.m1).take(missed)
+        lo = m.cum.take(spot).astype(np.int32)
+        start[missed] = (first << TOTAL0) + lo * (WHOLE - first)
+        freq[missed] = (m.cum.take(spot + rows) - lo) * (WHOLE - first)
+        c.put(c.range >> _BOTH, start.astype(_U64), freq.astype(_U64))
+        c.put(c.range.take(missed) // zero.size.take(kind), zero.inside.take(own), zero.width.take(own), missed)
+        m.learn(s, hit2, hit1, spot)
+    for _ in range(2):
+        words[c.pos] = c.low >> _S32
+        c.low <<= _S32
         c.pos += 1
     out = [_HEAD.pack(MAGIC, len(ids), rows, len(alphabet), BLOCK), alphabet.astype("<u4").tobytes(), levels.tobytes()]
     raw = ids.astype("<u4")
     for r in range(rows):
-        body = words[r, : c.pos[r]].astype("<u2").tobytes()
+        body = words[r * stride : c.pos[r]].astype("<u4").tobytes()
         out.append(struct.pack("<II", len(body), zlib.crc32(raw[r * BLOCK : r * BLOCK + sizes[r]].tobytes())) + body)
     return b"".join(out)
 
 
+def _counted(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct ids, every id's place among them, and their counts, by counting."""
+    times = np.bincount(ids)
+    alphabet = np.flatnonzero(times)
+    place = np.zeros(len(times), np.int64)
+    place[alphabet] = np.arange(len(alphabet))
+    return alphabet, place[ids], times[alphabet]
+
+
 def decode_groups(data: bytes) -> np.ndarray:
     """All ids of one or more groups; raises ValueError where a block's checksum doesn't hold."""
     out, at = [], 0
@@ -182,47 +248,52 @@ def _decode_group(data: bytes, at: int) -> tuple[np.ndarray, int]:
     bodies, sums = [], []
     for _ in range(rows):
         size, crc = struct.unpack_from("<II", data, at)
-        bodies.append(np.frombuffer(data, "<u2", size // 2, at + 8))
+        bodies.append(np.frombuffer(data, "<u4", size // 4, at + 8))
         sums.append(crc)
         at += 8 + size
     if not rows:
         return np.empty(0, np.uint32), at
-    words = np.zeros((rows, max(map(len, bodies)) + 8), np.uint16)
+    stride = max(map(len, bodies)) + 2
+    words = np.zeros(rows * stride, np.uint32)
     for r, b in enumerate(bodies):
-        words[r, : len(b)] = b
-    m, c = _Model(rows, levels), _Coder(rows)
-    code = np.zeros(rows, _U64)
-    for i in range(4):
-        code = code << _S16 | words[:, i].astype(_U64)
-    grid = np.zeros((rows, block), np.int64)
-    last = words.shape[1] - 1
+        words[r * stride : r * stride + len(b)] = b
+    zero = _Order0(levels)
+    m, c = _Model(rows, zero), _Coder(rows, stride, words)
+    c.low = words[c.pos].astype(_U64) << _S32 | words[c.pos + 1]
+    c.pos += 2
+    grid = np.zeros((block, rows), np.int32)
+    x = np.zeros(rows, np.int16)
+    inner = m.cum.reshape(-1, rows)[1:-1]
+
     for t in range(min(n, block)):
         if t and t % REFRESH == 0:
             m.refresh()
         m.predict()
         first = m.m2 + m.m1
-        rest = 65536 - first
-        v = ((code - c.low) // (c.range >> _U64(BOTH))).astype(np.int64)
-        hit2 = v < m.m2 << TOTAL0
-        own1 = ~hit2 & (v < first << TOTAL0)
-        x = np.maximum(v - (first << TOTAL0), 0) // rest
-        lo, hi = np.zeros(rows, np.int64), np.full(rows, m.v, np.int64)
-        for _ in range(m.v.bit_length()):
-            mid = lo + hi >> 1
-            up = m.cum.take(m.cum_at + mid) <= x
-            lo, hi = np.where(up, mid, lo), np.where(up, hi, mid)
-        s = np.where(hit2, m.c2, np.where(own1, m.c1, lo)).astype(np.int64)
-        spot = m.cum_at + s
-        low = m.cum.take(spot).astype(np.int64)
-        start = np.where(hit2, 0, np.where(own1, m.m2 << TOTAL0, (first << TOTAL0) + low * rest))
-        freq = np.where(hit2, m.m2 << TOTAL0, np.where(own1, m.m1 << TOTAL0, (m.cum.take(spot + 1) - low) * rest))
-        who = c.narrow(start, freq)
-        while len(who):
-            code[who] = code[who] << _S16 | words[who, np.minimum(c.pos[who] + 4, last)].astype(_U64)
-            who = c.shift(who)
-        grid[:, t] = s
-        m.learn(s, hit2, s == m.c1)
-    flat = alphabet[np.minimum(grid.reshape(-1)[: n], symbols - 1)]
+        r = c.range >> _BOTH
+        v = (c.low // r).astype(np.int32)
+        hit2 = (v < m.m2 << TOTAL0).view(np.int8).astype(np.int32)
+        missed = np.flatnonzero(v >= first << TOTAL0)
+        start, freq = m.candidates(hit2)
+        first = first.take(missed)
+        rest, base = WHOLE - first, first << TOTAL0
+        x[missed] = (v.take(missed) - base) // rest
+        kind = np.add.reduce((inner <= x).view(np.int8), axis=0, dtype=np.int8).take(missed).astype(np.int64)
+        spot = kind * rows + missed
+        lo = m.cum.take(spot).astype(np.int32)
+        start[missed] = base + lo * rest
+        freq[missed] = (m.cum.take(spot + rows) - lo) * rest
+        c.get(r, start.astype(_U64), freq.astype(_U64))
+        size = zero.size.take(kind)
+        r = c.range.take(missed) // size
+        place = np.minimum(c.low.take(missed) // r, size - _U64(1)).view(np.int64)
+        own = zero.at.take(place + zero.low.take(kind))
+        s = m.c1 ^ (m.c1 ^ m.c2) & -hit2
+        s[missed] = own
+        c.get(r, zero.inside.take(own), zero.width.take(own), missed)
+        grid[t] = s
+        m.learn(s, hit2, (s == m.c1).view(np.int8).astype(np.int32), spot)
+    flat = alphabet[np.minimum(grid.T.reshape(-1)[:n], symbols - 1)]
     raw = flat.astype("<u4")
     for r in range(rows):
         if zlib.crc32(raw[r * block : (r + 1) * block].tobytes()) != sums[r]:

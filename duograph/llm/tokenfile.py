@@ -26,6 +26,8 @@ from duograph.llm.tokens import default_tokenizer, encoder
 
 END = 0
 SEGMENT = codec.GROUP * codec.BLOCK
+#: Documents that are encoded together.
+SLICE = 1024
 SCHEMA = "shard int, seq int, n_ids long, payload binary, doc_ids array<long>, counts array<long>"
 
 
@@ -40,19 +42,27 @@ def write(docs: DataFrame, folder: str, tokenizer: str | None = None) -> None:
         def segment() -> pa.RecordBatch:
             flat = np.concatenate(ids)
             payload = b"".join(codec.encode_group(flat[i : i + SEGMENT]) for i in range(0, len(flat), SEGMENT))
-            row = [[shard], [seq], [len(flat)], [payload], [names], [counts]]
+            row = [[shard], [seq], [len(flat)], [payload], [pa.concat_arrays(names)], [np.concatenate(counts)]]
             kinds = [pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64())]
             return pa.record_batch([pa.array(v, k) for v, k in zip(row, kinds)], ["shard", "seq", "n_ids", "payload", "doc_ids", "counts"])
 
         for b in batches:
-            for i in range(0, b.num_rows, 256):
-                part = b.slice(i, 256)
-                for doc_id, x in zip(part.column(0).to_pylist(), encoder(path).encode_all(part.column(1).to_pylist())):
-                    x.append(END)
-                    ids.append(np.array(x, np.uint32))
-                    names.append(doc_id)
-                    counts.append(len(x))
-                    held += len(x)
+            for i in range(0, b.num_rows, SLICE):
+                part = b.slice(i, SLICE)
+                flat, sizes = encoder(path).encode_column(part.column(1))
+                ends = np.cumsum(sizes)
+                flat = np.insert(flat, ends, END)
+                ends += np.arange(1, len(ends) + 1)
+                at = 0
+                while at < len(ends):
+                    # documents up to the one that fills the segment
+                    base = ends[at - 1] if at else 0
+                    to = min(int(np.searchsorted(ends, base + SEGMENT - held)) + 1, len(ends))
+                    ids.append(flat[base : ends[to - 1]])
+                    names.append(part.column(0).slice(at, to - at))
+                    counts.append(sizes[at:to] + 1)
+                    held += int(ends[to - 1] - base)
+                    at = to
                     if held >= SEGMENT:
                         yield segment()
                         seq += 1

@@ -4,17 +4,79 @@ from __future__ import annotations
 
 import os
 import re
+from functools import cached_property
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: A word with the white space before it, cut before ASCII white space alone.  No pre-token of a byte-level BPE goes from a visible character to white
 #: space, so a cut before white space after a visible character changes no token.
 PART = re.compile(r"\s*\S+(?:(?![ \t\n\r\x0b\f])\s+\S*)*|\s+\Z")
-REMEMBERED = 400_000
-
-
-def default_tokenizer() -> str:
-    from duograph import _tokenizer_assets
-
-    return _tokenizer_assets.path("byte_bpe_50k.json")
+#: White space before a blank or a line break: such texts are cut by PART, all others at every blank and line break.
+RUN = r"[\s\x0b\x1c-\x1f\x{85}\p{Z}][ \n]"
+#: A word of plain letters with one mark after it, which a byte-level BPE always encodes apart.
+MARKED = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+[.,;:!?]")
+#: Pieces that each of a memory's two generations holds.
+REMEMBERED = 500_000
+
+
+class _Memory(dict):
+    """Ids, as little-endian bytes, of the pieces that follow ``lead``.  A full memory becomes the old generation, from
+    which pieces that are met again come back."""
+
+    def __init__(self, lib, lead: str):
+        super().__init__()
+        self.lib, self.lead, self.old = lib, lead, {}
+
+    def learn(self, pieces: set[str]) -> None:
+        """Makes sure that all these pieces are remembered."""
+        fresh = [w for w in pieces if w not in self]
+        if len(self) + len(fresh) > REMEMBERED:
+            self.old = dict(self)
+            self.clear()
+            fresh = list(pieces)
+        still = []
+        for w in fresh:
+            had = self.old.get(w)
+            if had is None:
+                still.append(w)
+            else:
+                self[w] = had
+        marked = [w for w in still if self.lead and MARKED.fullmatch(w)]
+        alone = set(still).difference(marked)
+        bare = alone | {w[:-1] for w in marked}
+        self.update(self.encoded([w for w in bare if w not in self]))
+        for w in marked:
+            self[w] = self[w[:-1]] + self.marks[w[-1]]
+
+    @cached_property
+    def marks(self) -> dict[str, bytes]:
+        return self.each(list(".,;:!?"), "")
+
+    def encoded(self, pieces: list[str]) -> dict[str, bytes]:
+        """Pieces without white space go through the library in one text: a lead starts a token, and no token holds
+        another one."""
+        joint = [w for w in pieces if w.split() == [w]] if self.lead else []
+        found = {}
+        if joint:
+            ids = np.array(self.lib.encode_batch_fast([self.lead + self.lead.join(joint)], add_special_tokens=False)[0].ids, "<u4")
+            starts = np.flatnonzero(self.leads[ids])
+            if len(starts) == len(joint):
+                data, at = ids.tobytes(), [*(4 * starts).tolist(), 4 * len(ids)]
+                found = {w: data[i:j] for w, i, j in zip(joint, at, at[1:])}
+        return found | self.each([w for w in pieces if w not in found], self.lead)
+
+    def each(self, pieces: list[str], lead: str) -> dict[str, bytes]:
+        every = self.lib.encode_batch_fast([lead + w for w in pieces], add_special_tokens=False)
+        return {w: np.array(e.ids, "<u4").tobytes() for w, e in zip(pieces, every)}
+
+    @cached_property
+    def leads(self) -> np.ndarray:
+        """By id: does its string start with the lead?"""
+        size = self.lib.get_vocab_size()
+        sign = self.lib.encode(self.lead, add_special_tokens=False).tokens[0]
+        return np.array([(self.lib.id_to_token(i) or "").startswith(sign) for i in range(size)])
 
 
 class Encoder:
@@ -26,26 +88,48 @@ class Encoder:
 
         self.lib = Tokenizer.from_file(path)
         self.lib.encode_special_tokens = True  # their strings are ordinary text in a document
-        self.memory: dict[str, tuple[int, ...]] = {}
+        self.blank, self.line, self.none = (_Memory(self.lib, x) for x in (" ", "\n", ""))
+
+    def encode_column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All texts' ids in a row, and how many each text has.  Only distinct pieces are looked up one by one."""
+        if not len(texts):
+            return np.empty(0, np.uint32), np.empty(0, np.int64)
+        tied = pc.match_substring_regex(texts, RUN)
+        plain = pc.if_else(tied, "", texts)
+        pieces = pc.split_pattern(pc.replace_substring(plain, "\n", " \n"), " ")
+        starts = pieces.offsets.to_numpy()[:-1] - pieces.offsets[0].as_py()
+        flat = pieces.flatten()
+        inner, heads = flat.dictionary_encode(), flat.take(pa.array(starts)).dictionary_encode()
+        words, firsts = inner.dictionary.to_pylist(), heads.dictionary.to_pylist()
+        codes = inner.indices.to_numpy().copy()
+        codes[starts] = len(words) + heads.indices.to_numpy()
+        lines = [w[1:] for w in words if w[:1] == "\n"]
+        self.line.learn(set(lines))
+        self.blank.learn({w for w in words if w[:1] != "\n"})
+        self.none.learn(set(firsts))
+        blank, line, none = self.blank, self.line, self.none
+        known = [line[w[1:]] if w[:1] == "\n" else blank[w] for w in words] + [none[w] for w in firsts]
+        size = np.fromiter(map(len, known), np.int64, len(known)) // 4
+        n = size[codes]
+        ends = np.cumsum(n)
+        # piece by piece, places in the joined ids of the distinct pieces
+        shift = (np.cumsum(size) - size)[codes] - (ends - n)
+        ids = np.frombuffer(b"".join(known), "<u4")[np.repeat(shift, n) + np.arange(ends[-1])]
+        counts = np.add.reduceat(n, starts)
+        return (ids, counts) if not pc.any(tied).as_py() else self._with_tied(ids, counts, texts, np.flatnonzero(tied))
+
+    def _with_tied(self, ids: np.ndarray, counts: np.ndarray, texts: pa.Array, who: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Puts in the ids of the texts with runs of white space, which PART cuts."""
+        parts = {i: PART.findall(texts[i].as_py()) for i in who.tolist()}
+        self.none.learn({w for x in parts.values() for w in x})
+        out = np.split(ids, np.cumsum(counts)[:-1])
+        for i, x in parts.items():
+            out[i] = np.frombuffer(b"".join([self.none[w] for w in x]), "<u4")
+        return np.concatenate(out), np.array(list(map(len, out)), np.int64)
 
     def encode_all(self, texts: list[str]) -> list[list[int]]:
-        split = [PART.findall(t) for t in texts]
-        memory = self.memory
-        fresh = list({w for words in split for w in words if w not in memory})
-        if len(memory) + len(fresh) > REMEMBERED:
-            self.memory = memory = {}
-            fresh = list({w for words in split for w in words})
-        for i in range(0, len(fresh), 10_000):
-            part = fresh[i : i + 10_000]
-            for w, e in zip(part, self.lib.encode_batch_fast(part, add_special_tokens=False)):
-                memory[w] = tuple(e.ids)
-        out = []
-        for words in split:
-            ids: list[int] = []
-            for w in words:
-                ids += memory[w]
-            out.append(ids)
-        return out
+        ids, counts = self.encode_column(pa.array(texts, pa.string()))
+        return [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])] if texts else []
 
     def decode(self, ids: list[int]) -> str:
         return self.lib.decode(ids, skip_special_tokens=False)
@@ -59,3 +143,9 @@ def encoder(path: str | None = None) -> Encoder:
     if path not in _ENCODERS:
         _ENCODERS[path] = Encoder(path)
     return _ENCODERS[path]
+
+
+def default_tokenizer() -> str:
+    from duograph import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
