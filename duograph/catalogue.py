@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -22,12 +24,13 @@ from duograph.operators.localmatch import match_in_balls
 from duograph.operators.maintain import maintain, safe_deletions, safe_insertions
 from duograph.operators.prune import pruned_graph
 from duograph.operators.udtf import register as register_udtfs
-from duograph.operators.updates import apply_updates, net_updates, partition_updates, with_labels
-from duograph.plans.loop import cut
+from duograph.operators.updates import apply_updates, net_updates, partition_updates, split_batches, with_labels
+from duograph.plans.loop import cut, shared_folder
 from duograph.plans.query import SHAPES, QueryGraph, triangle
 from duograph.sources import graphs as G
 from duograph.sources.plant import planted_edges, update_batch
-from duograph.streaming.run import sessions, sliding_rate, tumbling_rate
+from duograph.streaming.run import StreamingMatcher, sessions, sliding_rate, tumbling_rate
+from duograph.streaming.store import VersionedStore
 
 N, COPIES = 24, 3
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -125,7 +128,7 @@ def top_hubs(s, d):
     return U.degrees(G.bigram(s, d)).orderBy(F.col("out_degree").desc(), "vid").limit(20).select("vid", "out_degree")
 
 
-@case("two_cycles", f"with e as ({G.SQL['trade']}) select x.src a, x.dst b from e x join e y on x.src = y.dst and x.dst = y.src where x.src < x.dst")
+@case("two_cycles", f"with e as materialized ({G.SQL['trade']}) select least(src, dst) a, greatest(src, dst) b from e group by 1, 2 having count(*) = 2")
 def two_cycles(s, d):
     return U.two_cycles(G.trade(s, d))
 
@@ -144,15 +147,25 @@ def triangle_count(s, d):
 
 _HOPS = (
     f"with recursive e as materialized ({G.SQL['succession']}), u as materialized (select src a, dst b from e union select dst, src from e), "
-    "w(root, vid, depth) as (select vid, vid, 0 from (select src vid from e union select dst from e) where vid % 1000 = 7 "
+    "w(root, vid, depth) as (select vid, vid, 0 from (select src vid from e union select dst from e) "
     "union select w.root, u.b, w.depth + 1 from w join u on u.a = w.vid where w.depth < 3) select root, vid, min(depth)::int as depth from w group by 1, 2"
 )
 
 
-@case("k_hop_3", _HOPS)
-def k_hop_3(s, d):
-    e = cut(G.succession(s, d))
-    return U.k_hop(e, G.vertices_of(e).where("vid % 1000 = 7"), 3)
+def _hops(k: int):
+    @case(f"k_hop_{k}", _HOPS.replace("w.depth < 3", f"w.depth < {k}"))
+    def hops(s, d):
+        e = cut(G.succession(s, d))
+        return U.k_hop(e, G.vertices_of(e), k)
+
+
+for _k in (1, 2, 3):
+    _hops(_k)
+
+
+@case("undirected_neighbours", f"with e as materialized ({G.SQL['trade']}) select vid, count(distinct x)::bigint neighbours from (select src vid, dst x from e union all select dst, src from e) group by vid")
+def undirected_neighbours(s, d):
+    return U.symmetrise(G.trade(s, d)).groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("neighbours"))
 
 
 @case("bfs_levels", f"with recursive e as materialized ({G.SQL['handoff']}), f as (select min(src) v from e), w(vid, depth) as (select v, 0 from f union select e.dst, w.depth + 1 from w join e on e.src = w.vid where w.depth < 8) select vid, min(depth)::int as depth from w group by vid")
@@ -196,18 +209,22 @@ _relation("dual_relation_strategy_mask", "clique5", "handoff", strategy="mask")
 _relation("dual_relation_strategy_pairs", "clique5", "handoff", strategy="pairs")
 
 
+_GRID = [(g, shape) for g in ("succession", "handoff", "trade", "bigram") for shape in ("clique5", "wheel12", "twin_wheel17")]
+
+
 def _reduction_sql() -> str:
     out = []
-    for g in ("succession", "handoff", "trade"):
-        inner = f"with {O.graph(g, N, _C5, COPIES)}, {O.relation(_C5)} select count(distinct vid)::bigint kept from r_raw"
+    for g, shape in _GRID:
+        q = SHAPES[shape](N)
+        inner = f"with {O.graph(g, N, q, COPIES)}, {O.relation(q)} select count(distinct vid)::bigint kept from r_raw"
         total = f"select count(*)::bigint vertices from (select src vid from ({G.SQL[g]}) union select dst from ({G.SQL[g]}))"
-        out.append(f"select '{g}' as graph, 'clique5' as query, 1::bigint d, vertices, kept, round(100 * (1 - kept / vertices::double), 4) reduction_pct from ({total}), ({inner})")
+        out.append(f"select '{g}' as graph, '{shape}' as query, {q.diameter}::bigint d, vertices, kept, round(100 * (1 - kept / vertices::double), 4) reduction_pct from ({total}), ({inner})")
     return " union all ".join(out)
 
 
 @case("reduction_pct", _reduction_sql())
 def reduction_pct(s, d):
-    return metrics.reduction_report([(g, "clique5", planted(s, d, g, _C5), _C5) for g in ("succession", "handoff", "trade")])
+    return metrics.reduction_report([(g, shape, planted(s, d, g, SHAPES[shape](N)), SHAPES[shape](N)) for g, shape in _GRID])
 
 
 _PRUNED = f"with {O.graph('trade', N, _C5, COPIES)}, {O.relation(_C5)}"
@@ -324,10 +341,10 @@ _RAW_UPDATES = "select seq, op, src, dst from (select row_number() over (order b
 
 
 def _raw_updates(g: GraphSnapshot) -> DataFrame:
-    w = Window.orderBy("src", "dst")
+    # only the order among one edge's updates counts
     e = g.edges.select("src", "dst")
-    one = e.where("(src * 31 + dst) % 5 = 0").select(F.row_number().over(w).cast("long").alias("seq"), F.lit("-").alias("op"), "src", "dst")
-    two = e.where("(src * 31 + dst) % 10 = 0").select((1000000 + F.row_number().over(w)).cast("long").alias("seq"), F.when(F.col("dst") % 2 == 0, "+").otherwise("-").alias("op"), "src", "dst")
+    one = e.where("(src * 31 + dst) % 5 = 0").select(F.lit(0).cast("long").alias("seq"), F.lit("-").alias("op"), "src", "dst")
+    two = e.where("(src * 31 + dst) % 10 = 0").select(F.lit(1).cast("long").alias("seq"), F.when(F.col("dst") % 2 == 0, "+").otherwise("-").alias("op"), "src", "dst")
     return one.unionByName(two)
 
 
@@ -349,10 +366,35 @@ def apply_updates_query(s, d):
     return apply_updates(g, net).edges
 
 
-@case("partition_updates", _UP["trade"] + " select op, count(*)::bigint n from (select '+' op, src from fresh union all select '-', src from gone) group by 1")
+@case("partition_updates", _UP["trade"] + ", u as (select '+' op, src, dst from fresh union all select '-', src, dst from gone) select x.strategy, count(*)::bigint n, count(distinct k)::bigint keys from (select 'src' strategy, src k from u union all select 'dst', dst from u) x group by 1")
 def partition_updates_query(s, d):
+    """Rows and keys by strategy; a key that two workers had would count twice."""
     _, _, net = _prepared(s, d, "trade", _C5)
-    return partition_updates(net, 8).groupBy("op", "worker").agg(F.count("*").alias("c")).groupBy("op").agg(F.sum("c").alias("n"))
+    rows = [partition_updates(net, 8, by).select(F.lit(by).alias("strategy"), "worker", F.col(by).alias("k")) for by in ("src", "dst")]
+    return rows[0].unionByName(rows[1]).groupBy("strategy").agg(F.count("*").alias("n"), F.countDistinct("worker", "k").alias("keys"))
+
+
+@case("partition_updates_both", _UP["trade"] + ", u as (select src, dst from fresh union all select src, dst from gone) select count(distinct (src, dst))::bigint edges, count(distinct src) + count(distinct dst) keys from u")
+def partition_updates_both(s, d):
+    """A copy for either end: every edge is at hand where either of its ends is."""
+    _, _, net = _prepared(s, d, "trade", _C5)
+    p = cut(partition_updates(net, 8, "both"))
+    at = lambda c: F.pmod(F.xxhash64(c), F.lit(8)) == F.col("worker")
+    own = p.agg(F.countDistinct("src", "dst").alias("edges"))
+    return own.crossJoin(p.agg((F.countDistinct(F.when(at("src"), F.col("src"))) + F.countDistinct(F.when(at("dst"), F.col("dst")))).alias("keys")))
+
+
+@case("split_batches", "select b::bigint batch, count(*)::bigint n from (select (row_number() over (order by event_id) - 1) // 100 b from events) group by b")
+def split_batches_query(s, d):
+    e = G.table(s, d, "events").select(F.col("event_id").alias("seq"))
+    return split_batches(e, 100).groupBy("batch").agg(F.count("*").alias("n"))
+
+
+@case("safe_share", _UP["trade"] + f", {O.relation(_C5)}, x as (select gone.*, {O.label('trade', 'src', N)} a, {O.label('trade', 'dst', N)} b from gone), y as (select fresh.*, {O.label('trade', 'src', N)} a, {O.label('trade', 'dst', N)} b from fresh), z as (select (src not in (select vid from r_rel) or dst not in (select vid from r_rel) or (a, b) not in (values {', '.join(map(str, _C5.label_pairs))})) safe from x union all select (a, b) not in (values {', '.join(map(str, _C5.label_pairs))}) from y) select round(100.0 * count(*) filter (safe) / count(*), 6)::double safe_pct from z")
+def safe_share_query(s, d):
+    """Share of a batch's updates that need no test."""
+    g, _, net = _prepared(s, d, "trade", _C5)
+    return s.createDataFrame([(round(metrics.safe_share(net, S.bootstrap(g, _C5), _C5), 6),)], "safe_pct double")
 
 
 _SAFE_DEL = {
@@ -397,7 +439,7 @@ _maintained("maintain_rebuild", "trade", "mixed", strategy="rebuild")
 
 _BALL = (
     f"with recursive {O.graph('succession', N, _C5, COPIES, hold=True)}, {O.updated('succession', N)}, u as materialized (select src a, dst b from e2 union select dst, src from e2), "
-    "rt as (select row_number() over (order by src, dst) root, src, dst from (select src, dst from fresh order by src, dst limit 20)), "
+    "rt as (select ('0x' || substring(md5(src || '>' || dst), 1, 15))::bigint root, src, dst from fresh), "
     "w(root, side, vid, depth) as (select root, 0, src, 0 from rt union select root, 1, dst, 0 from rt union select w.root, w.side, u.b, w.depth + 1 from w join u on u.a = w.vid where w.depth < 2), "
     "bs as (select root, vid, min(depth)::int as depth, count(distinct side) sides from w group by 1, 2)"
 )
@@ -406,8 +448,8 @@ _BALL = (
 def _roots(s, d):
     g, _, net = _prepared(s, d, "succession", _C5)
     g2 = apply_updates(g, net)
-    top = net.where("op = '+'").select("src", "dst").orderBy("src", "dst").limit(20)
-    return GraphSnapshot(g2.vertices, cut(g2.edges)), cut(top.withColumn("root", F.row_number().over(Window.orderBy("src", "dst")).cast("long")))
+    roots = net.where("op = '+'").select(L.string_id(F.concat_ws(">", "src", "dst")).alias("root"), "src", "dst")
+    return GraphSnapshot(g2.vertices, cut(g2.edges)), cut(roots)
 
 
 for _scope, _having in (("union", ""), ("intersection", " where sides = 2")):
@@ -439,22 +481,22 @@ def local_matcher_udtf(s, d):
 # -- delta matching ---------------------------------------------------------------------------------------------------
 
 
-def _delta_sql(graph: str) -> str:
-    cols = ", ".join(names(_C5.n))
-    return _UP[graph] + f", a as ({O.embeddings(_C5)}), b as ({O.embeddings(_C5, 'e2l')}) select '+' as change, {cols} from (select * from b except select * from a) union all select '-', {cols} from (select * from a except select * from b)"
+def _delta_sql(graph: str, q: QueryGraph = _C5) -> str:
+    cols = ", ".join(names(q.n))
+    return f"with {O.graph(graph, N, q, COPIES, hold=True)}, {O.updated(graph, N)}, a as ({O.embeddings(q)}), b as ({O.embeddings(q, 'e2l')}) select '+' as change, {cols} from (select * from b except select * from a) union all select '-', {cols} from (select * from a except select * from b)"
 
 
-def _flat(delta: DataFrame) -> DataFrame:
-    return delta.select("change", *[F.get("binding", i).alias(c) for i, c in enumerate(names(_C5.n))])
+def _flat(delta: DataFrame, q: QueryGraph = _C5) -> DataFrame:
+    return delta.select("change", *[F.get("binding", i).alias(c) for i, c in enumerate(names(q.n))])
 
 
-def _delta(name: str, graph: str, *how, **more):
+def _delta(name: str, graph: str, *how, q: QueryGraph = _C5, **more):
     def run(s, d):
-        g, u, _ = _prepared(s, d, graph, _C5)
-        m = DeltaMatcher(_C5, *how, **more)
-        return _flat(m.step(m.initialise(g), u).delta)
+        g, u, _ = _prepared(s, d, graph, q)
+        m = DeltaMatcher(q, *how, **more)
+        return _flat(m.step(m.initialise(g), u).delta, q)
 
-    case(name, _delta_sql(graph))(run)
+    case(name, _delta_sql(graph, q))(run)
 
 
 _delta("delta_anchored_pruned", "succession", "anchored", "dual")
@@ -464,6 +506,9 @@ _delta("delta_ball_pruned", "handoff", "ball", "dual")
 _delta("delta_ball_unpruned", "succession", "ball", False, "intersection")
 _delta("delta_simulation_pruned", "handoff", "anchored", "simulation")
 _delta("delta_label_pruned", "handoff", "anchored", "label")
+_delta("delta_wheel12", "succession", "anchored", "dual", q=SHAPES["wheel12"](N))
+_delta("delta_twin_wheel17", "succession", "anchored", "dual", q=SHAPES["twin_wheel17"](N))
+_delta("delta_ball_wheel12", "succession", "ball", "dual", q=SHAPES["wheel12"](N))
 
 
 @case("baseline_recompute", _delta_sql("succession"))
@@ -496,6 +541,75 @@ def replay_versions(s, d):
     return both.join(net_change, "x", "left").groupBy("change").agg(F.count("binding").alias("n"))
 
 
+_STEPS = 3
+
+
+def _versions_sql() -> str:
+    parts = [_UP["handoff"]]
+    for k in range(_STEPS + 1):
+        parts.append(
+            f"s{k} as materialized (select src, dst from e1 except select src, dst from gone where src % {_STEPS} < {k} union select src, dst from fresh where src % {_STEPS} < {k}), "
+            + O.labelled(f"s{k}", f"s{k}l", "handoff", N) + f", m{k} as materialized ({O.embeddings(_C5, f's{k}l')})"
+        )
+    cols = ", ".join(names(_C5.n))
+    return ", ".join(parts) + " " + " union all ".join(
+        f"select {k}::bigint as version, '+' as change, {cols} from (select * from m{k + 1} except select * from m{k}) union all select {k}, '-', {cols} from (select * from m{k} except select * from m{k + 1})"
+        for k in range(_STEPS)
+    )
+
+
+@case("stream_restart", _versions_sql())
+def stream_restart(s, d):
+    """Three micro-batches, each by a new matcher that finds its state in the store, as after a lost driver."""
+    g, _, net = _prepared(s, d, "handoff", _C5)
+    store = VersionedStore(s, f"{shared_folder(s)}/stream-{uuid.uuid4().hex}")
+    for k in range(_STEPS):
+        u = net.where(F.col("src") % _STEPS == k).select(F.xxhash64("src", "dst").alias("seq"), "op", "src", "dst")
+        StreamingMatcher(DeltaMatcher(_C5), g, store, base_every=2).step(u, k)
+    out = store.read_all("match_delta", store.version())
+    return out.select(F.col("version").cast("long").alias("version"), "change", *[F.get("binding", i).alias(c) for i, c in enumerate(names(_C5.n))])
+
+
+#: The natural stream: versions, and how many of them an edge lives without being seen again.
+_CUTS, _LIVES = 8, 2
+_LIVE = (
+    "with p as (select *, (row_number() over (order by ts, event_id) - 1) pos, count(*) over () n from events), "
+    f"x as (select user_id src, lead(user_id) over (order by pos) dst, (pos * {_CUTS} // n)::bigint k from p), e as materialized (select distinct src, dst, k from x where dst is not null and src <> dst)"
+)
+
+
+def _expiry_sql() -> str:
+    parts, q = [_LIVE], triangle()
+    for v in range(_LIVES - 1, _CUTS):
+        parts.append(f"l{v} as materialized (select distinct src, dst from e where k <= {v} and k > {v - _LIVES}), " + O.labelled(f"l{v}", f"l{v}l", "handoff", 8) + f", m{v} as materialized ({O.embeddings(q, f'l{v}l')})")
+    return ", ".join(parts) + " " + " union all ".join(
+        f"select {v}::bigint as version, '+' as change, count(*)::bigint n from (select * from m{v} except select * from m{v - 1}) union all select {v}, '-', count(*) from (select * from m{v - 1} except select * from m{v})"
+        for v in range(_LIVES, _CUTS)
+    )
+
+
+@case("natural_stream_expiry", _expiry_sql())
+def natural_stream_expiry(s, d):
+    """Handoffs in the order of time: a handoff puts its edge in, and it expires unless it is seen again in time."""
+    seen = cut(G.handoff_stream(s, d, _CUTS))
+    live = lambda v: seen.where((F.col("k") <= v) & (F.col("k") > v - _LIVES)).select("src", "dst").distinct()
+    first = _LIVES - 1
+    label = G.label_of("handoff", 8)
+    vertices = G.vertices_of(seen).select("vid", label(F.col("vid")).alias("label"))
+    matcher = DeltaMatcher(triangle())
+    state = matcher.initialise(GraphSnapshot(vertices, cut(G.labelled("handoff", live(first), 8).edges)))
+    out = []
+    for v in range(_LIVES, _CUTS):
+        came = seen.where(F.col("k") == v).select("src", "dst").distinct().withColumn("op", F.lit("+"))
+        went = live(v - 1).join(live(v), ["src", "dst"], "left_anti").withColumn("op", F.lit("-"))
+        r = matcher.step(state, came.unionByName(went).withColumn("seq", F.lit(0).cast("long")), "last_wins")
+        state = r.state
+        out.append(r.delta.select(F.lit(v).cast("long").alias("version"), "change"))
+    rows = reduce(DataFrame.unionByName, out).groupBy("version", "change").agg(F.count("*").alias("n"))
+    every = s.range(_LIVES, _CUTS).select(F.col("id").alias("version"), F.explode(F.array(F.lit("+"), F.lit("-"))).alias("change"))
+    return every.join(rows, ["version", "change"], "left").na.fill(0, ["n"])
+
+
 _TAILED = QueryGraph((0, 1, 2, 3), ((0, 1), (1, 2), (2, 0), (2, 3)))
 
 
@@ -588,14 +702,17 @@ def props_label_json(s, d):
     return G.table(s, d, "events").select(F.col("event_id").alias("vid"), (F.from_json("props", "k int")["k"] % 24).alias("label"))
 
 
-@case("handoff_interval_valid", "with x as (select event_id, ts, user_id, lead(ts) over (partition by user_id order by ts, event_id) until from events) select a.event_id, count(b.event_id)::bigint n_live from events a left join x b on b.ts <= a.ts and (b.until is null or a.ts < b.until) where a.event_id % 500 = 0 group by 1")
+@case("handoff_interval_valid", "with x as (select ts, lead(ts) over (partition by user_id order by ts, event_id) until from events), p as (select ts t, 1 n from x union all select until, -1 from x where until is not null), c as (select distinct t, sum(n) over (order by t) n from p) select event_id, n::bigint n_live from events join c on t = ts")
 def handoff_interval_valid(s, d):
-    """For every five-hundredth event, the users' states that are valid at its time: an interval join."""
+    """For every event, the number of users' states valid at its time.  Starts and ends are summed up by instant, then
+    run within hours, with what earlier hours leave; no interval meets the instants inside it."""
     e = G.table(s, d, "events").select("event_id", "ts", "user_id")
-    live = e.select(F.col("event_id").alias("other"), F.col("ts").alias("since"), F.lead("ts").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("until"))
-    probe = e.where("event_id % 500 = 0").select("event_id", "ts")
-    met = probe.join(live, (F.col("since") <= F.col("ts")) & (F.col("until").isNull() | (F.col("ts") < F.col("until"))), "left")
-    return met.groupBy("event_id").agg(F.count("other").alias("n_live"))
+    until = F.lead("ts").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+    ends = e.select("ts", until.alias("until")).select(F.explode(F.array(F.struct(F.col("ts").alias("t"), F.lit(1).alias("n")), F.struct(F.col("until").alias("t"), F.lit(-1).alias("n")))).alias("p"))
+    at = ends.select("p.*").where("t is not null").groupBy("t").agg(F.sum("n").alias("n")).withColumn("hour", F.date_trunc("hour", "t"))
+    before = at.groupBy("hour").agg(F.sum("n").alias("n")).select("hour", F.coalesce(F.sum("n").over(Window.orderBy("hour").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("had"))
+    live = at.select("t", "hour", F.sum("n").over(Window.partitionBy("hour").orderBy("t")).alias("n")).join(before, "hour").select("t", (F.col("n") + F.col("had")).alias("n_live"))
+    return e.join(live, F.col("ts") == F.col("t")).select("event_id", "n_live")
 
 
 @case("handoff_asof_version", "with v as (select event_id version, ts from events where event_id % 97 = 0) select e.event_id, (select max(version) from v where (v.ts, v.version) <= (e.ts, e.event_id)) as version from events e")

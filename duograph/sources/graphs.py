@@ -42,6 +42,24 @@ def handoff(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _clean(inner.select("src", "dst").unionByName(chain))
 
 
+def handoff_stream(spark: SparkSession, sf_dir: str, cuts: int) -> DataFrame:
+    """src, dst, k: the handoffs in the order of time, in ``cuts`` parts of like size.
+
+    Places in the order come from days, as the successors do: a day's first place is a running sum over days."""
+    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", F.to_date("ts").alias("day"))
+    own = Window.partitionBy("day").orderBy("ts", "event_id")
+    order = F.struct("ts", "event_id")
+    days = e.groupBy("day").agg(F.count("*").alias("n"), F.min_by("user_id", order).alias("first"))
+    by_day = Window.orderBy("day")
+    days = days.select(
+        "day", (F.sum("n").over(by_day) - F.col("n")).alias("before"), F.lead("first").over(by_day).alias("next"),
+        F.sum("n").over(Window.partitionBy(F.lit(0))).alias("all"),
+    )
+    inner = e.select("day", F.col("user_id").alias("src"), F.lead("user_id").over(own).alias("dst"), (F.row_number().over(own) - 1).alias("i"))
+    met = inner.join(days, "day").select("src", F.coalesce("dst", "next").alias("dst"), F.floor((F.col("before") + F.col("i")) * cuts / F.col("all")).alias("k"))
+    return met.where("dst is not null and src <> dst").distinct()
+
+
 def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Customers point at their suppliers, and suppliers back where goods were returned: hubs and two-cycles."""
     o = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
