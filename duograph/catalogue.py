@@ -500,7 +500,8 @@ def _delta(name: str, graph: str, *how, q: QueryGraph = _C5, **more):
 
 
 _delta("delta_anchored_pruned", "succession", "anchored", "dual")
-_delta("delta_anchored_pruned_trade", "trade", "anchored", "dual")
+_delta("delta_anchored_pruned_trade", "trade", "anchored", "dual", near=False)
+_delta("delta_near_trade", "trade", "anchored", "dual")
 _delta("delta_anchored_unpruned", "handoff", "anchored", False)
 _delta("delta_ball_pruned", "handoff", "ball", "dual")
 _delta("delta_ball_unpruned", "succession", "ball", False, "intersection")

@@ -8,10 +8,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from duograph.model import GraphSnapshot, PrunerState
+from duograph.operators import nearby
 from duograph.operators.ball import ball
 from duograph.operators.joinmatch import BROADCAST_EDGES, grow, match_ids, match_join, names
 from duograph.operators.localmatch import match_in_balls
 from duograph.operators.maintain import maintain
+from duograph.operators.nearby import Laid
 from duograph.operators.prune import masked_edges
 from duograph.operators.simulate import bootstrap, compatible_edges, complete, label_state
 from duograph.operators.updates import apply_updates, net_updates, with_labels
@@ -46,9 +48,10 @@ def by_balls(g: GraphSnapshot, fresh: DataFrame, q: QueryGraph, scope: str = "un
     return found.select(*[F.get("binding", i).alias(c) for i, c in enumerate(names(q.n))])
 
 
-def lost(matches: DataFrame, net: DataFrame) -> DataFrame:
-    """match_id of stored matches whose image has a removed edge: no search is needed."""
+def lost(matches: DataFrame, net: DataFrame, small: bool = False) -> DataFrame:
+    """match_id of stored matches whose image has a removed edge: no search is needed.  ``small``: few updates, counted."""
     gone = net.where("op = '-'").select("src", "dst")
+    gone = F.broadcast(gone) if small else gone
     own = matches.select("match_id", F.explode("edge_image").alias("e")).select("match_id", "e.src", "e.dst")
     return own.join(gone, ["src", "dst"], "left_semi").select("match_id").distinct()
 
@@ -64,6 +67,7 @@ class MatcherState:
     graph: GraphSnapshot
     pruner: PrunerState | None
     matches: DataFrame
+    laid: Laid | None = None
 
 
 @dataclass
@@ -77,16 +81,18 @@ class DeltaMatcher:
     """Keeps the match set of a changing graph.
 
     mode: ``anchored`` joins or ``ball`` search.  prune: False, or "dual", "simulation", "label"; every pruner keeps all
-    matches.  The pruned search runs on the pruner's graph of the next snapshot.
+    matches.  The pruned search runs on the pruner's graph of the next snapshot.  With the dual pruner and anchored search
+    a batch that touches little is worked out on the driver (``nearby``); ``near`` turns that off.
     """
 
-    def __init__(self, q: QueryGraph, mode: str = "anchored", prune: str | bool = "dual", scope: str = "union", **rules: str):
+    def __init__(self, q: QueryGraph, mode: str = "anchored", prune: str | bool = "dual", scope: str = "union", near: bool = True, **rules: str):
         if rules.get("reactivation") == "one_hop":
             raise ValueError("one-hop reactivation can lose matches and may not feed the matcher")
         self.q, self.mode, self.scope, self.rules = q, mode, scope, rules
         self.prune = "dual" if prune is True else prune or ""
         if not q.connected:
             raise ValueError("the query is not connected")
+        self.near = near and mode == "anchored" and self.prune == "dual" and bool(q.edges) and not rules
 
     def pruner(self, g: GraphSnapshot) -> PrunerState | None:
         if self.prune == "label":
@@ -95,10 +101,38 @@ class DeltaMatcher:
 
     def initialise(self, g: GraphSnapshot) -> MatcherState:
         """The first match set, by joins on the pruned snapshot."""
+        g = GraphSnapshot(cut(g.vertices), cut(g.edges), g.version)
         state = self.pruner(g)
         return MatcherState(g, state, cut(match_ids(match_join(g, self.q, state=state), self.q)))
 
+    def step_near(self, old: MatcherState, updates: DataFrame, conflict: str) -> StepResult:
+        """A batch on the driver; raises TooLarge before anything has changed."""
+        laid, q = old.laid or Laid(old.graph.edges, old.pruner.vertices, old.graph.vertices), self.q
+        spark = updates.sparkSession
+        rows, known = nearby.netted(updates, laid, conflict)
+        at = nearby.Near(laid, q, rows)
+        steps = nearby.maintained(at, rows, q)
+        found = sorted(nearby.found_near(at, rows, q))
+        nxt = nearby.laid_over(laid, at, rows, known)
+        net = spark.createDataFrame(rows, "op string, src long, dst long, src_label int, dst_label int")
+        new = match_ids(spark.createDataFrame(found, ", ".join(f"{c} long" for c in names(q.n))), q).withColumn("change", F.lit("+"))
+        gone = [(s, d) for op, s, d, *_ in rows if op == "-"]
+        ids = [r["match_id"] for r in nearby.gathered(lost(old.matches, net, True), nearby.ROWS)] if gone else []
+        delta, matches = new.select("change", "match_id", "binding", "edge_image"), old.matches
+        if ids:
+            keys = F.broadcast(spark.createDataFrame([(x,) for x in ids], "match_id string"))
+            delta = delta.unionByName(old.matches.join(keys, "match_id", "left_semi").withColumn("change", F.lit("-")).select(*delta.columns))
+        if ids or found:
+            delta = cut(delta)
+            matches = cut(merge_matches(old.matches, delta))
+        return StepResult(MatcherState(nxt.graph(old.graph.version + 1), nxt.pruner(steps), matches, nxt), delta, net)
+
     def step(self, old: MatcherState, updates: DataFrame, conflict: str = "cancel") -> StepResult:
+        if self.near:
+            try:
+                return self.step_near(old, updates, conflict)
+            except nearby.TooLarge:
+                pass
         net = cut(with_labels(net_updates(updates, old.graph, conflict), old.graph))
         nxt = apply_updates(old.graph, net)
         g = GraphSnapshot(cut(nxt.vertices), cut(nxt.edges), nxt.version)

@@ -54,6 +54,16 @@ def test_streaming_replay_and_restart(spark, tmp_path):
     assert got == {(1, "+"), (2, "-")} and store.version() == 2
     run.step(spark.createDataFrame([rows[0]], "seq long, op string, src long, dst long"), 1)
     assert store.version() == 2
+    # a new matcher for every batch finds graph and matches in the store; with and without a base between
+    for every in (1, 2, 16):
+        again = VersionedStore(spark, str(tmp_path / f"again{every}"))
+        for k, r in enumerate(rows):
+            StreamingMatcher(DeltaMatcher(q), g, again, base_every=every).step(spark.createDataFrame([r], "seq long, op string, src long, dst long"), k)
+        delta = again.read_all("match_delta", again.version()).collect()
+        assert {(r["version"], r["change"]) for r in delta} == {(1, "+"), (2, "-")}
+        last = StreamingMatcher(DeltaMatcher(q), g, again)
+        assert last.state.matches.count() == 0 and last.version == 2
+        assert {(r["src"], r["dst"]) for r in last.state.graph.edges.collect()} == {(1, 2), (3, 5), (3, 1)}
 
 
 def test_readers(spark, tmp_path):

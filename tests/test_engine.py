@@ -210,3 +210,72 @@ def test_appear_and_dissolve(spark):
     u = updates(spark, [("+", 2, 3), ("+", 4, 3), ("+", 3, 1), ("-", 2, 3)]).withColumn("batch", F.col("seq"))
     got = {(r["version"], r["change"], tuple(r["binding"])) for r in DeltaMatcher(TAILED).replay(g, u, 4).collect()}
     assert got == {(3, "+", (1, 2, 3, 5)), (4, "-", (1, 2, 3, 5))}
+
+
+def test_near_steps_equal_brute_force(spark):
+    """Random batches worked out on the driver: graph, relation, counters and matches after each are those of the whole graph."""
+    import random
+
+    from duograph.model import GraphSnapshot
+    from duograph.operators.delta import DeltaMatcher
+    from duograph.operators.localmatch import match_local
+    from duograph.plans.query import QueryGraph
+
+    rng = random.Random(11)
+    q = QueryGraph((0, 1, 0, 2), ((0, 1), (1, 2), (2, 0), (2, 3)))
+    label = {i: rng.randrange(3) for i in range(30)}
+    edges = {(a, b) for a, b in ((rng.randrange(30), rng.randrange(30)) for _ in range(110)) if a != b}
+    g = GraphSnapshot.of(spark.createDataFrame(sorted(label.items()), "vid long, label int"), spark.createDataFrame(sorted(edges), "src long, dst long"))
+    matcher = DeltaMatcher(q)
+    state = matcher.initialise(g)
+    embeddings = lambda: set(match_local([(a, b, label[a], label[b]) for a, b in edges if a in label and b in label], q))
+    had = embeddings()
+    for k in range(3):
+        ops = [(n, rng.choice("+-"), rng.randrange(31), rng.randrange(30)) for n in range(25)]
+        ops = [x for x in ops if x[2] != x[3]]
+        r = matcher.step(state, spark.createDataFrame(ops, "seq long, op string, src long, dst long"), "last_wins")
+        state = r.state
+        assert state.laid is not None
+        for _, op, a, b in ops:
+            (edges.add if op == "+" else edges.discard)((a, b))
+        rel = {(i, v) for v, x in label.items() for i in range(q.n) if q.labels[i] == x}
+        while True:
+            keep = {
+                (i, v) for i, v in rel
+                if all(any((b, w) in rel for x, w in edges if x == v) for a, b in q.edges if a == i)
+                and all(any((a, w) in rel for w, x in edges if x == v) for a, b in q.edges if b == i)
+            }
+            if keep == rel:
+                break
+            rel = keep
+        now = embeddings()
+        fits = {(q.labels[a], q.labels[b]) for a, b in q.edges}
+        near = {(a, b) for a, b in edges if (label.get(a), label.get(b)) in fits}
+        want = {
+            v: (
+                sum(1 << i for i in range(q.n) if (i, v) in rel),
+                [sum((i, w) in rel for a, w in near if a == v) for i in range(q.n)],
+                [sum((i, a) in rel for a, w in near if w == v) for i in range(q.n)],
+            )
+            for v, x in label.items()
+        }
+        assert {x["vid"]: (x["match_mask"], x["child_support"], x["parent_support"]) for x in state.pruner.vertices.collect()} == want
+        assert {(x["src"], x["dst"]) for x in state.graph.edges.collect()} == edges
+        assert {x["change"] + str(x["binding"]) for x in r.delta.collect()} == {"+" + str(list(x)) for x in now - had} | {"-" + str(list(x)) for x in had - now}
+        assert {tuple(x["binding"]) for x in state.matches.collect()} == now
+        had = now
+
+
+def test_a_batch_too_large_for_the_driver_is_distributed(spark, monkeypatch):
+    from duograph.model import GraphSnapshot
+    from duograph.operators import nearby
+    from duograph.operators.delta import DeltaMatcher
+    from duograph.plans.query import triangle
+
+    monkeypatch.setattr(nearby, "UPDATES", 1)
+    v = spark.createDataFrame([(0, 0), (1, 1), (2, 2)], "vid long, label int")
+    g = GraphSnapshot.of(v, spark.createDataFrame([(0, 1)], "src long, dst long"))
+    m = DeltaMatcher(triangle())
+    u = spark.createDataFrame([(0, "+", 1, 2), (1, "+", 2, 0)], "seq long, op string, src long, dst long")
+    r = m.step(m.initialise(g), u)
+    assert r.state.laid is None and [x["change"] for x in r.delta.collect()] == ["+"]
