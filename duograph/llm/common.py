@@ -39,12 +39,15 @@ def n_words_of(text: Column) -> Column:
 def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share: the context's checkpoint folder.
 
-    A folder of our own is set only where neither the context nor spark.checkpoint.dir names one, as in tests on one
-    machine.
+    A folder of our own is set only where neither the context nor spark.checkpoint.dir names one and the master is local,
+    as in tests; on a cluster that is an error.
     """
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="duograph-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir names no folder that all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="duograph-"))
     return sc.getCheckpointDir()
 
 
@@ -54,33 +57,49 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: A key is hot from this many rows on, or this part of all rows; so there are at most HOT_PARTS hot keys.
+HOT_ROWS, HOT_PARTS = 1_000, 50_000
+
+
+def join_keyed(rows: DataFrame, one: DataFrame, key: str, total: int, count: str = "n") -> DataFrame:
+    """Inner join of ``rows``, ``total`` in number, with a table of one row for each key; its column ``count`` is no less
+    than the rows a key has.  Hot keys, of which there can't be more than HOT_PARTS, are broadcast, so that their rows
+    stay where they lie; all others have few rows each and are shuffled."""
+    limit = max(HOT_ROWS, total // HOT_PARTS)
+    hot, rest = one.where(F.col(count) > limit).drop(count), one.where(F.col(count) <= limit).drop(count)
+    cold = rows.join(F.broadcast(hot.select(key)), key, "left_anti")
+    return rows.join(F.broadcast(hot), key).unionByName(cold.join(rest, key))
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b", guard: int = 60) -> DataFrame:
     """(node, root): the smallest node reachable over undirected edges (a, b), for every node that has an edge.
 
     Alternates two rewirings until nothing moves: every node hands its larger neighbours, then its smaller ones, the
     smallest node it knows.  Rounds grow with the logarithm of the longest chain; each is two grouped minima with
-    partial aggregation, so that a hub's neighbours never meet in one task.
+    partial aggregation, and hubs' minima are broadcast, so that a hub's neighbours never meet in one task.
     """
     e = durable(
         edges.select(F.col(a).alias("a"), F.col(b).alias("b")).where("a <> b")
         .select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     )
-    seen = None
-    for _ in range(guard):
+    seen, rows = None, 2 * e.count()
+    for _ in range(guard if rows else 0):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        small = large.groupBy("u").agg(F.min("v").alias("m"))
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+        large = join_keyed(both.where("v > u"), low, "u", rows).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        small = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
         e = durable(
-            large.join(small, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
+            join_keyed(large, small, "u", rows).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
             .unionByName(small.select("u", F.col("m").alias("v"))).distinct()
         )
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        rows = 2 * now[0]
         if now == seen:
             break
         seen = now
     else:
-        raise RuntimeError("components did not settle")
+        if rows:
+            raise RuntimeError("components did not settle")
     return e.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(
         e.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
     )

@@ -1,6 +1,7 @@
 """Quality rules, secrets, SimHash, line dedup, mixing: brute force on small tables with awkward rows."""
 
 import hashlib
+import random
 import re
 from collections import Counter
 from itertools import combinations
@@ -200,18 +201,64 @@ def test_near_copies(spark):
     assert sorted(kept) == sorted([*want.values(), 10_000])
 
 
+def plain_runs(rows, run_words=30):
+    """What repeated runs leave of the texts, by brute force: doc_id -> (text, spans)."""
+    pattern, seen, out = re.compile(r"[^.!?\n]+[.!?]*|[.!?]+|\n"), set(), {}
+    for i, t in sorted(rows, key=lambda r: (r[0] is None, r[0] or 0)):
+        parts = [(m[0], m.start(), m.end()) for m in pattern.finditer(t or "")]
+        state = []
+        for x, _, _ in parts:
+            norm = " ".join(WORD.findall(x.lower()))
+            state.append("blank" if not norm else "again" if norm in seen else "new")
+            seen.add(norm)
+        spans = []
+        for group in re.finditer(r"(?:a[ab]*a|a)", "".join(x[0] for x in state)):
+            lo, hi = group.span()
+            if sum(len(WORD.findall(x)) for x, _, _ in parts[lo:hi]) >= run_words:
+                lines = (lo == 0 or parts[lo - 1][0] == "\n") and hi < len(parts) and parts[hi][0] == "\n"
+                spans.append((parts[lo][1], parts[hi - 1][2] + lines))
+        text, end = "", 0
+        for s, e in spans:
+            text, end = text + t[end:s], e
+        out[i] = (text + t[end:] if spans else t, ",".join(f"{s}:{e}" for s, e in spans))
+    return out
+
+
 def test_line_dedup(docs, empty, spark):
-    a, b = "the first of the long lines that several documents share", "another line which has got ten words in it here"
-    rows = [(3, f"x\n{a}\ny"), (1, f"{a}\n{b}\n{a.upper()}"), (2, f"{b}  \nshort\n {a}"), (9, None), (8, ""), (None, a)]
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    sentence = lambda n: " ".join(word() for _ in range(n)) + "."
+    passage = [sentence(9) for _ in range(6)]
+    wrap = lambda: rng.choice([" ", "\n", "  ", "\n\n"])
+    rows = [(None, " ".join(passage)), (500, None), (501, ""), (502, "\n".join(passage) + "\nthe end"), (503, "x\n" + " ".join(p.upper() for p in passage) + "\ny")]
+    for i in range(40):
+        own = [sentence(rng.randint(3, 12)) for _ in range(6)]
+        k, n = rng.randrange(7), rng.randint(1, 6)
+        own[k:k] = passage[:n]
+        rows.append((i, "".join(x + wrap() for x in own)))
     got = {r["doc_id"]: (r["text"], r["removed"]) for r in linededup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    n = len(a) + 1 + len(b) + 1
-    assert got[1] == (f"{a}\n{b}", f"{n}:{n + len(a)}") and got[3][0] == "x\ny" and got[2][0] == "short"
-    assert got[3][1] == f"2:{2 + len(a)}" and got[9] == (None, "") and got[8] == ("", "") and got[None][0] == ""
+    assert got == plain_runs(rows)
+    assert got[503][0] == "x\ny" and got[502][0] == "the end" and got[None][0] == "" and got[500] == (None, "") and got[501] == ("", "")
+    lines = [(1, "a b\nc d"), (2, "A  b\nc d\ne"), (3, "e\nf")]
+    whole = {r["doc_id"]: r["text"] for r in linededup.deduplicate(spark.createDataFrame(lines, "doc_id long, text string"), linededup.LINE, 1).collect()}
+    assert whole == {1: "a b\nc d", 2: "e", 3: "f"}
     out = linededup.deduplicate(docs)
     assert out.columns == [*docs.columns, "n_removed", "removed_chars", "removed"] and out.count() == len(ROWS)
     assert linededup.deduplicate(empty).count() == 0
 
 
+def test_a_line_in_every_document(spark, monkeypatch):
+    """The hot line's first occurrence is broadcast; nothing is lost."""
+    from duograph.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 5)
+    monkeypatch.setattr(common, "HOT_PARTS", 10)
+    hot = " ".join(f"w{i}" for i in range(35)) + "."
+    rows = [(i, f"{hot}\nown words of {i}" if i % 3 else f"other {i}. {hot}") for i in range(300)]
+    got = linededup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sum(r["n_removed"] for r in got) == 299 and {r["doc_id"]: (r["text"], r["removed"]) for r in got} == plain_runs(rows)
+
+
 def test_mixing(docs, empty, monkeypatch):
     monkeypatch.setattr(mixing, "BUCKET", 2)
     monkeypatch.setattr(mixing, "FAN", 2)
