@@ -12,6 +12,7 @@ length are padded with zeros.  Of rows with one id the smallest vector is taken.
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,6 +28,8 @@ SCALE = 1024
 BLOCK = 128
 CHUNK = 4096
 QUERIES = 1024
+#: Chunks whose results for a query meet in one group.
+MERGE = 256
 RESULT = "query_id long, vec_id long, score long"
 
 
@@ -107,7 +110,7 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
 
         def batch(ids: list, terms: list) -> pa.RecordBatch:
             flat = matrix(terms, width).astype("<i8") if kind is np.float64 else None
-            data = flat.tobytes() if flat is not None else repr(terms).encode()
+            data = flat.tobytes() if flat is not None else json.dumps(terms).encode()
             place = [TaskContext.get().partitionId()]
             return pa.record_batch([pa.array(place, pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([data], pa.binary())], ["p", "ids", "data"])
 
@@ -129,7 +132,7 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
         def unpack(ids, data) -> np.ndarray:
             if kind is np.float64:
                 return np.frombuffer(data, "<i8").reshape(len(ids), -1).astype(np.float64)
-            rows = [[*r, *[0] * (width - len(r))] for r in eval(data.decode(), {"__builtins__": {}})]  # noqa: S307
+            rows = [[*r, *[0] * (width - len(r))] for r in json.loads(data)]
             return np.array(rows, object)
 
         for f in frames:
@@ -138,9 +141,16 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
                 yield pd.DataFrame(found, columns=["query_id", "vec_id", "score"])
 
     found = work.select("c_ids", "c_data", "q_ids", "q_data").mapInPandas(run, RESULT)
-    best = found.groupBy("query_id").agg(
-        F.slice(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("neg"), "vec_id"))), 1, k).alias("best")
-    )
+    def kept(rows: DataFrame, *keys) -> DataFrame:
+        return rows.groupBy("query_id", *keys).agg(F.slice(F.array_sort(F.collect_list(F.struct("neg", "vec_id"))), 1, k).alias("best"))
+
+    # a group holds at most k rows of MERGE chunks, a last one k of each part
+    rows = found.select("query_id", "vec_id", (-F.col("score")).alias("neg"))
+    while n_chunks > MERGE:
+        n_chunks = -(-n_chunks // MERGE)
+        parted = kept(rows, F.pmod(F.xxhash64("vec_id"), F.lit(n_chunks)).alias("part"))
+        rows = parted.select("query_id", F.explode("best").alias("b")).select("query_id", "b.neg", "b.vec_id")
+    best = kept(rows)
     return best.select("query_id", F.posexplode("best").alias("i", "b")).select(
         "query_id", (F.col("i") + 1).cast("int").alias("rank"), "b.vec_id", (-F.col("b.neg")).alias("score")
     )
