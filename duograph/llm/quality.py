@@ -130,9 +130,11 @@ class Measured:
 def measure(docs: DataFrame, rules: Collection[Rule] = RULES, sample_rows: int = SAMPLE_ROWS) -> list[Measured]:
     """Cost and share of rejections of each rule on the sample, best rejection per cost first; ties by name.
 
-    The sample is the first ``sample_rows`` rows that a seeded Bernoulli draw meets, so a large table is not read whole.
+    The sample is a seeded draw of about ``sample_rows`` rows from all of the table, at a rate from its counted rows; its
+    rows stay in the partitions they come from.
     """
-    sample = docs.select(text_of().alias("text")).sample(0.25, 7).limit(sample_rows).cache()
+    rate = min(1.0, sample_rows / max(docs.count(), 1))
+    sample = docs.select(text_of().alias("text")).sample(rate, 7).cache()
     try:
         rows = max(sample.count(), 1)
 
