@@ -2,8 +2,10 @@
 
 Texts up to ``GIANT`` characters go through the library.  A longer text is cut into chunks of fixed length.  A boundary
 state says how far a piece reaches over a cut and, for BPE models, which piece it is.  Every chunk yields a transfer
-matrix from entry states to exit states; matrices combine in the max-plus semiring, which is associative, and give each
-chunk its entry and exit state; then every chunk is backtraced on its own.
+matrix from entry states to exit states; matrices combine in the max-plus semiring, which is associative, so neighbours
+are combined ``FAN`` at a time, level by level, until a document has few.  From the top the states on the best path are
+handed down: a group that knows where its path comes in and goes out gives every member its entry and exit state.  Then
+every chunk is backtraced on its own.  No group holds more than FAN matrices, however long the document.
 
 Weights depend on the model's kind.  Unigram: a piece's score.  BPE: zero where two neighbouring pieces are what merging
 would leave of their joint text, minus infinity elsewhere; exactly one path survives, the one that merging gives, so the
@@ -17,7 +19,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import lru_cache, reduce
 
 import pandas as pd
 import pyarrow as pa
@@ -29,6 +31,8 @@ from duograph.llm.common import durable, text_of
 
 GIANT = 1 << 16
 CHUNK = 1 << 14
+#: Neighbouring matrices that one group combines.
+FAN = 16
 SPACE = "▁"
 State = tuple[int, int]
 
@@ -218,9 +222,9 @@ def product(a: dict, b: dict) -> dict:
     return out
 
 
-def settle(matrices: list[dict]) -> list[tuple[tuple, tuple]]:
-    """Entry and exit state of every chunk on the best path: prefix products forward, choices backward."""
-    value, back = {(0, ""): 0.0}, []
+def settle(matrices: list[dict], begin: tuple = (0, ""), end: tuple | None = None) -> list[tuple[tuple, tuple]]:
+    """Entry and exit state of every matrix on the best path from ``begin`` to ``end``, or to the best end."""
+    value, back = {begin: 0.0}, []
     for m in matrices:
         now, choice = {}, {}
         for e, v in value.items():
@@ -229,7 +233,7 @@ def settle(matrices: list[dict]) -> list[tuple[tuple, tuple]]:
                     now[x], choice[x] = v + w, e
         back.append(choice)
         value = now
-    state = max(value, key=value.get)
+    state = max(value, key=value.get) if end is None else end
     out = []
     for choice in reversed(back):
         out.append((choice[state], state))
@@ -237,6 +241,56 @@ def settle(matrices: list[dict]) -> list[tuple[tuple, tuple]]:
     return out[::-1]
 
 
+MATRIX = "doc long, chunk int, i long, ip string, o long, op string, v double"
+STATES = "doc long, chunk int, i long, ip string, o long, op string"
+
+
+def unpacked(x: pd.DataFrame) -> list[tuple[int, dict]]:
+    """(number, matrix) in order from rows of MATRIX."""
+    found: dict[int, dict] = {}
+    for n, i, ip, o, op, v in zip(x["chunk"], x["i"], x["ip"], x["o"], x["op"], x["v"]):
+        found.setdefault(n, {}).setdefault((i, ip), {})[(o, op)] = v
+    return sorted(found.items())
+
+
+def combined(table: DataFrame) -> DataFrame:
+    """One matrix for every FAN neighbours of a document."""
+
+    def run(x: pd.DataFrame) -> pd.DataFrame:
+        m = reduce(product, [m for _, m in unpacked(x)])
+        doc, n = x["doc"].iloc[0], int(x["chunk"].iloc[0]) // FAN
+        return pd.DataFrame([(doc, n, *e, *o, v) for e, row in m.items() for o, v in row.items()], columns=["doc", "chunk", "i", "ip", "o", "op", "v"])
+
+    return table.groupBy("doc", F.floor(F.col("chunk") / FAN).alias("part")).applyInPandas(run, MATRIX)
+
+
+def states(table: DataFrame, most: int) -> DataFrame:
+    """Entry and exit state of every chunk, for matrices of documents with up to ``most`` chunks."""
+
+    def rows(x: pd.DataFrame, begin: tuple, end: tuple | None) -> pd.DataFrame:
+        own = unpacked(x)
+        path = settle([m for _, m in own], begin, end)
+        return pd.DataFrame([(x["doc"].iloc[0], n, *e, *o) for (n, _), (e, o) in zip(own, path)], columns=["doc", "chunk", "i", "ip", "o", "op"])
+
+    def top(x: pd.DataFrame) -> pd.DataFrame:
+        return rows(x, (0, ""), None)
+
+    def inside(x: pd.DataFrame) -> pd.DataFrame:
+        f = x.iloc[0]
+        return rows(x, (f["bi"], f["bip"]), (f["bo"], f["bop"]))
+
+    levels = [table]
+    while most > FAN:
+        levels.append(durable(combined(levels[-1])))
+        most = -(-most // FAN)
+    known = levels.pop().groupBy("doc").applyInPandas(top, STATES)
+    for level in reversed(levels):
+        above = known.toDF("doc", "part", "bi", "bip", "bo", "bop")
+        met = level.withColumn("part", F.floor(F.col("chunk") / FAN).cast("int")).join(above, ["doc", "part"])
+        known = met.groupBy("doc", "part").applyInPandas(inside, STATES)
+    return known
+
+
 _MODELS: dict[str, Model] = {}
 
 
@@ -294,16 +348,6 @@ def encode_giants(docs: DataFrame, path: str, size: int = CHUNK) -> DataFrame:
                     out += [(doc, n, e + at, ep, x + at, xp, v) for (x, xp), v in row.items()]
             yield pd.DataFrame(out, columns=["doc", "chunk", "i", "ip", "o", "op", "v"])
 
-    def states(x: pd.DataFrame) -> pd.DataFrame:
-        found = []
-        for _, c in x.sort_values("chunk", kind="stable").groupby("chunk"):
-            m: dict = {}
-            for i, ip, o, op, v in zip(c["i"], c["ip"], c["o"], c["op"], c["v"]):
-                m.setdefault((i, ip), {})[(o, op)] = v
-            found.append(m)
-        rows = [(x["doc"].iloc[0], n, *e, *o) for n, (e, o) in enumerate(settle(found))]
-        return pd.DataFrame(rows, columns=["doc", "chunk", "i", "ip", "o", "op"])
-
     def traced(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         m = model(path)
         for b in batches:
@@ -313,9 +357,9 @@ def encode_giants(docs: DataFrame, path: str, size: int = CHUNK) -> DataFrame:
             ]
             yield pd.DataFrame({"doc_id": b["doc_id"], "doc": b["doc"], "chunk": b["chunk"], "ids": ids})
 
-    table = parts.select("doc", "chunk", "at", "lo", "hi", "text").mapInPandas(matrices, "doc long, chunk int, i long, ip string, o long, op string, v double")
-    known = table.groupBy("doc").applyInPandas(states, "doc long, chunk int, i long, ip string, o long, op string")
-    out = parts.join(known, ["doc", "chunk"]).mapInPandas(traced, "doc_id long, doc long, chunk int, ids array<int>")
+    most = (parts.agg(F.max("chunk")).first()[0] or 0) + 1
+    table = parts.select("doc", "chunk", "at", "lo", "hi", "text").mapInPandas(matrices, MATRIX)
+    out = parts.join(states(durable(table) if most > FAN else table, most), ["doc", "chunk"]).mapInPandas(traced, "doc_id long, doc long, chunk int, ids array<int>")
     return out.groupBy("doc").agg(
         F.first("doc_id").alias("doc_id"), F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("chunk", "ids"))), lambda x: x["ids"])).alias("ids")
     )

@@ -46,6 +46,12 @@ HINT = re.compile(
     re.I,
 )
 PIECE = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+TAG_START = re.compile(r"</?[a-zA-Z!?]")
+#: A tag whose quotes don't close ends at the next bracket.
+BROKEN = re.compile(r"<(/?)([a-zA-Z][^\s/<>]*)([^<>]*)>")
+#: Tags of a page that may search their closing quotes to the page's end; after that many all tags are read as broken
+#: ones, which keeps reading linear in the page's length.
+OPEN_ENDS = 16
 MARK = re.compile(r"\b(class|id|role|hidden)\s*=?\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]*))", re.I)
 WHITE = re.compile(r"\s+")
 #: Hosts up to which the regions (some 100 bytes each) are sent to all executors.
@@ -80,16 +86,24 @@ def blocks(html: str):
                 return text
         return ""
 
-    heading = False
+    heading, open_ends = False, 0
     while at < end:
-        m = PIECE.search(html, at)
-        if m is None:
+        lt = html.find("<", at)
+        if lt < 0:
             buffer.append(html[at:])
             break
-        if m.start() > at:
-            buffer.append(html[at : m.start()])
+        if lt > at:
+            buffer.append(html[at:lt])
+        m = PIECE.match(html, lt) if open_ends < OPEN_ENDS or html.startswith("<!--", lt) else None
+        if m is None:
+            open_ends += bool(TAG_START.match(html, lt))
+            m = BROKEN.match(html, lt)
+        if m is None:
+            buffer.append("<")
+            at = lt + 1
+            continue
         at = m.end()
-        name = (m[2] or "").lower()
+        name = (m[2] or "").lower()  # comments and declarations have none
         if not name:
             continue
         if name == "br":
@@ -126,7 +140,9 @@ def blocks(html: str):
         elif opens and (name not in LEAVES or hint):
             around = {x.name for x in stack}
             skip = inside.skip or name in NOT_TEXT or hint and name not in ("html", "body", "article", "main") or name == "header" and not around & MAIN
-            known = ".".join(sorted(set(marks(m[3]).split())))[:60]
+            known = ".".join(sorted(set(marks(m[3]).split())))
+            if len(known) > 60:  # long lists of classes stand by their digest
+                known = xxhash.xxh3_128_hexdigest(known.encode("utf-8", "surrogatepass"))
             own = f"{inside.path}>{name}" + (f".{known}" if known else "")
             stack.append(Node(name, own, skip))
             yield own, skip, "", own, False

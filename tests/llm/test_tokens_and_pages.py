@@ -83,6 +83,20 @@ def test_spm_scan_equals_the_library(spark):
     assert spm.encode_report(d.where(F.lit(False))).count() == 0
 
 
+def test_spm_tree_has_levels_and_takes_default_giants(spark, monkeypatch):
+    """Groups of three make several levels over a long text; a text over the default bound takes the scan unasked."""
+    monkeypatch.setattr(spm, "FAN", 3)
+    m = spm.model(spm.default_model())
+    rng = random.Random(7)
+    text = "".join(rng.choice("abcdehtinrsou  ,.") for _ in range(2500))
+    giant = " ".join(rng.choice(["the", "other", "therother", "naïve", "日本語", "a"]) for _ in range(18000))
+    assert len(giant) > spm.GIANT
+    d = spark.createDataFrame([(1, text), (2, giant), (3, "short")], "doc_id long, text string")
+    got = {r["doc_id"]: list(r["ids"]) for r in spm.encode(d.where("doc_id <> 2"), giant=150, size=70).collect()}
+    assert got == {1: m.sp.encode(text), 3: m.sp.encode("short")}
+    assert {r["doc_id"]: list(r["ids"]) for r in spm.encode(d).collect()} == got | {2: m.sp.encode(giant)}
+
+
 def test_max_plus_products_associate():
     m = spm.model(spm.default_model())
     s = spm.escaped(m, "therother" * 30)
@@ -162,3 +176,17 @@ def test_pipeline(spark, tmp_path):
     want = sorted((r["doc_id"], sp.encode(r["text"])) for r in kept[3].collect())
     assert sorted((r["doc_id"], list(r["ids"])) for r in P.run(spark, str(tmp_path)).collect()) == want
     assert [n for n, _ in P.STAGES][1] == "near duplicates" and all((mixing, quality, secrets, simhash))
+
+
+def test_broken_quotes_and_long_classes():
+    assert template.extract('<article><p>a <a title="x>y</a> z</p></article>', "") == "a y z"
+    assert template.extract('<article><p>2 < 3 and <b data-x="<i>q</i>">bold</b></p></article>', "") == "2 < 3 and bold"
+    import time
+
+    for page in ("<a " * 40_000, '<a href="x ' * 40_000, '<a href="x ' * 20_000 + ">", "<!-- " * 40_000, "<!x " * 40_000):
+        began = time.perf_counter()
+        list(template.blocks(page))
+        assert time.perf_counter() - began < 5
+    one, two = ("c" * 70 + x for x in "ab")
+    paths = {o for _, _, _, o, _ in template.blocks(f'<div class="{one}">x</div><div class="{two}">y</div>') if o}
+    assert len(paths) == 2
