@@ -129,7 +129,9 @@ GROUP = 4
 HUBS = 4
 PASSES = 2
 #: Members, and shingles, on either side of a cell in which the members of a long list meet.
-BLOCK, ITEMS = 256, 1_000_000
+BLOCK, ITEMS = 2048, 4_000_000
+#: Rows (some 60 bytes each) up to which a counted table of documents' names is broadcast.
+BROADCAST_ROWS = 500_000
 #: Standard errors by which a pair's tally may stay under its expectation.
 SLACK = 4.0
 _MIX = np.random.default_rng(SEED).integers(1, 1 << 32, (2, POSITIONS), dtype=np.uint64).astype(np.uint32)
@@ -181,6 +183,14 @@ def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
     return docs.select("node", text_of().alias("text")).mapInArrow(run, "node binary, items array<long>")
 
 
+def matching(docs: DataFrame, wanted: DataFrame, how: str = "inner") -> DataFrame:
+    """Joins documents with rows (doc_id, row_key, ...) of a materialised table, which is broadcast while it has few rows,
+    so that whole texts move only where it is large."""
+    rows = wanted.withColumnsRenamed({"doc_id": "_d", "row_key": "_r"})
+    rows = F.broadcast(rows) if wanted.count() <= BROADCAST_ROWS else rows
+    return keyed(docs).join(rows, F.col("doc_id").cast("long").eqNullSafe(F.col("_d")) & (F.col("row_key") == F.col("_r")), how)
+
+
 def tally(a: Column, b: Column) -> Column:
     """Positions at which two sketches, as words of eight bytes, have the same byte."""
 
@@ -201,7 +211,8 @@ def crossing_links(crowd: DataFrame, roots: DataFrame, sets_of, bound: float) ->
     """(a, b): links between members (key, node, words, size) of a list that lie in different components.
 
     Members of a list's largest component needn't meet each other.  All others meet the whole list, block by block: the
-    lists are dealt out in cells of up to BLOCK members, or ITEMS shingles, on either side.
+    lists are dealt out in cells of up to BLOCK members, or ITEMS shingles, on either side.  Members that share several
+    lists meet in the first of them.
     """
     placed = durable(crowd.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")))
     total = F.struct(F.count("*").alias("n"), F.sum("size").alias("items"))
@@ -229,11 +240,15 @@ def crossing_links(crowd: DataFrame, roots: DataFrame, sets_of, bound: float) ->
         ends = np.cumsum([0, *(len(x) for x in items)])
         known, ids = np.unique(items.flatten().to_numpy(zero_copy_only=False), return_inverse=True)
         flag, a, b = np.zeros(len(known), bool), [], []
-        met = np.flatnonzero(~asks)
+        met, group = np.flatnonzero(~asks), cell["key"][0].as_py() >> 32
         for x in np.flatnonzero(asks):
             # two members that both ask meet once
             ask = [y for y in met if root[y] != root[x] and (not first[y] or node[x] < node[y])]
-            ask = [y for y, n in zip(ask, (words[ask] == words[x]).sum(1)) if n >= least_tally(bound)]
+            if not ask:
+                continue
+            alike = words[ask] == words[x]
+            earlier = alike.reshape(len(ask), -1, GROUP).all(2)[:, :group].any(1)
+            ask = [y for y, n, seen in zip(ask, alike.sum(1), earlier) if n >= least_tally(bound) and not seen]
             mine = ids[ends[x] : ends[x + 1]]
             flag[mine] = True
             for y in ask:
@@ -261,18 +276,15 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         .agg(F.min(F.struct("doc_id", "row_key")).alias("head"), F.min("words").alias("words"), F.min("size").alias("size"))
     )
     half = lambda i: F.shiftrightunsigned(F.get("words", F.lit(i // 2)), 32 * (i % 2)).bitwiseAND(F.lit(0xFFFFFFFF))
-    keys = F.array(*[F.struct(F.lit(i).alias("i"), half(i).alias("bytes")) for i in range(POSITIONS // GROUP)])
+    keys = F.array(*[F.lit(i << 32).bitwiseOR(half(i)) for i in range(POSITIONS // GROUP)])
     alike = F.least("size", "hub_size") >= F.lit(bound) * F.greatest("size", "hub_size") - 1e-9
     near = alike & (tally(F.col("words"), F.col("hub_words")) >= least_tally(bound))
     ends = [F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")]
 
     def sets_of(who: DataFrame) -> DataFrame:
         """The shingle sets of distinct nodes; only their texts are read into sets."""
-        wanted = who.join(nodes, "node").select("node", "head.*")
-        texts = keyed(docs).select(F.col("doc_id").cast("long").alias("d"), F.col("row_key").alias("r"), "text").join(
-            wanted, F.col("d").eqNullSafe(F.col("doc_id")) & (F.col("r") == F.col("row_key"))
-        )
-        return durable(shingle_sets(texts.select("node", "text"), k).dropDuplicates(["node"]))
+        wanted = durable(who.join(nodes, "node").select("node", "head.*"))
+        return durable(shingle_sets(matching(docs, wanted).select("node", "text"), k).dropDuplicates(["node"]))
 
     def verified(asked: DataFrame) -> DataFrame:
         """Those of the pairs (a, b) that whole shingle sets confirm."""
@@ -281,10 +293,15 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         common = F.size(F.array_intersect("of_a", "of_b"))
         return durable(both.where(common >= F.lit(bound) * (F.size("of_a") + F.size("of_b") - common) - 1e-9).select("a", "b"))
 
-    members, crowd, found = nodes.select("node", "words", "size", F.explode(keys).alias("key")), None, None
+    # lists hold names alone; sketches join only what shares a list
+    members, crowd, found = nodes.select("node", F.explode(keys).alias("key")), None, None
     for _ in range(PASSES):
         sized = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
         met = durable(members.join(sized, "key"))
+        if met.isEmpty():
+            break
+        own = nodes.join(met.select("node").distinct(), "node", "left_semi").select("node", "words", "size")
+        met = durable(met.join(own, "node"))
         light, dense = met.where(F.col("n") <= 2 * HUBS), met.where(F.col("n") > 2 * HUBS)
         crowd = dense.drop("n") if crowd is None else crowd
         dense = durable(dense.join(dense.groupBy("node").agg(F.sum("n").alias("score")), "node"))
@@ -303,7 +320,9 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         link = verified(durable(few.unionByName(tried).distinct()))
         found = link if found is None else found.unionByName(link)
         linked = link.select(F.col("a").alias("node")).unionByName(link.select(F.col("b").alias("node"))).distinct()
-        members = durable(dense.join(linked, "node", "left_anti").select("node", "words", "size", "key"))
+        members = durable(dense.join(linked, "node", "left_anti").select("node", "key"))
+    if found is None:
+        return docs.sparkSession.createDataFrame([], "a binary, b binary")
     return found.unionByName(crossing_links(crowd, components(found), sets_of, bound)).distinct()
 
 
@@ -317,15 +336,17 @@ def deduplicate(docs: DataFrame, k: int = 5, bound: float = 0.8) -> DataFrame:
     """One document of each group of near copies: the one with the smallest id; all columns as they came."""
     rows, roots = near_groups(docs, k, bound)
     best = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row_key")).alias("best")
-    counted = F.count("*").alias("rows")
     # copies of one shingle set first, so that a hot node is summed up where it lies
-    node = rows.groupBy("node", "doc_id", "row_key").agg(counted).groupBy("node").agg(best, F.max_by("rows", F.struct((~F.col("doc_id").isNull()), -F.col("doc_id"), -F.col("row_key"))).alias("rows"))
-    kept = (
-        node.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        .groupBy("root").agg(F.min(F.struct("best", "rows")).alias("one"))
-        .select(F.col("one.best.doc_id").alias("_d"), F.col("one.best.row_key").alias("_r"), F.col("one.rows").alias("_n"))
-    )
+    node = rows.groupBy("node", "doc_id", "row_key").agg(F.count("*").alias("rows")).groupBy("node").agg(best)
+    placed = node.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    kept = placed.groupBy("root").agg(F.min("best").alias("best")).select("best.doc_id", "best.row_key", F.lit(True).alias("stays"))
+    # what goes is less than what stays: all other rows, and repeats of rows that stay
+    every = rows.groupBy("doc_id", "row_key").agg(F.count("*").alias("rows"))
+    same = lambda x, y: x.doc_id.eqNullSafe(y.doc_id) & (x.row_key == y.row_key)
+    gone = durable(
+        every.join(kept, same(every, kept), "left").where(kept["stays"].isNull() | (every["rows"] > 1)).select(every["doc_id"], every["row_key"], kept["stays"])
+    )
     columns = docs.columns
-    chosen = keyed(docs).join(kept, F.col("doc_id").cast("long").eqNullSafe(F.col("_d")) & (F.col("row_key") == F.col("_r")))
-    once, again = chosen.where("_n = 1"), chosen.where("_n > 1")
-    return once.select(columns).unionByName(again.dropDuplicates(["_d", "_r"]).select(columns))
+    again = durable(gone.where("stays").drop("stays"))
+    once = matching(docs, gone.drop("stays"), "left_anti").select(columns)
+    return once.unionByName(matching(docs, again).dropDuplicates(["_d", "_r"]).select(columns))
