@@ -5,13 +5,16 @@ longest pieces that each encoding's alphabet holds, and asks two things of every
 of digits only are left out: account, order and phone numbers pass every such test.
 
 * Is it uniform?  Chi-squared over the encoding's alphabet, Wald-Wolfowitz runs about the alphabet's middle, and lag-one
-  serial correlation each give a probability under uniform draws; their Fisher combination must not be extreme.
+  serial correlation each give a probability under uniform draws; u is their Fisher combination.
 * Could ordinary text do that?  The likelihood ratio of uniform draws against the letter frequencies of the document
   itself bounds the probability under ordinary text (a ratio of x has probability 1/x at most), so a longer run has to
   pass a proportionally sharper bar.
 
-The bounds of all candidates of the corpus go through a step-up test at level ``FDR`` in every stratum of length; the
-counts are a fixed number of bins for each stratum, so nothing that reaches the driver grows with the data.
+Both answers make one piece of evidence.  The ratio times a density g(u) has mean one under ordinary text whatever g is,
+since u is uniform under uniform draws; g rises with u and is zero below ``EXTREME``, so the battery's probability counts
+for or against every candidate.  The evidence of all candidates of the corpus goes through a step-up test at level ``FDR``
+in every stratum of length, which holds under any dependence as evidence has mean one; the counts are a fixed number of
+bins for each stratum, so nothing that reaches the driver grows with the data.
 
 Null and empty texts have no spans; a null id is kept; repeated rows are scanned one by one; extra columns are ignored
 by ``scan`` and passed through by ``redact``.
@@ -49,7 +52,7 @@ ALPHABETS = (
     ("base64url", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_"),
 )
 _PLACES = [(n, {c: i for i, c in enumerate(a)}, re.compile(f"[{re.escape(a)}]{{20,}}")) for n, a in ALPHABETS]
-#: Bins of -log10 of the bound, and strata of length by powers of two from 16 on.
+#: Bins of log10 of the evidence, and strata of length by powers of two from 16 on.
 BINS, STRATA = 40, 8
 
 
@@ -110,6 +113,11 @@ def battery(places: list[int], size: int) -> float:
     return math.exp(-half) * (1 + half + half * half / 2)
 
 
+def leaning(u: float) -> float:
+    """log10 of g(u): a density over the battery's probability, in proportion to it from EXTREME on."""
+    return math.log10(2 * u / (1 - EXTREME**2)) if u >= EXTREME else -math.inf
+
+
 def surprise(run: str, size: int, letters: Counter, total: int) -> float:
     """-log10 of the bound on the run's probability as ordinary text: each character at the frequency it has elsewhere
     in the document, with one added for each character of the alphabet."""
@@ -119,7 +127,7 @@ def surprise(run: str, size: int, letters: Counter, total: int) -> float:
 
 
 def candidates(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int, int]]]:
-    """Hex spans, and (start, end, stratum, bin) of runs that pass the battery."""
+    """Hex spans, and (start, end, stratum, bin of the evidence) of all runs tested."""
     hexes, runs, letters, total = [], [], None, 0
     for m in RUN.finditer(text):
         s, e = m.span()
@@ -137,11 +145,11 @@ def candidates(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, i
                 if letters is None:
                     letters = Counter(text)
                     total = len(text)
-                seen = min(float(BINS), max(0.0, surprise(x[0], len(place), letters, total)))
-                fine = battery([place[c] for c in x[0]], len(place)) >= EXTREME
+                weight = leaning(battery([place[c] for c in x[0]], len(place)))
+                seen = min(float(BINS), max(0.0, surprise(x[0], len(place), letters, total) + weight))
                 # padding belongs to the last piece
                 end = e if x.end() == bare else s + x.end()
-                runs.append((s + x.start(), end, min(STRATA - 1, len(x[0]).bit_length() - 5), int(seen) if fine else 0))
+                runs.append((s + x.start(), end, min(STRATA - 1, len(x[0]).bit_length() - 5), int(seen)))
     return hexes, runs
 
 
@@ -173,7 +181,7 @@ def scanned(docs: DataFrame) -> DataFrame:
 
 
 def thresholds(found: DataFrame, level: float = FDR) -> list[int]:
-    """Least bin that counts as a discovery in each stratum (BINS + 1: none): the step-up test on binned bounds."""
+    """Least bin that counts as a discovery in each stratum (BINS + 1: none): the step-up test on binned evidence."""
     counts = found.select(F.explode("runs").alias("r")).groupBy("r.stratum", "r.bin").agg(F.count("*").alias("n")).collect()
     out = []
     for stratum in range(STRATA):

@@ -117,6 +117,24 @@ def test_random_runs_behind_a_name_or_in_mixed_alphabets_are_found(spark):
         assert sum(hidden[i] not in clean[i] for i in range(kind, 100, 5)) >= 18
 
 
+def test_battery_weighs_the_evidence():
+    import math
+    import random
+
+    # the density has mean one over uniform probabilities, so evidence keeps mean one under ordinary text
+    n = 100_000
+    assert abs(sum(10 ** secrets.leaning((i + 0.5) / n) for i in range(n)) / n - 1) < 1e-3
+    assert secrets.leaning(0.9) > secrets.leaning(0.1) > secrets.leaning(0.01) and secrets.leaning(secrets.EXTREME / 2) == -math.inf
+    # the battery's probability is close to uniform for uniform draws, and none is left for ordered ones
+    rng = random.Random(2)
+    u = sorted(secrets.battery([rng.randrange(64) for _ in range(40)], 64) for _ in range(2000))
+    assert all(abs(u[int(2000 * q)] - q) < 0.12 for q in (0.1, 0.25, 0.5, 0.75, 0.9))
+    assert secrets.battery(list(range(40)), 64) < secrets.EXTREME and secrets.battery([7] * 40, 64) < secrets.EXTREME
+    # a run of ordered or repeated rare characters is rare in the text, yet no candidate has evidence
+    text = "plain words go here and there " * 5
+    assert all(b == 0 for run in ("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "Z" * 30) for *_, b in secrets.candidates(text + run)[1])
+
+
 def plain_fp(text, k=3):
     w = (text or "").encode().lower().split()
     sh = [b" ".join(w[i : i + k]) for i in range(max(1, len(w) - k + 1))] if w else []
