@@ -17,12 +17,14 @@ from duograph.operators import graphutil as U
 from duograph.operators import metrics
 from duograph.operators import simulate as S
 from duograph.operators.ball import ball
-from duograph.operators.baseline import SequentialNeighbourhoodMatcher, recompute
+from duograph.operators.baseline import SequentialNeighbourhoodMatcher, cogrouped, recompute
 from duograph.operators.delta import DeltaMatcher
 from duograph.operators.joinmatch import match_join, names, pruned_matches, to_subgraphs
 from duograph.operators.localmatch import match_in_balls
 from duograph.operators.maintain import maintain, safe_deletions, safe_insertions
 from duograph.operators.prune import pruned_graph
+from duograph.operators.trace import relation_sql, trace_update
+from duograph.operators.udtf import canonical, is_match
 from duograph.operators.udtf import register as register_udtfs
 from duograph.operators.updates import apply_updates, net_updates, partition_updates, split_batches, with_labels
 from duograph.plans.loop import cut, shared_folder
@@ -140,6 +142,11 @@ def three_cycles(s, d):
     return x.join(y, "b").join(z, ["c", "a"]).agg(F.count("*").alias("n"))
 
 
+@case("four_cycles", f"with e as materialized ({G.SQL['handoff']}), p as materialized (select x.src a, x.dst m, y.dst c from e x join e y on x.dst = y.src and x.src <> y.dst) select (count(*) // 4)::bigint n from p join p r on r.a = p.c and r.c = p.a and r.m <> p.m")
+def four_cycles(s, d):
+    return U.four_cycles(G.handoff(s, d))
+
+
 @case("triangle_count", f"with e as (select distinct least(src, dst) a, greatest(src, dst) b from ({G.SQL['handoff']})) select count(*)::bigint n from e x join e y on x.a = y.a and x.b < y.b join e z on z.a = x.b and z.b = y.b")
 def triangle_count(s, d):
     return U.triangles(G.handoff(s, d)).agg(F.count("*").alias("n"))
@@ -204,11 +211,48 @@ def _relation(name: str, shape: str, graph: str, dual: bool = True, **how):
 
 for _g, _shape in (("succession", "clique5"), ("succession", "twin_wheel17"), ("handoff", "wheel12"), ("trade", "clique5"), ("succession", "wheel12"), ("bigram", "clique5")):
     _relation(f"dual_relation_{_g}_{_shape}", _shape, _g)
-_relation("sim_relation_trade", "clique5", "trade", dual=False)
+for _g in ("succession", "handoff", "trade", "bigram"):
+    _relation(f"sim_relation_{_g}", "clique5", _g, dual=False)
+_relation("dual_relation_supply_clique5", "clique5", "supply")
 _relation("dual_relation_strategy_mask", "clique5", "handoff", strategy="mask")
 _relation("dual_relation_strategy_pairs", "clique5", "handoff", strategy="pairs")
 
 
+def _agree(other: str):
+    @case(f"dual_relation_{other}_vs_counter", f"with {O.graph('handoff', N, _C5, COPIES)}, {O.relation(_C5)} select count(*)::bigint pairs, 0::bigint differ from r_rel")
+    def agree(s, d):
+        """Pairs of the counter strategy, and pairs that only one of the two strategies has."""
+        g = planted(s, d, "handoff", _C5)
+        one, two = cut(S.simulate(g, _C5)), cut(S.simulate(g, _C5, strategy=other))
+        differ = one.exceptAll(two).unionAll(two.exceptAll(one))
+        return one.agg(F.count("*").alias("pairs")).crossJoin(differ.agg(F.count("*").alias("differ")))
+
+
+for _s in ("mask", "pairs"):
+    _agree(_s)
+
+
+@case("label_prune", f"with {O.graph('trade', N)} select vid from vx where label in {tuple(sorted(set(_C5.labels)))}")
+def label_prune(s, d):
+    g = G.build(s, d, "trade", N)
+    return S.label_state(g, _C5).vertices.select("vid")
+
+
+_PAIR_VALUES = ", ".join(map(str, _C5.label_pairs))
+
+
+@case("notices_superstep_1", f"with {O.graph('trade', N)} select 2 * count(*)::bigint notices, 2 * (count(*) filter (src % 8 <> dst % 8))::bigint crossing from ed where (src_label, dst_label) in (values {_PAIR_VALUES})")
+def notices_superstep_1(s, d):
+    """Messages of the first superstep, and those that leave one of eight workers."""
+    g = G.build(s, d, "trade", N)
+    return metrics.notices(S.half_edges(g.edges, _C5), S.candidate_masks(g, _C5), 8)
+
+
+@case("state_bytes", f"with {O.graph('trade', N)} select count(*)::bigint vertices, 68 * count(*)::bigint bytes from vx where label in {tuple(sorted(set(_C5.labels)))}")
+def state_bytes(s, d):
+    return metrics.state_bytes(S.label_state(G.build(s, d, "trade", N), _C5), _C5)
+
+
 _GRID = [(g, shape) for g in ("succession", "handoff", "trade", "bigram") for shape in ("clique5", "wheel12", "twin_wheel17")]
 
 
@@ -256,7 +300,7 @@ def _iso(graph: str, shape: str):
     case(f"iso_{shape}_{graph}", f"with {O.graph(graph, N, q, COPIES)} {O.embeddings(q)}")(lambda s, d: pruned_matches(planted(s, d, graph, q), q))
 
 
-for _g, _shape in (("succession", "clique5"), ("handoff", "clique5"), ("trade", "clique5"), ("bigram", "clique5"), ("succession", "wheel12"), ("handoff", "wheel12"), ("succession", "twin_wheel17"), ("trade", "twin_wheel17")):
+for _g, _shape in (("succession", "clique5"), ("handoff", "clique5"), ("trade", "clique5"), ("bigram", "clique5"), ("succession", "wheel12"), ("handoff", "wheel12"), ("trade", "wheel12"), ("succession", "twin_wheel17"), ("trade", "twin_wheel17")):
     _iso(_g, _shape)
 
 
@@ -524,6 +568,21 @@ def baseline_sequential(s, d):
     return SequentialNeighbourhoodMatcher(_C5).delta(g, u)
 
 
+@case("baseline_cogroup", _delta_sql("succession"))
+def baseline_cogroup(s, d):
+    g, u, _ = _prepared(s, d, "succession", _C5)
+    return cogrouped(g, u, _C5)
+
+
+@case("match_change_tags", _UP["succession"] + f", a as ({O.embeddings(_C5)}), b as ({O.embeddings(_C5, 'e2l')}) select case when x is null then '+' when y is null then '-' else '=' end tag, count(*)::bigint n from (select *, 1 x from a) full join (select *, 1 y from b) using ({', '.join(names(5))}) group by 1")
+def match_change_tags(s, d):
+    """Matches before and after in one full outer join: came, went, stayed."""
+    g, _, net = _prepared(s, d, "succession", _C5)
+    before, after = (match_join(x, _C5) for x in (g, apply_updates(g, net)))
+    both = before.withColumn("x", F.lit(1)).join(after.withColumn("y", F.lit(1)), names(_C5.n), "full")
+    return both.groupBy(F.when(F.col("x").isNull(), "+").when(F.col("y").isNull(), "-").otherwise("=").alias("tag")).agg(F.count("*").alias("n"))
+
+
 @case("delta_merge", _UP["succession"] + f" {O.embeddings(_C5, 'e2l')}")
 def delta_merge(s, d):
     g, u, _ = _prepared(s, d, "succession", _C5)
@@ -733,6 +792,66 @@ def handoff_window_live_edges(s, d):
     return G.table(s, d, "events").select("event_id", F.count("*").over(w).alias("n_so_far"))
 
 
+@case("trace_update_walkthrough", "select * from (values ('insert', 'addition', 0, 1::bigint, '0'), ('insert', 'addition', 0, 2, '1'), ('insert', 'addition', 0, 3, '0'), ('insert', 'addition', 0, 5, '1'), ('insert', 'removal', 0, 1, ''), ('insert', 'removal', 0, 2, '1'), ('insert', 'removal', 0, 3, '0'), ('insert', 'removal', 0, 5, ''), ('delete', 'removal', 0, 1, '0'), ('delete', 'removal', 0, 2, '1'), ('delete', 'removal', 0, 3, '0'), ('delete', 'removal', 0, 5, '1'), ('delete', 'removal', 1, 1, '0'), ('delete', 'removal', 1, 2, '1'), ('delete', 'removal', 1, 3, '0'), ('delete', 'removal', 1, 5, ''), ('delete', 'removal', 2, 1, ''), ('delete', 'removal', 2, 2, '1'), ('delete', 'removal', 2, 3, '0'), ('delete', 'removal', 2, 5, ''), ('delete', 'addition', 0, 1, ''), ('delete', 'addition', 0, 2, '1'), ('delete', 'addition', 0, 3, '0'), ('delete', 'addition', 0, 5, '')) t(moment, phase, superstep, vid, ms)")
+def trace_update_walkthrough(s, d):
+    """Match sets by superstep after an insertion and after a removal of the worked example."""
+    v = s.createDataFrame([(1, 1), (2, 2), (3, 1), (4, 9), (5, 2)], "vid long, label int")
+    g = GraphSnapshot.of(v, s.createDataFrame([(1, 2), (2, 3), (3, 2), (3, 5), (3, 4), (4, 5)], "src long, dst long"))
+    state, out = S.bootstrap(g, _PAIR), []
+    for moment, op, a, b in (("insert", "+", 5, 1), ("delete", "-", 3, 5)):
+        net = cut(with_labels(net_updates(s.createDataFrame([(0, op, a, b)], "seq long, op string, src long, dst long"), g), g))
+        g = apply_updates(g, net)
+        g = GraphSnapshot(g.vertices, cut(g.edges))
+        out.append(trace_update(state, g, net, _PAIR).withColumn("moment", F.lit(moment)))
+        state = maintain(state, g, net, _PAIR)
+    return reduce(DataFrame.unionByName, out).select("moment", "phase", "superstep", "vid", F.array_join("ms", ",").alias("ms"))
+
+
+@case("dual_relation_recursive_sql", "select * from (values (1, 2::bigint), (0, 3)) t(qid, vid)")
+def dual_relation_recursive_sql(s, d):
+    """The bootstrap as one recursive query, on the worked example."""
+    v = s.createDataFrame([(1, 1), (2, 2), (3, 1), (4, 9), (5, 2)], "vid long, label int")
+    return relation_sql(GraphSnapshot.of(v, s.createDataFrame([(1, 2), (2, 3), (3, 2), (3, 5), (3, 4), (4, 5)], "src long, dst long")), _PAIR)
+
+
+@case("degree_ranks", _DEG.replace(G.SQL["trade"], G.SQL["handoff"]) + f", l as (select vid, {O.label('handoff', 'vid', N)} as label, out_degree + in_degree as degree from dg) select vid, rank() over w as rank, dense_rank() over w as dense, ntile(4) over (partition by label order by degree desc, vid) as quarter, round(percent_rank() over w, 6) as pct from l window w as (partition by label order by degree desc)")
+def degree_ranks(s, d):
+    """Every vertex's place by degree among those of its label."""
+    e = cut(G.handoff(s, d))
+    g = G.labelled("handoff", e, N)
+    v = U.degrees(e).join(g.vertices, "vid").select("vid", "label", (F.col("out_degree") + F.col("in_degree")).alias("degree"))
+    w = Window.partitionBy("label").orderBy(F.col("degree").desc())
+    whole = Window.partitionBy("label").orderBy(F.col("degree").desc(), "vid")
+    long = lambda c: c.cast("long")
+    return v.select("vid", long(F.rank().over(w)).alias("rank"), long(F.dense_rank().over(w)).alias("dense"), long(F.ntile(4).over(whole)).alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("pct"))
+
+
+@case("update_rate_range_frame", "select event_id, count(*) over (partition by user_id order by epoch_us(ts) range between 3600000000 preceding and current row)::bigint n_hour from events")
+def update_rate_range_frame(s, d):
+    """For every event, the user's events of the hour up to it."""
+    w = Window.partitionBy("user_id").orderBy("us").rangeBetween(-3_600_000_000, 0)
+    e = G.table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    return e.select("event_id", F.count("*").over(w).alias("n_hour"))
+
+
+@case("match_export_json", f"with {O.graph('handoff', 8)}, m as ({O.embeddings(triangle())}) select to_json({{'m_0': m_0, 'm_1': m_1, 'm_2': m_2}})::varchar as line from m")
+def match_export_json(s, d):
+    return match_join(G.build(s, d, "handoff", 8), triangle()).select(F.to_json(F.struct("m_0", "m_1", "m_2")).alias("line"))
+
+
+@case("canonical_bindings", f"with {O.graph('handoff', 1)}, m as ({O.embeddings(_ANY3)}) select distinct case least(m_0, m_1, m_2) when m_0 then m_0 || ',' || m_1 || ',' || m_2 when m_1 then m_1 || ',' || m_2 || ',' || m_0 else m_2 || ',' || m_0 || ',' || m_1 end as binding from m")
+def canonical_bindings(s, d):
+    m = match_join(G.build(s, d, "handoff", 1), _ANY3).select(F.array("m_0", "m_1", "m_2").alias("b"))
+    return m.select(F.array_join(canonical(_ANY3)("b"), ",").alias("binding")).distinct()
+
+
+@case("ball_is_match", _LOCAL.replace("select p.root, p.src || ',' || p.dst || ',' || n.dst binding", ", f as (select distinct p.root").replace("), be as", "), be as") + ") select root, root in (select root from f) as is_match from (select distinct root from be)")
+def ball_is_match(s, d):
+    """An aggregate over each ball's edges: does it hold the pattern?"""
+    e = ball(*_roots(s, d), 2)[1]
+    return e.groupBy("root").agg(is_match(_PATH3)("src", "dst", "src_label", "dst_label").alias("is_match"))
+
+
 @case("mask_bits", f"with {O.graph('trade', N)} select label, (1 << label)::bigint mask, 1::bigint bits from vx where label < 5 group by label")
 def mask_bits(s, d):
     v = G.build(s, d, "trade", N).vertices.select("label").distinct().where("label < 5")

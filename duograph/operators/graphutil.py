@@ -104,3 +104,15 @@ def profile(edges: DataFrame) -> DataFrame:
         F.count("*").alias("vertices"), (F.sum("degree") / 2).cast("long").alias("edges"),
         F.expr("percentile_disc(0.5) within group (order by degree)").alias("p50"), F.max("degree").alias("max_degree"),
     )
+
+
+def four_cycles(edges: DataFrame) -> DataFrame:
+    """n: directed cycles over four vertices.  Two-step paths are counted by their ends, so only their counts are joined;
+    walks that return through the same middle vertex are taken off."""
+    e = edges.select("src", "dst").where("src <> dst").distinct()
+    back = e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    both = e.join(back.withColumn("mutual", F.lit(1)), ["src", "dst"], "left").na.fill(0, ["mutual"])
+    x, y = both.toDF("a", "m", "first"), both.toDF("m", "c", "second")
+    paths = cut(x.join(y, "m").where("a <> c").groupBy("a", "c").agg(F.count("*").alias("n"), F.sum(F.col("first") * F.col("second")).alias("same")))
+    closed = paths.join(paths.select(F.col("c").alias("a"), F.col("a").alias("c"), F.col("n").alias("home")), ["a", "c"])
+    return closed.agg(F.coalesce(F.sum(F.col("n") * F.col("home") - F.col("same")) / 4, F.lit(0)).cast("long").alias("n"))

@@ -3,12 +3,12 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from duograph.model import GraphSnapshot
+from duograph.model import GraphSnapshot, PrunerState
 from duograph.operators.ball import ball
 from duograph.operators.delta import DeltaMatcher, MatcherState
 from duograph.operators.maintain import safe_deletions, safe_insertions
@@ -75,3 +75,48 @@ def containment_report(g: GraphSnapshot, q: QueryGraph, matches: DataFrame) -> D
         .unionByName(row("isomorphism outside dual", iso.join(dual, "vid", "left_anti")))
         .unionByName(row("dual outside simulation", dual.join(sim, "vid", "left_anti")))
     )
+
+
+def mean_metrics(m: DeltaMatcher, state: MatcherState, batches: Iterable[tuple[DataFrame, int]]) -> dict:
+    """Means over successive batches (updates, size): latency of a batch and of an update, and updates a second."""
+    ms, size, steps = 0.0, 0, 0
+    for updates, n in batches:
+        state, row = step_metrics(m, state, updates, n)
+        ms, size, steps = ms + row["latency_ms"], size + n, steps + 1
+    return {"steps": steps, "updates": size, "mean_batch_ms": ms / max(steps, 1), "mean_update_ms": ms / max(size, 1), "updates_per_s": 1000 * size / ms if ms else 0.0}
+
+
+def speedups(latency_ms: dict[int, float]) -> list[dict]:
+    """Latency by number of workers as speedup over the fewest workers, and as efficiency."""
+    least = min(latency_ms)
+    rows = [(w, latency_ms[w], latency_ms[least] / latency_ms[w]) for w in sorted(latency_ms)]
+    return [{"workers": w, "latency_ms": ms, "speedup": s, "efficiency": s * least / w} for w, ms, s in rows]
+
+
+def prune_gain(g: GraphSnapshot, q: QueryGraph, updates: DataFrame, size: int, mode: str = "ball") -> dict:
+    """How many times faster a step is with the pruner; both steps find the same changes."""
+    rows = {}
+    for prune in ("dual", False):
+        m = DeltaMatcher(q, mode, prune)
+        rows[prune] = step_metrics(m, m.initialise(g), updates, size)[1]
+    with_it, without = rows["dual"]["latency_ms"], rows[False]["latency_ms"]
+    return {"mode": mode, "pruned_ms": with_it, "unpruned_ms": without, "gain": without / with_it, "new": rows["dual"]["new_matches"], "lost": rows["dual"]["lost_matches"]}
+
+
+def notices(half: DataFrame, news: DataFrame, workers: int) -> DataFrame:
+    """notices, crossing: messages when news(vid) is told to all neighbours, and those that leave a worker if vertices
+    are dealt by id modulo ``workers``."""
+    told = half.join(news.select(F.col("vid").alias("other")), "other")
+    return told.agg(F.count("*").alias("notices"), F.count_if(F.pmod("other", F.lit(workers)) != F.pmod("at", F.lit(workers))).alias("crossing"))
+
+
+def state_bytes(state: PrunerState, q: QueryGraph) -> DataFrame:
+    """vertices, bytes: the pruner's fixed-width state, an id, a label, two masks and two counters a query vertex."""
+    return state.vertices.agg(F.count("*").alias("vertices")).withColumn("bytes", F.col("vertices") * (8 + 4 + 8 + 8 + 2 * 4 * q.n))
+
+
+def shuffle_bytes(spark: SparkSession) -> int:
+    """Bytes all executors have written to shuffles since the session's start; the difference of two readings is a
+    step's communication."""
+    found = spark.sparkContext._jsc.sc().statusStore().executorList(False)
+    return sum(found.apply(i).totalShuffleWrite() for i in range(found.size()))

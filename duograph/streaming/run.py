@@ -90,3 +90,17 @@ def sliding_rate(updates: DataFrame, width: str = "2 hours", slide: str = "1 hou
 def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
     """Runs of a user's events without a pause of ``gap``."""
     return events.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n_events")).select("user_id", F.col("w.start").alias("start"), "n_events")
+
+
+def deduplicated(updates: DataFrame, late: str = "10 minutes") -> DataFrame:
+    """A stream of updates without repeated deliveries of one sequence number inside the watermark."""
+    return updates.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).dropDuplicatesWithinWatermark(["seq"])
+
+
+def short_lived(updates: DataFrame, within: str = "1 hour", late: str = "10 minutes") -> DataFrame:
+    """src, dst, added, removed: insertions whose removal follows in time, by an interval join of the stream with itself."""
+    u = updates.withColumn("ts", F.col("ts").cast("timestamp"))
+    plus = u.where("op = '+'").select("src", "dst", F.col("ts").alias("added")).withWatermark("added", late)
+    minus = u.where("op = '-'").select(F.col("src").alias("r_src"), F.col("dst").alias("r_dst"), F.col("ts").alias("removed")).withWatermark("removed", late)
+    follows = F.expr(f"src = r_src and dst = r_dst and removed >= added and removed <= added + interval {within}")
+    return plus.join(minus, follows).select("src", "dst", "added", "removed")
