@@ -26,8 +26,12 @@ from duograph.llm.common import durable
 
 SCALE = 1024
 BLOCK = 128
-CHUNK = 4096
-QUERIES = 1024
+#: Fewest and most rows of a chunk and of a query block.  All chunks meet all query blocks, so what is shuffled, and what
+#: the driver samples for ranges, falls as both grow; a task holds one of each.
+CHUNK = (4096, 65_536)
+QUERIES = (1024, 65_536)
+#: Chunks to have work for all cores, while they are not small; queries searched together in a task.
+SPREAD, TOGETHER = 64, 4096
 #: Chunks whose results for a query meet in one group.
 MERGE = 256
 RESULT = "query_id long, vec_id long, score long"
@@ -59,7 +63,9 @@ def search(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, k:
     top = np.array([x[b].max(0) for b in blocks])
     low = np.array([x[b].min(0) for b in blocks])
     plus, minus = np.maximum(q, 0), np.minimum(q, 0)
-    bound = plus @ top.T + minus @ low.T
+    # bounds may be larger than any product, so they take the wider numbers
+    wide = (lambda a: a) if x.dtype == object else (lambda a: a.astype(np.float64))
+    bound = wide(plus) @ wide(top).T + wide(minus) @ wide(low).T
     best: list[tuple[np.ndarray, np.ndarray]] = [(np.empty(0), np.empty(0, np.int64)) for _ in q_ids]
     kth = np.full(len(q_ids), -np.inf)
     # all queries go down their own order of blocks together; at each depth those that ask for one block share a product
@@ -72,7 +78,8 @@ def search(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, k:
             who = live[rank[live, depth] == b]
             part = ids[blocks[b]]
             scores = q[who] @ x[blocks[b]].T
-            for w, s in zip(who, scores):
+            hit = scores.max(1) >= kth[who]
+            for w, s in zip(who[hit], scores[hit]):
                 s0, i0 = best[w]
                 keep = (s >= kth[w]) & (part != q_ids[w])
                 s1, i1 = np.concatenate((s0, s[keep])), np.concatenate((i0, part[keep]))
@@ -86,13 +93,16 @@ def search(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, k:
 def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
     """query_id, rank, vec_id, score: the k best candidates of every vector for which ``is_query`` holds."""
     x = durable(quantised(vectors))
-    n, n_queries, width, most = x.agg(
+    norm = F.aggregate("terms", F.lit(0.0), lambda a, v: a + v.cast("double") * v.cast("double"))
+    n, n_queries, width, most, square = x.agg(
         F.count("*"), F.count_if(is_query), F.coalesce(F.max(F.size("terms")), F.lit(0)),
-        F.coalesce(F.max(F.array_max(F.transform("terms", F.abs))), F.lit(0)),
+        F.coalesce(F.max(F.array_max(F.transform("terms", F.abs))), F.lit(0)), F.coalesce(F.max(norm), F.lit(0.0)),
     ).first()
-    # float products are exact while sums stay below 2^53
-    kind = np.float64 if most * most * max(width, 1) < 1 << 53 else object
-    n_chunks, n_blocks = max(1, -(-n // CHUNK)), max(1, -(-n_queries // QUERIES))
+    # float products are exact while sums stay below 2^53; in single precision below 2^24, and no sum exceeds the norms' product
+    kind = object if most * most * max(width, 1) >= 1 << 53 else np.float32 if square < 1 << 23 else np.float64
+    store = next((d for d in ("<i2", "<i4") if most <= np.iinfo(d).max), "<i8")
+    chunk, together = min(max(CHUNK[0], -(-n // SPREAD)), CHUNK[1]), min(max(QUERIES[0], n_queries), QUERIES[1])
+    n_chunks, n_blocks = max(1, -(-n // chunk)), max(1, -(-n_queries // together))
 
     def pack(size: int):
         """Rows of consecutive ids to (ids, terms) arrays; partitions come sorted."""
@@ -109,7 +119,7 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
                 yield batch(ids, terms)
 
         def batch(ids: list, terms: list) -> pa.RecordBatch:
-            flat = matrix(terms, width).astype("<i8") if kind is np.float64 else None
+            flat = matrix(terms, width).astype(store) if kind is not object else None
             data = flat.tobytes() if flat is not None else json.dumps(terms).encode()
             place = [TaskContext.get().partitionId()]
             return pa.record_batch([pa.array(place, pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([data], pa.binary())], ["p", "ids", "data"])
@@ -121,8 +131,8 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
         out = ordered.select("vec_id", "terms").mapInArrow(pack(size), "p long, ids array<long>, data binary")
         return out.toDF(name, f"{name}_ids", f"{name}_data")
 
-    chunks = packed(x, CHUNK, n_chunks, "c")
-    queries = packed(x.where(is_query), QUERIES, n_blocks, "q")
+    chunks = packed(x, chunk, n_chunks, "c")
+    queries = packed(x.where(is_query), together, n_blocks, "q")
     # a chunk or query block is named by its range; several of one name are all met
     left = chunks.withColumn("q", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_blocks - 1).cast("long"))))
     right = queries.withColumn("c", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_chunks - 1).cast("long"))))
@@ -130,15 +140,17 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10) -> DataFrame:
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         def unpack(ids, data) -> np.ndarray:
-            if kind is np.float64:
-                return np.frombuffer(data, "<i8").reshape(len(ids), -1).astype(np.float64)
+            if kind is not object:
+                return np.frombuffer(data, store).reshape(len(ids), -1).astype(kind)
             rows = [[*r, *[0] * (width - len(r))] for r in json.loads(data)]
             return np.array(rows, object)
 
         for f in frames:
             for ci, cd, qi, qd in zip(f["c_ids"], f["c_data"], f["q_ids"], f["q_data"]):
-                found = search(np.asarray(qi), unpack(qi, qd), np.asarray(ci), unpack(ci, cd), k)
-                yield pd.DataFrame(found, columns=["query_id", "vec_id", "score"])
+                qi, q, ci, c = np.asarray(qi), unpack(qi, qd), np.asarray(ci), unpack(ci, cd)
+                for i in range(0, len(qi), TOGETHER):
+                    found = search(qi[i : i + TOGETHER], q[i : i + TOGETHER], ci, c, k)
+                    yield pd.DataFrame(found, columns=["query_id", "vec_id", "score"])
 
     found = work.select("c_ids", "c_data", "q_ids", "q_data").mapInPandas(run, RESULT)
     def kept(rows: DataFrame, *keys) -> DataFrame:

@@ -190,3 +190,23 @@ def test_broken_quotes_and_long_classes():
     one, two = ("c" * 70 + x for x in "ab")
     paths = {o for _, _, _, o, _ in template.blocks(f'<div class="{one}">x</div><div class="{two}">y</div>') if o}
     assert len(paths) == 2
+
+
+def test_top_k_chunks_grow_with_the_table(spark, monkeypatch):
+    """Few large chunks instead of many small ones, so the driver samples and tracks few ranges; single precision and wide numbers agree."""
+    rng = np.random.default_rng(5)
+    for scale, bound in ((0.2, 3), (60.0, 3), (3e4, 3)):
+        x = np.round(rng.normal(0, scale, (150, 6)), 3)
+        d = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+        t = np.array([[int(np.floor(v * 1024)) for v in r] for r in x.astype(object)], object)
+        asked = []
+        real = type(d).repartitionByRange
+        monkeypatch.setattr(type(d), "repartitionByRange", lambda self, n, *c: asked.append(n) or real(self, n, *c))
+        for name, size in (("CHUNK", (16, 50)), ("QUERIES", (2, 64)), ("SPREAD", 2), ("TOGETHER", 3)):
+            monkeypatch.setattr(topk, name, size)
+        got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in topk.top_k(d, F.col("vec_id") % 20 == 0, 4).collect()}
+        monkeypatch.undo()
+        for q in range(0, 150, 20):
+            best = sorted((-int(t[q] @ t[i]), i) for i in range(150) if i != q)[:4]
+            assert [got[q, k + 1] for k in range(4)] == [(i, -s) for s, i in best]
+        assert asked == [bound, 1]
