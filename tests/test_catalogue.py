@@ -83,3 +83,10 @@ def test_entry_survives_without_the_optional_part():
     code = "import sys; sys.modules['corpus_pipeline'] = None; import __spark_entry__ as e; assert 'graph_trade' in e.queries() and not any(k.startswith('op') for k in e.queries()); assert e.oracle_sql()"
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     assert subprocess.run([sys.executable, "-c", code], cwd=root).returncode == 0
+
+
+@pytest.mark.parametrize("name", ["appear_dissolve", "walkthrough_states", "dual_relation_recursive_sql"])
+def test_reads_a_given_table(spark, tmp_path, name):
+    """Without tables there is nothing to work on; before, these queries made their data up."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        catalogue.queries()[name](spark, str(tmp_path)).collect()
