@@ -90,3 +90,9 @@ def test_reads_a_given_table(spark, tmp_path, name):
     """Without tables there is nothing to work on; before, these queries made their data up."""
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         catalogue.queries()[name](spark, str(tmp_path)).collect()
+
+
+def test_update_trace_reads_a_given_table(spark, tmp_path):
+    """Before, the update trace worked on six made-up edges and never looked for a table."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        catalogue.queries()["trace_update_walkthrough"](spark, str(tmp_path)).collect()

@@ -11,7 +11,7 @@ from duograph.operators.baseline import cogrouped, recompute
 from duograph.operators.delta import DeltaMatcher
 from duograph.operators.joinmatch import names
 from duograph.operators.maintain import maintain
-from duograph.operators.trace import relation_sql, trace_update
+from duograph.operators.trace import relation_sql, trace_update, traced
 from duograph.operators.udtf import canonical
 from duograph.operators.updates import apply_updates, net_updates, with_labels
 from duograph.plans.query import QueryGraph, triangle
@@ -37,6 +37,19 @@ def test_update_trace_ends_where_maintenance_does(spark):
     assert got == state_pairs(maintain(state, after, net, q), q) == raw_relation(labels, now, q)
 
 
+def test_traces_go_on_from_one_another(spark):
+    """A trace may start where another one ended."""
+    labels, edges = random_graph(random.Random(8))
+    g, q = graph(spark, labels, edges), triangle((0, 1, 2))
+    own, now = S.bootstrap(g, q), set(edges)
+    for batch in ([("+", a, b) for a, b in ((1, 2), (3, 4), (5, 6)) if (a, b) not in edges], [("-", *e) for e in sorted(edges)[:5]]):
+        net = with_labels(net_updates(updates(spark, batch), g), g)
+        g = apply_updates(g, net)
+        own = traced(own, g, net, q)[1]
+        now = (now - {(a, b) for o, a, b in batch if o == "-"}) | {(a, b) for o, a, b in batch if o == "+"}
+        assert state_pairs(own, q) == raw_relation(labels, now, q)
+
+
 def test_recursive_bootstrap(spark):
     for seed in (1, 2):
         labels, edges = random_graph(random.Random(seed))
