@@ -66,6 +66,16 @@ def test_cogrouped_balls_equal_recomputation(spark):
     assert rows(cogrouped(g, u, q)) == rows(recompute(g, u, q))
 
 
+@pytest.mark.parametrize("tail", [500_000, 3])
+def test_kept_vertices_on_the_driver_and_by_supersteps(spark, monkeypatch, tail):
+    """Before, only the supersteps could count what a pruner keeps."""
+    monkeypatch.setattr(S, "TAIL", tail)
+    labels, edges = {1: 0, 2: 1, 3: 2, 4: 0, 5: 1, 6: 5}, {(1, 2), (2, 3), (3, 1), (4, 5), (5, 3), (6, 1)}
+    q = triangle((0, 1, 2))
+    left = {v for _, v in raw_relation(labels, edges, q)}
+    assert left == {1, 2, 3} and metrics.kept(graph(spark, labels, edges), q).first()["kept"] == len(left)
+
+
 def test_measures(spark):
     labels, edges = random_graph(random.Random(4))
     g, q = graph(spark, labels, edges), triangle((0, 1, 2))
