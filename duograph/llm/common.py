@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -71,18 +72,46 @@ def join_keyed(rows: DataFrame, one: DataFrame, key: str, total: int, count: str
     return rows.join(F.broadcast(hot), key).unionByName(cold.join(rest, key))
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", guard: int = 60) -> DataFrame:
+#: Distinct edges up to which their components may be worked out on the driver, some 20 MB.
+FEW_EDGES = 200_000
+
+
+def linked(u: list, v: list) -> list:
+    """The smallest item that edges u[i] - v[i] reach, for every item: pairs of item and smallest one."""
+    names = sorted({*u, *v})
+    place = {x: i for i, x in enumerate(names)}
+    up = list(range(len(names)))
+
+    def top(i: int) -> int:
+        while up[i] != i:
+            up[i] = i = up[up[i]]
+        return i
+
+    for x, y in zip(u, v):
+        i, j = top(place[x]), top(place[y])
+        up[max(i, j)] = min(i, j)
+    return [(x, names[top(i)]) for i, x in enumerate(names)]
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b", guard: int = 60, few: int = 0) -> DataFrame:
     """(node, root): the smallest node reachable over undirected edges (a, b), for every node that has an edge.
 
     Alternates two rewirings until nothing moves: every node hands its larger neighbours, then its smaller ones, the
     smallest node it knows.  Rounds grow with the logarithm of the longest chain; each is two grouped minima with
-    partial aggregation, and hubs' minima are broadcast, so that a hub's neighbours never meet in one task.
+    partial aggregation, and hubs' minima are broadcast, so that a hub's neighbours never meet in one task.  Up to
+    ``few`` distinct edges, as counted, are joined up on the driver instead: a round there is many plans for few rows.
     """
     e = durable(
         edges.select(F.col(a).alias("a"), F.col(b).alias("b")).where("a <> b")
         .select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     )
     seen, rows = None, 2 * e.count()
+    if 0 < rows <= 2 * few:
+        known = e.toArrow()
+        pairs = linked(known["u"].to_pylist(), known["v"].to_pylist())
+        kind = known.schema.field("u").type
+        found = pa.table({"node": pa.array([x for x, _ in pairs], kind), "root": pa.array([y for _, y in pairs], kind)})
+        return durable(e.sparkSession.createDataFrame(found))
     for _ in range(guard if rows else 0):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from duograph.llm.common import components, durable, text_of
+from duograph.llm.common import FEW_EDGES, components, durable, text_of
 
 SEED = 42
 BITS = 2
@@ -323,13 +323,13 @@ def similar_links(docs: DataFrame, sketched: DataFrame, k: int, bound: float) ->
         members = durable(dense.join(linked, "node", "left_anti").select("node", "key"))
     if found is None:
         return docs.sparkSession.createDataFrame([], "a binary, b binary")
-    return found.unionByName(crossing_links(crowd, components(found), sets_of, bound)).distinct()
+    return found.unionByName(crossing_links(crowd, components(found, few=FEW_EDGES), sets_of, bound)).distinct()
 
 
 def near_groups(docs: DataFrame, k: int = 5, bound: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Per row (doc_id, row_key, node) and per linked node (node, root)."""
     sketched = durable(sketches(docs, k))
-    return sketched.select("doc_id", "row_key", "node"), components(similar_links(docs, sketched, k, bound))
+    return sketched.select("doc_id", "row_key", "node"), components(similar_links(docs, sketched, k, bound), few=FEW_EDGES)
 
 
 def deduplicate(docs: DataFrame, k: int = 5, bound: float = 0.8) -> DataFrame:

@@ -331,3 +331,16 @@ def test_a_repeated_phrase_does_not_hide_a_near_copy(spark):
         words = [f"n{n}w{i}" for i in range(200)]
         rows += [(2 * n, " ".join(words)), (2 * n + 1, " ".join([*words[:100], *words[50:55] * 25, *words[100:]]))]
     assert near_kept(spark, rows) == near_wanted(rows) == [0, 2, 4, 6, 8, 10]
+
+
+def test_components_on_the_driver_equal_the_rounds(spark):
+    """Few edges are joined up on the driver; before, only the rounds could."""
+    from duograph.llm.common import components
+
+    rng = random.Random(5)
+    edges = [(rng.randrange(40).to_bytes(16, "big"), rng.randrange(200, 256).to_bytes(16, "big")) for _ in range(45)] + [(bytes([255] * 16), bytes([1] * 16))]
+    df = spark.createDataFrame(edges, "a binary, b binary")
+    rows = lambda d: sorted((bytes(r["node"]), bytes(r["root"])) for r in d.collect())
+    here = components(df, few=1000)
+    assert rows(here) == rows(components(df)) and here.dtypes == components(df).dtypes
+    assert rows(components(df, few=3)) == rows(here)
