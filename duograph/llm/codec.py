@@ -1,16 +1,16 @@
 """Context-mixing range coder for token ids.
 
-A group of ids is cut into blocks that are coded from a reset state and carry a checksum each; the group's header lists
-the ids that occur, from the most frequent, and, to a power of two, how often.  Every id is predicted by three orders.
-Order 2 and order 1 remember, for their context, the id that followed last and how often in a row it was right.  Order 0
-deals the ids into classes of like mass by their rank, counts the block's classes, and knows the shares within a class
-from the header.  The predictions are mixed into one distribution: the order-2 candidate gets the mass that its
-confidence has earned in this block, the order-1 candidate its earned part of the rest, and order 0 the remainder.  The
-mixed interval drives a range coder with 64-bit state and 32-bit output; an id of order 0 takes a second
-interval, inside its class.  All arithmetic is on integers, so any machine decodes the same.
+A group of ids is cut into blocks that are coded from a reset state and carry a checksum each.  Blocks with similar ids,
+such as those of one language, share a table; the group's header lists the ids that occur, from the most frequent, the
+tables, which say to an eighth of a power of two how often each id occurs, and the table of every block.  Every id is
+predicted by three orders.  Order 2 and order 1 remember, for their context, the id that followed last and how often in
+a row it was right; order 0 knows the ids' shares from the block's table.  The predictions are mixed into one distribution: the order-2
+candidate gets the mass that its confidence has earned in this block, the order-1 candidate its earned part of the rest,
+and order 0 the remainder.  The mixed interval drives a range coder with 64-bit state and 32-bit output.  All arithmetic
+is on integers, so any machine decodes the same.
 
 Blocks are independent, which is also what makes the coder fast in numpy: a group's blocks advance in step, one id of
-each block at a time, and what a block keeps is small enough for the caches.
+each block at a time, and both orders' slots are looked up and updated together.
 """
 
 from __future__ import annotations
@@ -23,198 +23,194 @@ import numpy as np
 BLOCK = 2048
 GROUP = 2048
 #: Format marks; a reader refuses anything else.
-MAGIC = b"TKC2"
-_HEAD = struct.Struct("<4sIIII")
+MAGIC = b"TKC3"
+_HEAD = struct.Struct("<4sIIIII")
 _U64 = np.uint64
 _LOW32, _S32 = _U64((1 << 32) - 1), _U64(32)
 CONF = 8
 #: Slots for contexts of either order, as a power of two.
 SLOTS = 11
-#: Steps between updates of the classes' intervals.
-REFRESH = 32
-CLASSES = 32
-#: Bits of the classes' total, of the mixture's, of both, and of the shares within classes.
-TOTAL0, TOTAL, BOTH, SHARES = 12, 15, 27, 17
-WHOLE, _BOTH = 1 << TOTAL, _U64(BOTH)
+#: Bits of an earned mass, of the mixture's total, of order 0's shares, and of both totals together.
+EARN, TOTAL, SHARES = 15, 14, 17
+WHOLE, _BOTH = 1 << TOTAL, _U64(TOTAL + SHARES)
 #: Ids a group may have; a group with more is halved.
 MOST_IDS = 1 << (SHARES - 1)
-#: What an earned mass moves to after a hit and after a miss.
-HIT, MISS = 30720, 32
-#: Weight of an id in its class's count, and of the group's counts in it.
-SEEN, PRIOR = 24, 2048
+#: Weight of each level, in 1024ths; an id that occurs n times has the level below SEEN * n + 1.
+LEVELS = (np.array([1024, 1117, 1218, 1328, 1448, 1579, 1722, 1878], np.int64) << np.arange(28)[:, None]).reshape(-1)
+SEEN = 16
+#: Tables a group has at most, blocks for each at least, blocks they are found on, and rounds of that.
+TABLES, BLOCKS_EACH, SAMPLE, ROUNDS = 8, 32, 256, 4
+#: What an earned mass moves to after a miss and after a hit.
+GOAL = np.array([32, 30720], np.int32)
 #: What is added to a slot, by its confidence and whether it was right; a wrong candidate of confidence 0 or 1 goes.
 STEP = np.array([-(1 << 31) + 8, 1, -(1 << 31) + 8, 1, -1, 1, -2, 1, -2, 1, -3, 1, -3, 1, -4, 0], np.int32)
 
 
 class _Order0:
-    """What the header says: shares of the ids, and their classes."""
-
-    def __init__(self, levels: np.ndarray):
-        weight = np.left_shift(np.int64(1), levels.astype(np.int64))
-        mass = np.concatenate(([0], np.cumsum(weight)))
-        scaled = mass * ((1 << SHARES) - len(levels)) // mass[-1] + np.arange(len(levels) + 1)
-        _, self.kind = np.unique(scaled[:-1] * CLASSES >> SHARES, return_inverse=True)
-        first = np.flatnonzero(np.diff(self.kind, prepend=-1))
-        self.low, self.classes = scaled[first], len(first)
-        self.size = np.diff(scaled[np.append(first, len(levels))]).astype(_U64)
-        # of every id its place inside its class, and its width; of every place its id
-        self.inside, self.width = (scaled[:-1] - self.low[self.kind]).astype(_U64), np.diff(scaled).astype(_U64)
-        self.at = np.repeat(np.arange(len(levels), dtype=np.int32), np.diff(scaled))
-        share = np.add.reduceat(weight, first)
-        self.prior = 1 + share * PRIOR // share.sum()
+    """What the header says: of every id its interval in each table, of every place in a table's shares its id.  All are
+    flat; ``first`` and ``base`` are where the table of every block begins in them."""
+
+    def __init__(self, levels: np.ndarray, table: np.ndarray):
+        tables, symbols = levels.shape
+        if not symbols or symbols > 2 * MOST_IDS or int(levels.max()) >= len(LEVELS) or int(table.max()) >= tables:
+            raise ValueError("no token group")
+        mass = np.concatenate((np.zeros((tables, 1), np.int64), np.cumsum(LEVELS[levels], axis=1)), axis=1)
+        scaled = mass * ((1 << SHARES) - symbols) // mass[:, -1:] + np.arange(symbols + 1)
+        self.low, self.width = scaled[:, :-1].astype(np.int32).reshape(-1), np.diff(scaled, axis=1).astype(np.int32).reshape(-1)
+        self.at = np.repeat(np.tile(np.arange(symbols, dtype=np.int32), tables), self.width)
+        self.first, self.base = table.astype(np.int32) * np.int32(symbols), table.astype(np.int32) << SHARES
+
+
+def _tables(sym: np.ndarray, times: np.ndarray, rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """How often each id occurs in the blocks of each table, and the table of every block.
+
+    Tables are found on a sample of the blocks, each block going to the table that takes fewest bits for it; then all
+    blocks are dealt out and counted."""
+    n = min(TABLES, rows // BLOCKS_EACH)
+    if n < 2:
+        return times[None], np.zeros(rows, np.uint8)
+    share = times / len(sym)
+
+    def bits(count: np.ndarray, ids: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        mixed = count / max(count.sum(), 1) * 0.9 + share * 0.1
+        return np.add.reduceat((-np.log2(mixed)).astype(np.float32).take(ids), starts)
+
+    whole = len(sym) // BLOCK
+    some = sym[: whole * BLOCK].reshape(whole, BLOCK)[:: -(-whole // SAMPLE)]
+    flat, starts = some.reshape(-1), np.arange(len(some)) * BLOCK
+    # every next table begins with the block that the ones before suit least
+    counts, cost = [], []
+    for _ in range(n):
+        seed = int(np.argmax(np.min(cost, axis=0))) if cost else 0
+        counts.append(np.bincount(some[seed], minlength=len(times)))
+        cost.append(bits(counts[-1], flat, starts))
+    for _ in range(ROUNDS):
+        own = np.argmin(cost, axis=0)
+        counts = [np.bincount(some[own == k].reshape(-1), minlength=len(times)) for k in range(n)]
+        cost = [bits(c, flat, starts) for c in counts]
+    starts = np.arange(rows) * BLOCK
+    own = np.argmin([bits(c, sym, starts) for c in counts], axis=0)
+    _, own = np.unique(own, return_inverse=True)
+    each = np.bincount(np.repeat(own * len(times), BLOCK)[: len(sym)] + sym, minlength=(own.max() + 1) * len(times))
+    return each.reshape(-1, len(times)), own.astype(np.uint8)
 
 
 class _Model:
-    """State of all blocks of a group.  Tables are flat, one stretch for each block; a slot is candidate << 3 | confidence."""
+    """State of all blocks of a group, order 2 in the first row of every pair and order 1 in the second.  Tables are flat,
+    one stretch for each block and order; a slot is candidate << 3 | confidence."""
 
-    def __init__(self, rows: int, zero: _Order0):
-        self.n, self.zero = rows, zero
+    def __init__(self, rows: int, symbols: int):
         at = np.arange(rows, dtype=np.int64)
-        self.one, self.two, self.slot_at = np.zeros(rows << SLOTS, np.int32), np.zeros(rows << SLOTS, np.int32), at << SLOTS
+        self.slots, self.slot_at = np.zeros(2 * rows << SLOTS, np.int32), np.stack((2 * at, 2 * at + 1)) << SLOTS
         # earned masses by confidence and, for order 2, by whether order 1 agrees
-        self.earn2, self.earn2_at = np.tile(np.repeat(np.linspace(1000, 25000, CONF).astype(np.int32), 2), rows), at * 2 * CONF
-        self.earn1, self.earn1_at = np.tile(np.linspace(750, 20000, CONF).astype(np.int32), rows), at * CONF
-        # one row for each class, one column for each block
-        self.counts = np.repeat(zero.prior.astype(np.int32), rows)
-        self.cum = np.zeros((zero.classes + 1) * rows, np.int16)
-        ids = np.arange(len(zero.width) + 1, dtype=np.int64)
-        self.hash = (ids * 2654435761 & 0xFFFFFFFF) >> (32 - SLOTS)
-        self.now = np.full(rows, self.hash[-1])
-        self.before = self.now
-        self.refresh()
-
-    def refresh(self) -> None:
-        """The classes' intervals, scaled to a fixed total; at least one for each."""
-        c = np.cumsum(self.counts.reshape(-1, self.n), axis=0, dtype=np.int32)
-        self.cum.reshape(-1, self.n)[1:] = c * np.int32((1 << TOTAL0) - self.zero.classes) // c[-1] + np.arange(1, self.zero.classes + 1, dtype=np.int32)[:, None]
+        first = np.concatenate((np.repeat(np.linspace(1000, 25000, CONF), 2), np.linspace(750, 20000, CONF))).astype(np.int32)
+        self.earn, self.earn_at = np.tile(first, rows), np.stack((at * len(first), at * len(first) + 2 * CONF)).astype(np.int32)
+        # of every id the places it gives as the last one, and what it adds as the one before
+        own = (np.arange(symbols + 1, dtype=np.int64) * 2654435761 & 0xFFFFFFFF) >> (32 - SLOTS)
+        self.own, self.five, self.three = own, own * 5 + 1, own * 3
+        self.spot = np.empty((2, rows), np.int64)
+        self.before = np.full(rows, self.three[-1])
+        self._move(np.full(rows, symbols))
+
+    def _move(self, s: np.ndarray) -> None:
+        """The slots of the context that ends with ``s``."""
+        two, one = self.spot
+        np.add(self.five.take(s), self.before, out=two)
+        two &= (1 << SLOTS) - 1
+        self.own.take(s, out=one, mode="clip")
+        self.spot += self.slot_at
+        self.before = self.three.take(s)
 
     def predict(self) -> None:
-        self.i1 = self.slot_at + self.now
-        self.i2 = self.slot_at + (self.now * 5 + self.before * 3 + 1 & (1 << SLOTS) - 1)
-        self.t2, self.t1 = self.two.take(self.i2), self.one.take(self.i1)
-        self.c2, self.f2, self.c1, self.f1 = self.t2 >> 3, self.t2 & 7, self.t1 >> 3, self.t1 & 7
-        self.k2 = self.earn2_at + (self.f2 * 2 + (self.c1 == self.c2))
-        self.k1 = self.earn1_at + self.f1
-        self.m2, self.e1 = self.earn2.take(self.k2), self.earn1.take(self.k1)
-        self.m1 = (WHOLE - self.m2) * self.e1 >> TOTAL
-
-    def candidates(self, hit2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Intervals of the rows that order 2 (1 in hit2) or order 1 foretells."""
-        return (self.m2 & hit2 - 1) << TOTAL0, (self.m1 ^ (self.m1 ^ self.m2) & -hit2) << TOTAL0
-
-    def learn(self, s: np.ndarray, hit2: np.ndarray, hit1: np.ndarray, spot: np.ndarray) -> None:
-        """``hit2`` and ``hit1`` are 1 where a candidate was right; ``spot`` are the places in ``counts`` of order 0's ids."""
-        self.earn2[self.k2] = self.m2 + (hit2 * (HIT - MISS) + (MISS - self.m2) >> 5)
-        self.earn1[self.k1] = self.e1 + ((hit1 * (HIT - MISS) + (MISS - self.e1) >> 5) & hit2 - 1)
-        own = s << 3
-        for table, i, t, f, hit in ((self.two, self.i2, self.t2, self.f2, hit2), (self.one, self.i1, self.t1, self.f1, hit1)):
-            moved = t + STEP.take(f * 2 + hit)
-            gone = moved >> 31
-            table[i] = moved & ~gone | own & gone
-        self.counts[spot] = self.counts.take(spot) + SEEN
-        self.before, self.now = self.now, self.hash.take(s)
-
-
-class _Coder:
-    """Low ends, ranges and places in the flat words of all blocks; a reader keeps its code less the low end in ``low``.
-
-    A range stays above 2**32 between steps, so a step shifts one word at most."""
-
-    def __init__(self, rows: int, stride: int, words: np.ndarray):
-        self.words = words
-        self.low, self.range = np.zeros(rows, _U64), np.full(rows, (1 << 64) - 1, _U64)
-        self.pos = np.arange(rows, dtype=np.int64) * stride
-
-    def put(self, r: np.ndarray, start: np.ndarray, freq: np.ndarray, who: np.ndarray | None = None) -> None:
-        """Takes the interval in units of ``r`` for some or all rows; a carry runs back over the words that are full."""
-        old = self.low if who is None else self.low.take(who)
-        low, rng = old + r * start, r * freq
-        over = low < old
-        if over.any():
-            for row in (np.flatnonzero(over) if who is None else who[over]).tolist():
-                at = self.pos[row] - 1
-                while self.words[at] == 0xFFFFFFFF:
-                    self.words[at] = 0
-                    at -= 1
-                self.words[at] += np.uint32(1)
-        small = self._keep(low, rng, who)
-        if len(small):
-            at, low = self.pos.take(small), self.low.take(small)
-            self.words[at] = low >> _S32
-            self._shift(small, at, low << _S32)
-
-    def get(self, r: np.ndarray, start: np.ndarray, freq: np.ndarray, who: np.ndarray | None = None) -> None:
-        old = self.low if who is None else self.low.take(who)
-        small = self._keep(old - r * start, r * freq, who)
-        if len(small):
-            at = self.pos.take(small)
-            # a damaged block may ask for more than there is; its checksum tells
-            self._shift(small, at, self.low.take(small) << _S32 | self.words.take(at, mode="clip"))
-
-    def _keep(self, low: np.ndarray, rng: np.ndarray, who: np.ndarray | None) -> np.ndarray:
-        """Stores both; the rows with a small range."""
-        if who is None:
-            self.low, self.range = low, rng
-            return np.flatnonzero(rng <= _LOW32)
-        self.low[who], self.range[who] = low, rng
-        return who[rng <= _LOW32]
-
-    def _shift(self, who: np.ndarray, at: np.ndarray, low: np.ndarray) -> None:
-        self.low[who], self.range[who], self.pos[who] = low, self.range.take(who) << _S32, at + 1
+        self.slot = self.slots.take(self.spot)
+        self.said, self.sure = self.slot >> 3, self.slot & 7
+        self.sure *= 2
+        two, one = k = self.sure + self.earn_at
+        two += self.said[0] == self.said[1]
+        one -= self.sure[1] >> 1
+        self.key = k.astype(np.int64)
+        self.mass = self.earn.take(self.key)
+        self.m2 = self.mass[0] >> EARN - TOTAL
+        left = WHOLE - self.m2
+        self.m1 = left * self.mass[1] >> EARN
+        self.rest = left - self.m1
+
+    def learn(self, s: np.ndarray, hit: np.ndarray) -> None:
+        """``hit`` is 1 where a candidate was right."""
+        moved = self.slot + STEP.take(self.sure + hit)
+        self.slots[self.spot] = np.where(moved < 0, s << 3, moved)
+        change = GOAL.take(hit)
+        change -= self.mass
+        change >>= 5
+        change[1] *= 1 - hit[0]
+        change += self.mass
+        self.earn[self.key] = change
+        self._move(s)
 
 
 def encode_group(ids: np.ndarray) -> bytes:
     """Bytes of up to GROUP * BLOCK ids (unsigned 32-bit)."""
     if not len(ids):
-        return _HEAD.pack(MAGIC, 0, 0, 0, BLOCK)
+        return _HEAD.pack(MAGIC, 0, 0, 0, BLOCK, 0)
     alphabet, sym, times = np.unique(ids, return_inverse=True, return_counts=True) if ids.max() >= 1 << 22 else _counted(ids)
     rows = -(-len(ids) // BLOCK)
     if len(alphabet) > MOST_IDS:  # a single block has fewer
         half = rows // 2 * BLOCK
         return encode_group(ids[:half]) + encode_group(ids[half:])
-    levels = np.frexp(times.astype(np.float64))[1] - 1
-    order = np.argsort(-levels, kind="stable")
-    alphabet, levels = alphabet[order], levels[order].astype(np.uint8)
+    each, table = _tables(sym, times, rows)
+    order = np.argsort(-times, kind="stable")
+    alphabet = alphabet[order]
+    levels = (np.searchsorted(LEVELS, each[:, order].astype(np.int64) * SEEN + 1 << 10, "right") - 1).astype(np.uint8)
     rank = np.empty(len(order), np.int32)
     rank[order] = np.arange(len(order), dtype=np.int32)
     sizes = np.full(rows, BLOCK)
     sizes[-1] = len(ids) - BLOCK * (rows - 1)
-    grid = np.zeros((BLOCK, rows), np.int32)
-    full = len(ids) // BLOCK
-    grid[:, :full] = rank[sym[: full * BLOCK]].reshape(full, BLOCK).T
-    if full < rows:
-        grid[: sizes[-1], -1] = rank[sym[full * BLOCK :]]
+    grid = np.zeros((rows, BLOCK), np.int32)
+    grid.reshape(-1)[: len(ids)] = rank[sym]
+    grid = np.ascontiguousarray(grid.T)
     stride = 2 * BLOCK + 4  # an id takes up to 44 bits
     words = np.zeros(rows * stride, np.uint32)
-    zero = _Order0(levels)
-    m, c = _Model(rows, zero), _Coder(rows, stride, words)
+    zero, m = _Order0(levels, table), _Model(rows, len(alphabet))
+    low, rng, pos = np.zeros(rows, _U64), np.full(rows, (1 << 64) - 1, _U64), np.arange(rows, dtype=np.int64) * stride
 
     for t in range(int(sizes.max())):
-        if t and t % REFRESH == 0:
-            m.refresh()
         s = grid[t]
         m.predict()
-        hit2, hit1 = (s == m.c2).view(np.int8).astype(np.int32), (s == m.c1).view(np.int8).astype(np.int32)
-        missed = np.flatnonzero((hit2 | hit1) == 0)
-        own = s.take(missed)
-        kind = zero.kind.take(own)
-        spot = kind * rows + missed
-        start, freq = m.candidates(hit2)
-        first = (m.m2 + m.m1).take(missed)
-        lo = m.cum.take(spot).astype(np.int32)
-        start[missed] = (first << TOTAL0) + lo * (WHOLE - first)
-        freq[missed] = (m.cum.take(spot + rows) - lo) * (WHOLE - first)
-        c.put(c.range >> _BOTH, start.astype(_U64), freq.astype(_U64))
-        c.put(c.range.take(missed) // zero.size.take(kind), zero.inside.take(own), zero.width.take(own), missed)
-        m.learn(s, hit2, hit1, spot)
+        right = m.said == s
+        hit2, hit1 = right
+        first = m.m2 + m.m1
+        # order 0's interval, unless a candidate is right
+        own = (s + zero.first).astype(np.int64)
+        start = zero.low.take(own) * m.rest + (first << SHARES)
+        freq = zero.width.take(own) * m.rest
+        start, freq = np.where(hit1, m.m2 << SHARES, start), np.where(hit1, m.m1 << SHARES, freq)
+        start, freq = np.where(hit2, 0, start), np.where(hit2, m.m2 << SHARES, freq)
+        r = rng >> _BOTH
+        rng = r * freq.view(np.uint32)
+        old = low
+        low = old + r * start.view(np.uint32)
+        over = low < old
+        if over.any():
+            # a carry runs back over the words that are full
+            at = pos[over]
+            while len(at):
+                at = at - 1
+                words[at] += np.uint32(1)
+                at = at[words[at] == 0]
+        # a range stays above 2**32 between steps, so a step shifts one word at most
+        small = np.flatnonzero(rng <= _LOW32)
+        at, tail = pos.take(small), low.take(small)
+        words[at] = tail >> _S32
+        low[small], rng[small], pos[small] = tail << _S32, rng.take(small) << _S32, at + 1
+        m.learn(s, right.view(np.int8))
     for _ in range(2):
-        words[c.pos] = c.low >> _S32
-        c.low <<= _S32
-        c.pos += 1
-    out = [_HEAD.pack(MAGIC, len(ids), rows, len(alphabet), BLOCK), alphabet.astype("<u4").tobytes(), levels.tobytes()]
+        words[pos] = low >> _S32
+        low <<= _S32
+        pos += 1
+    out = [_HEAD.pack(MAGIC, len(ids), rows, len(alphabet), BLOCK, len(levels)), alphabet.astype("<u4").tobytes(), levels.tobytes(), table.tobytes()]
     raw = ids.astype("<u4")
     for r in range(rows):
-        body = words[r * stride : c.pos[r]].astype("<u4").tobytes()
+        body = words[r * stride : pos[r]].astype("<u4").tobytes()
         out.append(struct.pack("<II", len(body), zlib.crc32(raw[r * BLOCK : r * BLOCK + sizes[r]].tobytes())) + body)
     return b"".join(out)
 
@@ -238,13 +234,15 @@ def decode_groups(data: bytes) -> np.ndarray:
 
 
 def _decode_group(data: bytes, at: int) -> tuple[np.ndarray, int]:
-    magic, n, rows, symbols, block = _HEAD.unpack_from(data, at)
+    magic, n, rows, symbols, block, tables = _HEAD.unpack_from(data, at)
     if magic != MAGIC:
         raise ValueError("no token group")
     at += _HEAD.size
     alphabet = np.frombuffer(data, "<u4", symbols, at).astype(np.uint32)
-    levels = np.frombuffer(data, np.uint8, symbols, at + 4 * symbols)
-    at += 5 * symbols
+    levels = np.frombuffer(data, np.uint8, tables * symbols, at + 4 * symbols).reshape(tables, symbols)
+    at += (4 + tables) * symbols
+    table = np.frombuffer(data, np.uint8, rows, at)
+    at += rows
     bodies, sums = [], []
     for _ in range(rows):
         size, crc = struct.unpack_from("<II", data, at)
@@ -257,42 +255,35 @@ def _decode_group(data: bytes, at: int) -> tuple[np.ndarray, int]:
     words = np.zeros(rows * stride, np.uint32)
     for r, b in enumerate(bodies):
         words[r * stride : r * stride + len(b)] = b
-    zero = _Order0(levels)
-    m, c = _Model(rows, zero), _Coder(rows, stride, words)
-    c.low = words[c.pos].astype(_U64) << _S32 | words[c.pos + 1]
-    c.pos += 2
+    zero, m = _Order0(levels, table), _Model(rows, symbols)
+    pos = np.arange(rows, dtype=np.int64) * stride
+    # the code less the low end
+    low, rng = words[pos].astype(_U64) << _S32 | words[pos + 1], np.full(rows, (1 << 64) - 1, _U64)
+    pos += 2
     grid = np.zeros((block, rows), np.int32)
-    x = np.zeros(rows, np.int16)
-    inner = m.cum.reshape(-1, rows)[1:-1]
 
     for t in range(min(n, block)):
-        if t and t % REFRESH == 0:
-            m.refresh()
         m.predict()
-        first = m.m2 + m.m1
-        r = c.range >> _BOTH
-        v = (c.low // r).astype(np.int32)
-        hit2 = (v < m.m2 << TOTAL0).view(np.int8).astype(np.int32)
-        missed = np.flatnonzero(v >= first << TOTAL0)
-        start, freq = m.candidates(hit2)
-        first = first.take(missed)
-        rest, base = WHOLE - first, first << TOTAL0
-        x[missed] = (v.take(missed) - base) // rest
-        kind = np.add.reduce((inner <= x).view(np.int8), axis=0, dtype=np.int8).take(missed).astype(np.int64)
-        spot = kind * rows + missed
-        lo = m.cum.take(spot).astype(np.int32)
-        start[missed] = base + lo * rest
-        freq[missed] = (m.cum.take(spot + rows) - lo) * rest
-        c.get(r, start.astype(_U64), freq.astype(_U64))
-        size = zero.size.take(kind)
-        r = c.range.take(missed) // size
-        place = np.minimum(c.low.take(missed) // r, size - _U64(1)).view(np.int64)
-        own = zero.at.take(place + zero.low.take(kind))
-        s = m.c1 ^ (m.c1 ^ m.c2) & -hit2
-        s[missed] = own
-        c.get(r, zero.inside.take(own), zero.width.take(own), missed)
+        m2, m1 = m.m2 << SHARES, m.m1 << SHARES
+        first = m2 + m1
+        r = rng >> _BOTH
+        v = (low // r).astype(np.int32)
+        hit2, none = v < m2, v >= first
+        # a damaged block may ask for more than there is; its checksum tells
+        own = zero.at.take((v - first) // m.rest + zero.base, mode="clip")
+        place = (own + zero.first).astype(np.int64)
+        s = np.where(none, own, m.said[1])
+        start = np.where(none, zero.low.take(place) * m.rest + first, m2)
+        freq = np.where(none, zero.width.take(place) * m.rest, m1)
+        s, start, freq = np.where(hit2, m.said[0], s), np.where(hit2, 0, start), np.where(hit2, m2, freq)
+        low = low - r * start.view(np.uint32)
+        rng = r * freq.view(np.uint32)
+        small = np.flatnonzero(rng <= _LOW32)
+        at_word = pos.take(small)
+        low[small] = low.take(small) << _S32 | words.take(at_word, mode="clip")
+        rng[small], pos[small] = rng.take(small) << _S32, at_word + 1
         grid[t] = s
-        m.learn(s, hit2, (s == m.c1).view(np.int8).astype(np.int32), spot)
+        m.learn(s, (m.said == s).view(np.int8))
     flat = alphabet[np.minimum(grid.T.reshape(-1)[:n], symbols - 1)]
     raw = flat.astype("<u4")
     for r in range(rows):

@@ -16,6 +16,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -26,11 +27,20 @@ from duograph.llm.tokens import default_tokenizer, encoder
 
 END = 0
 SEGMENT = codec.GROUP * codec.BLOCK
-#: Documents that are encoded together.
-SLICE = 1024
+#: Bytes of text that are encoded together, give or take a document.
+SLICE = 8 << 20
 SCHEMA = "shard int, seq int, n_ids long, payload binary, doc_ids array<long>, counts array<long>"
 
 
+def slices(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Rows in order, some SLICE bytes of text at a time."""
+    before = np.cumsum(pc.binary_length(b.column(1)).to_numpy(zero_copy_only=False).astype(np.int64)) // SLICE
+    cuts = [0, *(np.flatnonzero(np.diff(before)) + 1).tolist(), b.num_rows]
+    for i, j in zip(cuts, cuts[1:]):
+        if j > i:
+            yield b.slice(i, j - i)
+
+
 def write(docs: DataFrame, folder: str, tokenizer: str | None = None) -> None:
     path = tokenizer or default_tokenizer()
     spark = docs.sparkSession
@@ -47,8 +57,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str | None = None) -> None:
             return pa.record_batch([pa.array(v, k) for v, k in zip(row, kinds)], ["shard", "seq", "n_ids", "payload", "doc_ids", "counts"])
 
         for b in batches:
-            for i in range(0, b.num_rows, SLICE):
-                part = b.slice(i, SLICE)
+            for part in slices(b):
                 flat, sizes = encoder(path).encode_column(part.column(1))
                 ends = np.cumsum(sizes)
                 flat = np.insert(flat, ends, END)

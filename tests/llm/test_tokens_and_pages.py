@@ -5,6 +5,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -20,6 +21,43 @@ def test_cached_encoding_equals_the_library():
     assert e.encode_all(texts) == [x.ids for x in e.lib.encode_batch(texts, add_special_tokens=False)]
 
 
+def test_a_word_reaches_the_library_once(monkeypatch):
+    e = tokens.Encoder(tokens.default_tokenizer())
+    lib, sent = e.lib, []
+
+    class Counting:
+        def __getattr__(self, name):
+            return getattr(lib, name)
+
+        def encode_batch_fast(self, texts, **how):
+            sent.extend(texts)
+            return lib.encode_batch_fast(texts, **how)
+
+    e.lib = e.memory.lib = Counting()
+    texts = ["gorblat\ngorblat, gorblat; x", "\ngorblat! x x gorblat?", "y gorblat."]
+    want = [x.ids for x in lib.encode_batch(texts, add_special_tokens=False)]
+    assert e.encode_all(texts) == want
+    # after a line break or at a text's begin, and after a blank
+    assert "".join(sent).count("gorblat") == 2
+    sent.clear()
+    assert e.encode_all(texts[::-1]) == want[::-1] and not sent
+
+
+@pytest.mark.parametrize("hashed", [None, 3])
+def test_word_memory_when_full_and_when_hashes_meet(monkeypatch, hashed):
+    monkeypatch.setattr(tokens, "REMEMBERED", 40)
+    monkeypatch.setattr(tokens, "JOINT", 7)
+    if hashed:
+        whole = tokens._Memory._hashed
+        monkeypatch.setattr(tokens._Memory, "_hashed", staticmethod(lambda words: whole(words) % hashed))
+    e, rng = tokens.Encoder(tokens.default_tokenizer()), random.Random(5)
+    for _ in range(30):
+        texts = [rng.choice(["", " ", "\n", "\t", "\u3000", "\x85", "Ġ", "\r"]) + " ".join(rng.choice(["a", "Bé", "Ċx\n", "of.", "it's", "\xa0u", "q\tr", "k,\nk", "1!", "日本?", "\x1ct", "\0"]) + rng.choice("abcdefgh") * rng.randint(0, 3) for _ in range(rng.randint(0, 30))) for _ in range(4)]
+        assert e.encode_all(texts) == [x.ids for x in e.lib.encode_batch(texts, add_special_tokens=False)]
+        # what it keeps is what it was asked for again, what was asked last and its bare words
+        assert len(e.memory.words) < 400
+
+
 def test_chat(spark):
     rows = [(1, 0, "system", "be kind"), (1, 1, "user", AWKWARD[5]), (1, 2, "assistant", AWKWARD[4]), (1, 3, "assistant", None), (2, None, None, "x"), (2, 0, "assi\nst\\", "y"), (None, 0, "assistant", "z"), (3, 1, "assistant", "b"), (3, 0, "assistant", "a"), (3, 0, "assistant", "a")]
     d = spark.createDataFrame([(*r, "extra") for r in rows], "conv_id long, turn long, role string, text string, ids string")
@@ -58,6 +96,28 @@ def test_codec_beats_plain_numbers_on_text():
     assert len(codec.encode_group(ids)) < 0.8 * len(ids)
 
 
+def test_blocks_of_unlike_ids_have_tables_of_their_own():
+    rng = np.random.default_rng(4)
+    # 200 blocks and a part of one, each of one of four kinds of 250 ids
+    a = (rng.integers(0, 250, 200 * codec.BLOCK + 77) + np.repeat(rng.integers(0, 4, 201) * 250, codec.BLOCK)[: 200 * codec.BLOCK + 77]).astype(np.uint32)
+    data = codec.encode_group(a)
+    assert (codec.decode_groups(data) == a).all()
+    assert 8 * len(data) / len(a) < 8.4  # 7.97 bits tell 250 ids apart, 9.97 tell 1,000
+    hurt = bytearray(data)
+    hurt[codec._HEAD.size + 4 * 1000 + 4 * 1000 + 3] ^= 1  # the table of a block
+    with pytest.raises(ValueError):
+        codec.decode_groups(bytes(hurt))
+
+
+def test_slices_hold_some_bytes_of_text(monkeypatch):
+    monkeypatch.setattr(tokenfile, "SLICE", 10)
+    rows = ["", "abc", "x" * 35, "", "", "y" * 9, "é" * 5, "z"]
+    b = pa.record_batch([pa.array(range(len(rows))), pa.array(rows)], ["doc_id", "text"])
+    parts = [p.column(1).to_pylist() for p in tokenfile.slices(b)]
+    assert sum(parts, []) == rows and all(sum(len(t.encode()) for t in p[1:]) < 10 for p in parts)
+    assert not list(tokenfile.slices(b.slice(0, 0)))
+
+
 def test_token_file(spark, monkeypatch):
     rows = [(i, t) for i, t in enumerate(AWKWARD)] + [(None, "no id"), (3, "a")]
     d = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, shard int").repartition(3)
