@@ -38,8 +38,8 @@ MOST_IDS = 1 << (SHARES - 1)
 #: Weight of each level, in 1024ths; an id that occurs n times has the level below SEEN * n + 1.
 LEVELS = (np.array([1024, 1117, 1218, 1328, 1448, 1579, 1722, 1878], np.int64) << np.arange(28)[:, None]).reshape(-1)
 SEEN = 16
-#: Tables a group has at most, blocks for each at least, blocks they are found on, and rounds of that.
-TABLES, BLOCKS_EACH, SAMPLE, ROUNDS = 8, 32, 256, 4
+#: Tables a group has at most, blocks and ids by distinct id for each at least, blocks they are found on, and rounds of that.
+TABLES, BLOCKS_EACH, IDS_EACH, SAMPLE, ROUNDS = 8, 32, 8, 256, 4
 #: What an earned mass moves to after a miss and after a hit.
 GOAL = np.array([32, 30720], np.int32)
 #: What is added to a slot, by its confidence and whether it was right; a wrong candidate of confidence 0 or 1 goes.
@@ -66,7 +66,7 @@ def _tables(sym: np.ndarray, times: np.ndarray, rows: int) -> tuple[np.ndarray,
 
     Tables are found on a sample of the blocks, each block going to the table that takes fewest bits for it; then all
     blocks are dealt out and counted."""
-    n = min(TABLES, rows // BLOCKS_EACH)
+    n = min(TABLES, rows // BLOCKS_EACH, len(sym) // (IDS_EACH * len(times)))
     if n < 2:
         return times[None], np.zeros(rows, np.uint8)
     share = times / len(sym)
@@ -168,7 +168,7 @@ def encode_group(ids: np.ndarray) -> bytes:
     grid = np.zeros((rows, BLOCK), np.int32)
     grid.reshape(-1)[: len(ids)] = rank[sym]
     grid = np.ascontiguousarray(grid.T)
-    stride = 2 * BLOCK + 4  # an id takes up to 44 bits
+    stride = BLOCK + 4  # an id takes up to 26 bits
     words = np.zeros(rows * stride, np.uint32)
     zero, m = _Order0(levels, table), _Model(rows, len(alphabet))
     low, rng, pos = np.zeros(rows, _U64), np.full(rows, (1 << 64) - 1, _U64), np.arange(rows, dtype=np.int64) * stride

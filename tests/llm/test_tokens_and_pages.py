@@ -103,8 +103,11 @@ def test_blocks_of_unlike_ids_have_tables_of_their_own():
     data = codec.encode_group(a)
     assert (codec.decode_groups(data) == a).all()
     assert 8 * len(data) / len(a) < 8.4  # 7.97 bits tell 250 ids apart, 9.97 tell 1,000
+    # few ids of each kind pay for one table alone: an id's name and level, and 15.6 bits or a little more
+    b = rng.permutation(np.repeat(np.arange(50_000, dtype=np.uint32), 3))
+    assert len(codec.encode_group(b)) < 5 * 50_000 + 17 * len(b) / 8
     hurt = bytearray(data)
-    hurt[codec._HEAD.size + 4 * 1000 + 4 * 1000 + 3] ^= 1  # the table of a block
+    hurt[codec._HEAD.size + 4 * 1000 + int(data[20]) * 1000 + 3] ^= 1  # the table of a block
     with pytest.raises(ValueError):
         codec.decode_groups(bytes(hurt))
 
